@@ -2,20 +2,35 @@
 
 from __future__ import annotations
 
-from slicegraph.llm import packing, wavelet
+from pyspark.sql import functions as F
+
+from slicegraph.llm import neardup, packing, quality, secrets, wavelet
 
 
 def _table(spark, sf_dir: str, name: str):
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op2_secret_ownership(spark, sf_dir):
+    return secrets.scan(_table(spark, sf_dir, "documents"))
+
+
 def op3_wavelet_tokens(spark, sf_dir):
     return wavelet.token_file(_table(spark, sf_dir, "documents"))
 
 
+def op4_line_frequency(spark, sf_dir):
+    return quality.rules(_table(spark, sf_dir, "documents"))
+
+
 def op7_vector_best_fit(spark, sf_dir):
     return packing.pack(_table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op3_wavelet_tokens, op7_vector_best_fit)}
+def op8_minhash_near_dedup(spark, sf_dir):
+    found = neardup.classes(_table(spark, sf_dir, "documents"), k=3, percent=85)
+    return found.select("doc_id", "n_shingles", "component_id", (F.col("doc_id") == F.col("component_id")).alias("kept"))
+
+
+QUERIES = {f.__name__: f for f in (op2_secret_ownership, op3_wavelet_tokens, op4_line_frequency, op7_vector_best_fit, op8_minhash_near_dedup)}
 ORACLE_SQL: dict[str, str] = {}

@@ -45,7 +45,7 @@ def _power(base: int, n: int) -> np.ndarray:
 
 def pieces(batch: pa.RecordBatch, column: str, limit: int = 1 << 21) -> Iterator[pa.RecordBatch]:
     """Cut a batch so that the texts of a piece take about ``limit`` bytes (one text at least)."""
-    sizes = np.array([0 if x is None else x for x in pa.compute.binary_length(batch.column(column)).to_pylist()], np.int64)
+    sizes = np.diff(raw(batch.column(batch.schema.names.index(column)))[1]) if batch.num_rows else ()
     start, total = 0, 0
     for i, n in enumerate(sizes):
         if total and total + n > limit:

@@ -14,7 +14,9 @@ from slicegraph import _tokenizer_assets
 from tokenizers import Tokenizer
 
 END_ID = 2
-_ODD = re.compile("[\t\r\x0b\x0c\x1c-\x1f\x85\xa0  -     　]")
+# White space beyond space and line feed (a superset of what the tokenizer's splitter knows).
+_WHITE = [9, 11, 12, 13, 28, 29, 30, 31, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000]
+_ODD = re.compile(f"[{''.join(map(chr, _WHITE))}]")
 _CUT = re.compile(r"(?<=\S) (?=\S)")
 _LETTERS = re.compile(r"([^\W\d_]+)([.,]?)\Z")
 
