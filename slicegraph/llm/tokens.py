@@ -8,7 +8,9 @@ their ids joined; a piece seen before comes from the cache.
 from __future__ import annotations
 
 import re
+import sys
 import zlib
+from array import array
 
 from slicegraph import _tokenizer_assets
 from tokenizers import Tokenizer
@@ -18,7 +20,8 @@ END_ID = 2
 _WHITE = [9, 11, 12, 13, 28, 29, 30, 31, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000]
 _ODD = re.compile(f"[{''.join(map(chr, _WHITE))}]")
 _CUT = re.compile(r"(?<=\S) (?=\S)")
-_LETTERS = re.compile(r"([^\W\d_]+)([.,]?)\Z")
+# Runs that byte-level BPE never joins: Latin letters, digits, ASCII marks, one line feed between other signs.
+_RUN = re.compile('[A-Za-z\xc0-\xd6\xd8-\xf6\xf8-ɏ]+|[0-9]+|\n(?=[^\\s])|[!-&(-/:-@\\[-`{-~]+')
 
 
 def vocabulary(name: str = "byte_bpe_50k.json") -> str:
@@ -33,64 +36,89 @@ def _byte_symbols() -> dict[int, str]:
     return {b: chr(256 + i) for i, b in enumerate(other)}
 
 
-class CachedEncoder:
-    """``ids(texts)`` gives each text's ids as little-endian unsigned 32-bit integers; special strings are plain text."""
-
-    def __init__(self, path: str | None = None, entries: int = 600_000):
-        self.path, self.entries = path or vocabulary(), entries
-        self.tokenizer = None
-        self.cache: dict[str, bytes] = {}
+class _Pieces(dict):
+    """Ids of pieces that follow a space; a piece not held is encoded on demand and kept while there is room."""
 
-    def __reduce__(self):
-        return CachedEncoder, (self.path, self.entries)
-
-    def _open(self) -> None:
-        self.tokenizer = Tokenizer.from_file(self.path)
+    def __init__(self, path: str, entries: int):
+        super().__init__()
+        self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
-        self.model, self.symbols = self.tokenizer.model, _byte_symbols()
-        self.mark = {c: self._whole(c) for c in ".,"}
-
-    def _whole(self, text: str) -> bytes:
+        self.model, self.symbols, self.entries = self.tokenizer.model, _byte_symbols(), entries
+        self.tails: dict[str, bytes] = {}
+
+    def _word(self, word: str) -> bytes:
+        """A run of letters, digits or marks after a space: one pre-token."""
+        shown = word if word.isascii() else word.encode().decode("latin-1").translate(self.symbols)
+        return _packed([x.id for x in self.model.tokenize("Ġ" + shown)])
+
+    def _tail(self, run: str) -> bytes:
+        """A run that follows another without a space."""
+        ids = self.tails.get(run)
+        if ids is None:
+            ids = _packed([x.id for x in self.model.tokenize(run.encode().decode("latin-1").translate(self.symbols))])
+            if len(self.tails) < self.entries // 4:
+                self.tails[run] = ids
+        return ids
+
+    def first(self, text: str) -> bytes:
+        """What stands at the very start, without a space before it."""
+        runs = _RUN.findall(text)
+        if sum(map(len, runs)) == len(text):
+            return b"".join(map(self._tail, runs))
         return _packed(self.tokenizer.encode(text, add_special_tokens=False).ids)
 
-    def _learn(self, missing: set[str]) -> None:
-        """Pieces that follow a space; a run of letters is one pre-token and skips the splitter."""
-        rest = []
-        for piece in missing:
-            found = _LETTERS.match(piece)
-            if not found:
-                rest.append(piece)
-                continue
-            letters, mark = found.groups()
-            ids = self.cache.get(letters)
+    def __missing__(self, piece: str) -> bytes:
+        if piece.isalpha():
+            ids = self._word(piece)
+        elif piece[-1] in ".," and piece[:-1].isalpha():
+            word = piece[:-1]
+            ids = self.get(word)
             if ids is None:
-                shown = "Ġ" + (letters if letters.isascii() else letters.encode().decode("latin-1").translate(self.symbols))
-                ids = self.cache[letters] = _packed([x.id for x in self.model.tokenize(shown)])
-            if mark:
-                self.cache[piece] = ids + self.mark[mark]
-        if rest:
-            for piece, e in zip(rest, self.tokenizer.encode_batch_fast([f" {x}" for x in rest], add_special_tokens=False), strict=True):
-                self.cache[piece] = _packed(e.ids)
+                ids = self._word(word)
+                if len(self) < self.entries:
+                    self[word] = ids
+            ids += self._tail(piece[-1])
+        else:
+            runs = _RUN.findall(piece)
+            if runs and runs[0] != "\n" and sum(map(len, runs)) == len(piece):
+                ids = self.get(runs[0]) or self._word(runs[0])
+                if len(runs) > 1:
+                    ids += b"".join(map(self._tail, runs[1:]))
+            else:
+                ids = _packed(self.tokenizer.encode(f" {piece}", add_special_tokens=False).ids)
+        if len(self) < self.entries:
+            self[piece] = ids
+        return ids
+
+
+_held: dict[str, _Pieces] = {}
+
+
+class CachedEncoder:
+    """``ids(text)`` gives a text's ids as little-endian unsigned 32-bit integers; special strings are plain text.
+
+    The cache belongs to the worker process and outlives a task; ``entries`` bounds it.
+    """
+
+    def __init__(self, path: str | None = None, entries: int = 500_000):
+        self.path, self.entries = path or vocabulary(), entries
 
     def ids(self, text: str | None) -> bytes:
-        if self.tokenizer is None:
-            self._open()
         if not text:
             return b""
+        pieces = _held.get(self.path)
+        if pieces is None:
+            pieces = _held[self.path] = _Pieces(self.path, self.entries)
         plain = not ("  " in text or "\n " in text or " \n" in text or text[0] == " " or text[-1] == " " or _ODD.search(text))
         first, *parts = text.split(" ") if plain else _CUT.split(text)
-        found = list(map(self.cache.get, parts))
-        if None in found:
-            if len(self.cache) > self.entries:
-                self.cache.clear()
-                found = [None]
-            self._learn({p for p, x in zip(parts, found, strict=False) if x is None} if len(found) == len(parts) else set(parts))
-            found = list(map(self.cache.__getitem__, parts))
-        return self._whole(first) + b"".join(found)
+        return pieces.first(first) + b"".join(map(pieces.__getitem__, parts))
 
 
 def _packed(ids: list[int]) -> bytes:
-    return b"".join(i.to_bytes(4, "little") for i in ids)
+    packed = array("I", ids)
+    if sys.byteorder == "big":
+        packed.byteswap()
+    return packed.tobytes()
 
 
 def crc(ids: bytes) -> int:

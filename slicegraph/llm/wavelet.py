@@ -30,10 +30,11 @@ _ONES = np.array([bin(i).count("1") for i in range(256)], np.int64)
 def encode(ids: np.ndarray, doc_ids: list, lengths: list[int]) -> bytes:
     """A shard file of these tokens; ``doc_ids`` may hold null."""
     bits = max(1, int(ids.max()).bit_length()) if len(ids) else 1
-    level, zeros, blocks, directory, at = ids.astype(np.uint32), [], [], [], 0
+    kind = np.uint16 if bits <= 16 else np.uint32
+    level, zeros, blocks, directory, at = ids.astype(kind), [], [], [], 0
     squeeze = zstandard.ZstdCompressor(level=1)
     for k in reversed(range(bits)):
-        plane = ((level >> np.uint32(k)) & np.uint32(1)).astype(bool)
+        plane = (level & kind(1 << k)) != 0
         zeros.append(int(len(plane) - plane.sum()))
         ones = 0
         for i in range(0, len(plane), BLOCK):
@@ -136,13 +137,14 @@ class WaveletShard:
 
     def tokens(self) -> np.ndarray:
         """All ids in order: planes undone from the last, each by one sequential pass."""
-        values = np.zeros(self.n, np.uint32)
+        kind = np.uint16 if self.bits <= 16 else np.uint32
+        values = np.zeros(self.n, kind)
         for level in reversed(range(self.bits)):
             parts = [self._block(level, b) for b in range(self.per_plane)]
             plane = np.unpackbits(np.concatenate(parts))[: self.n].astype(bool) if parts else np.zeros(0, bool)
-            out, z = np.empty(self.n, np.uint32), self.zeros[level]
+            out, z = np.empty(self.n, kind), self.zeros[level]
             out[~plane] = values[:z]
-            out[plane] = values[z:] | np.uint32(1 << (self.bits - 1 - level))
+            out[plane] = values[z:] | kind(1 << (self.bits - 1 - level))
             values = out
         return values
 
