@@ -1,11 +1,48 @@
-"""A corpus pipeline over ``documents``."""
+"""A corpus pipeline over ``documents``: five stages, each on all that its predecessor kept.
 
-STAGES = []
+Language ID drops what it rejects, MinHash near-dedup keeps one document of each group, decontamination drops
+documents that hold benchmark items, the secret scan masks what it finds, packing lays out the rest.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from slicegraph.llm import decontaminate, langid, neardup, packing, secrets
+from slicegraph.plans.shared import materialise
+
+
+def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Drops texts without a letter and those of which no language labels half."""
+    return langid.identify(docs, langid.fit(docs), keep=0.5)
+
+
+def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Keeps the least id of each group: five-word shingles, similarity 0.8."""
+    return neardup.deduplicate(docs)
+
+
+def clean_of_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return decontaminate.decontaminate(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+
+
+def mask_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return secrets.redact(docs)
+
+
+def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return packing.pack(docs)
+
+
+STAGES = [("language_id", language), ("minhash_near_dedup", near_dedup), ("benchmark_decontamination", clean_of_benchmark), ("secret_scan", mask_secrets), ("best_fit_packing", pack)]
+
+#: Token ids and MinHash are beyond SQL; tests/llm hold the stages against brute force.
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir):
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for _, stage in STAGES:
-        docs = stage(spark, docs, sf_dir)
-    return docs
+    for name, stage in STAGES[:-1]:
+        docs = materialise(stage(spark, docs, sf_dir), name)
+    return STAGES[-1][1](spark, docs, sf_dir)

@@ -33,3 +33,18 @@ def classes(docs: DataFrame, k: int = 5, percent: int = 80, bands: int = 30, per
     first = told.groupBy("component").agg(F.min(F.struct(F.coalesce("doc_id", F.lit(2**63 - 1)).alias("at"), "row", "doc_id")).alias("first"))
     out = told.join(first, "component")
     return out.select("doc_id", "row", "n_shingles", F.col("first.doc_id").alias("component_id"), (F.col("row") == F.col("first.row")).alias("kept"))
+
+
+def deduplicate(docs: DataFrame, **how) -> DataFrame:
+    """``docs`` with one row of each class of :func:`classes` left, all columns kept; rows stay where they are read.
+
+    Of a class the row with the least id and, of equal ids, the first stays.  Dropped rows are found by id and text
+    fingerprint, so only narrow rows are joined where there are few enough to broadcast.
+    """
+    held = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), F.monotonically_increasing_id().alias("row"))
+    # Written once, so that the row numbers of both uses are the same.
+    held = materialise(held, "rows")
+    found = classes(held.select(F.col("row").alias("doc_id"), "doc.text"), **how)
+    ids = materialise(found.select(F.col("doc_id").alias("row"), F.col("component_id").alias("component")).join(held.select("row", F.col("doc.doc_id").alias("doc_id")), "row"), "ids")
+    first = ids.groupBy("component").agg(F.min(F.struct(F.coalesce("doc_id", F.lit(2**63 - 1)).alias("at"), "row")).alias("first"))
+    return held.join(near.sized(first.select(F.col("first.row").alias("row"))), "row", "left_semi").select("doc.*")

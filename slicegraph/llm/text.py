@@ -65,12 +65,12 @@ def raw(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return data, offsets - offsets[0] if len(texts) else np.zeros(1, np.int64)
 
 
-def spans(data: np.ndarray, edges: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """First and past-the-last byte of each word; ``edges`` are places that no word crosses."""
+def spans(data: np.ndarray, edges: np.ndarray, solid_bytes: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """First and past-the-last byte of each word; ``edges`` are places that no word crosses, ``solid_bytes`` what words hold."""
     n = len(data)
     if not n:
         return np.zeros(0, np.int64), np.zeros(0, np.int64)
-    solid = ~_SPACE[data]
+    solid = (~_SPACE if solid_bytes is None else solid_bytes)[data]
     begin = solid.copy()
     begin[1:] &= ~solid[:-1]
     inner = edges[(edges > 0) & (edges < n)]
