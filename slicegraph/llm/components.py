@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from slicegraph.plans.shared import materialise
+from slicegraph.plans.shared import discard, materialise
 
 
 def _state(edges: DataFrame) -> tuple:
@@ -40,7 +40,8 @@ def components(edges: DataFrame, most: int = 60) -> DataFrame:
     for _ in range(most):
         if not state[0]:
             break
-        edges = materialise(_small_star(_large_star(edges)), "stars")
+        old, edges = edges, materialise(_small_star(_large_star(edges)), "stars")
+        discard(old)
         before, state = state, _state(edges)
         if state == before:
             break

@@ -1,8 +1,9 @@
 """Near duplicates of shingle sets: MinHash bands, signature check, exact check, components.
 
 Items with equal sets are one class.  A band's bucket compares its members with
-pivots only: the least member in the first round, then twice as many in every
-further round, and only across components found so far.  A round's links merge
+pivots only: the least member in the first round, then four times as many in every
+further round, and only across components found so far.  Set sizes and a 128-bit sketch of the
+signature are compared inside that join, so it makes rows of likely pairs alone.  A round's links merge
 components, so a big group of copies is over after a few rounds, while in the end each two
 members of a bucket have been compared or are known to be connected: no link between
 different sets that share a bucket is lost and no bucket is expanded into all its pairs.
@@ -19,7 +20,7 @@ from pyspark.sql import functions as F
 
 from slicegraph.llm import text as tx
 from slicegraph.llm.components import components
-from slicegraph.plans.shared import materialise
+from slicegraph.plans.shared import discard, materialise
 
 #: Rows of ids that may be broadcast; more are joined by a shuffle.
 BROADCAST_ROWS = 1_000_000
@@ -31,7 +32,7 @@ def sized(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
 
 
 def signatures(rows: DataFrame, column: str, k: int, bands: int, per_band: int, lower: bool, least: int = 1) -> DataFrame:
-    """``rows`` without ``column``, with n (distinct shingles), fp1, fp2 (the set's fingerprint), sig and keys.
+    """``rows`` without ``column``, with n (distinct shingles), fp1, fp2 (the set's fingerprint), sig, keys, s1 and s2 (the sketch).
 
     ``sig`` and ``keys`` are empty under ``least`` shingles.
     """
@@ -43,7 +44,7 @@ def signatures(rows: DataFrame, column: str, k: int, bands: int, per_band: int,
             for batch in tx.pieces(whole, column):
                 h, at, *_ = tx.words(batch.column(batch.schema.names.index(column)), lower)
                 grams = tx.windows(h, k)
-                n, one, two, sig, keys = [], [], [], [], []
+                n, one, two, sig, keys, bits = [], [], [], [], [], []
                 for a, b in zip(at[:-1], at[1:], strict=True):
                     s = tx.shingle_set(h, grams, k, a, b)
                     f = tx.fingerprint(s)
@@ -54,14 +55,16 @@ def signatures(rows: DataFrame, column: str, k: int, bands: int, per_band: int,
                         m = hasher.signature(s)
                         sig.append(m.tobytes())
                         keys.append(hasher.keys(m))
+                        bits.append(hasher.bits(m))
                     else:
                         sig.append(b"")
+                        bits.append((0, 0))
                         keys.append(np.zeros(0, np.int64))
-                made = [pa.array(n, pa.int64()), pa.array(one, pa.int64()), pa.array(two, pa.int64()), pa.array(sig, pa.binary()), pa.array(keys, pa.list_(pa.int64()))]
-                yield pa.RecordBatch.from_arrays([batch.column(batch.schema.names.index(c)) for c in others] + made, [*others, "n", "fp1", "fp2", "sig", "keys"])
+                made = [pa.array(n, pa.int64()), pa.array(one, pa.int64()), pa.array(two, pa.int64()), pa.array(sig, pa.binary()), pa.array(keys, pa.list_(pa.int64())), pa.array([b[0] for b in bits], pa.int64()), pa.array([b[1] for b in bits], pa.int64())]
+                yield pa.RecordBatch.from_arrays([batch.column(batch.schema.names.index(c)) for c in others] + made, [*others, "n", "fp1", "fp2", "sig", "keys", "s1", "s2"])
 
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema if f.name != column)
-    return rows.mapInArrow(run, f"{schema}, n long, fp1 long, fp2 long, sig binary, keys array<long>")
+    return rows.mapInArrow(run, f"{schema}, n long, fp1 long, fp2 long, sig binary, keys array<long>, s1 long, s2 long")
 
 
 def shingles(rows: DataFrame, column: str, k: int, lower: bool) -> DataFrame:
@@ -115,43 +118,55 @@ def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return pairs.join(left, "u").join(right, "v").select("u", "v", "x", "y").mapInArrow(run, "u long, v long").distinct()
 
 
+def far_bits(percent: int) -> int:
+    """Sketch bits in which a pair at the threshold differs at most, but for one in ten million: equal minima agree, others in half of the cases."""
+    p = (1 - percent / 100) / 2
+    return int(np.ceil(128 * p + 5.2 * np.sqrt(128 * p * (1 - p))))
+
+
 def link(items: DataFrame, sets_of: Callable[[DataFrame], DataFrame], percent: int, bands: int, per_band: int) -> DataFrame:
-    """Components of ``items(id, n, fp1, fp2, sig, keys)``: (fp1, fp2, n, rep, component), a row per distinct non-empty set.
+    """Components of ``items(id, n, fp1, fp2, sig, keys, s1, s2)``: (fp1, fp2, n, rep, component), a row per distinct non-empty set.
 
     ``sets_of(ids)`` gives (id, hashes) for the items of ``ids(id)``; component is the least ``id`` reachable.
     """
     full = items.where("n > 0")
     classes = materialise(full.groupBy("fp1", "fp2", "n").agg(F.min("id").alias("rep")), "classes")
-    reps = items.join(classes.select(F.col("rep").alias("id")), "id", "left_semi").select("id", "n", "sig", "keys")
-    members = reps.select("id", F.explode("keys").alias("bucket"))
+    reps = items.join(classes.select(F.col("rep").alias("id")), "id", "left_semi").select("id", "n", "sig", "keys", "s1", "s2")
+    members = reps.select("id", "n", "s1", "s2", F.explode("keys").alias("bucket"))
     shared = members.groupBy("bucket").agg(F.count("*").alias("m")).where("m > 1").select("bucket")
     members = materialise(members.join(shared, "bucket").withColumn("component", F.col("id")), "buckets")
     many = materialise(members.select("id").distinct(), "candidates")
     reps = materialise(reps.join(sized(many), "id", "left_semi").select("id", "n", "sig"), "reps")
-    sets, edges, labels, width = None, None, None, 1
+    edges, labels, width, far = None, None, 1, far_bits(percent)
     while True:
         # A bucket whose members are all connected is over; pivots have met all others and leave.
         slot = F.pmod(F.xxhash64("id", F.lit(width)), F.lit(width))
-        pivots = members.groupBy("bucket", slot.alias("slot")).agg(F.min("id").alias("v"), F.min_by("component", "id").alias("vc"))
-        pairs = members.join(pivots, "bucket").where((F.col("id") != F.col("v")) & (F.col("component") != F.col("vc"))).select(F.greatest("id", "v").alias("u"), F.least("id", "v").alias("v")).distinct()
-        likely = materialise(_likely(pairs, reps, bands, per_band, percent), "likely")
-        found = 0
+        pivots = members.groupBy("bucket", slot.alias("slot")).agg(F.min(F.struct("id", "component", "n", "s1", "s2")).alias("p"))
+        pivots = pivots.select("bucket", F.col("p.id").alias("v"), F.col("p.component").alias("vc"), F.col("p.n").alias("vn"), F.col("p.s1").alias("v1"), F.col("p.s2").alias("v2"))
+        near_enough = (100 * F.least("n", "vn") >= percent * F.greatest("n", "vn")) & (F.bit_count(F.col("s1").bitwiseXOR(F.col("v1"))) + F.bit_count(F.col("s2").bitwiseXOR(F.col("v2"))) <= far)
+        other = pivots.withColumnRenamed("bucket", "at")
+        met = members.join(other, (F.col("bucket") == F.col("at")) & (F.col("id") != F.col("v")) & (F.col("component") != F.col("vc")) & near_enough)
+        pairs = met.select(F.greatest("id", "v").alias("u"), F.least("id", "v").alias("v")).distinct()
+        likely, found = materialise(_likely(pairs, reps, bands, per_band, percent), "likely"), 0
         if not likely.isEmpty():
-            ends = likely.select(F.col("u").alias("id")).union(likely.select(F.col("v").alias("id"))).distinct()
-            sets = materialise(sets_of(ends), "sets")
+            sets = materialise(sets_of(likely.select(F.col("u").alias("id")).union(likely.select(F.col("v").alias("id"))).distinct()), "sets")
             new = materialise(_confirmed(likely, sets, percent), "confirmed")
+            discard(sets)
             found = new.count()
             if found:
                 edges = new if edges is None else edges.union(new)
                 labels = materialise(components(edges), "labels")
+        discard(likely)
         left = members.join(pivots.select("bucket", F.col("v").alias("id")), ["bucket", "id"], "left_anti")
         if found:
             left = left.drop("component").join(labels, "id", "left").withColumn("component", F.coalesce("component", "id"))
         open_ = left.groupBy("bucket").agg(F.min("component").alias("a"), F.max("component").alias("b")).where("a != b").select("bucket")
-        members = materialise(left.join(open_, "bucket").select("bucket", "id", "component"), "buckets")
+        old, members = members, materialise(left.join(open_, "bucket").select("bucket", "id", "component", "n", "s1", "s2"), "buckets")
+        discard(old)
         if members.isEmpty():
             break
-        width *= 2
+        width *= 4
+    discard(members, reps, many)
     if labels is None:
         return classes.withColumn("component", F.col("rep"))
     return classes.join(labels.withColumnRenamed("id", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))

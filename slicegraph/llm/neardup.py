@@ -9,7 +9,7 @@ from slicegraph.llm import near
 from slicegraph.plans.shared import materialise
 
 
-def classes(docs: DataFrame, k: int = 5, percent: int = 80, bands: int = 30, per_band: int = 4) -> DataFrame:
+def classes(docs: DataFrame, k: int = 5, percent: int = 80, bands: int = 30, per_band: int = 5) -> DataFrame:
     """A row per row of ``docs(doc_id, text)``: (doc_id, row, n_shingles, component_id, kept).
 
     Words are lower-cased (A-Z); a set holds distinct ``k``-word shingles, or the whole text where it has fewer words.

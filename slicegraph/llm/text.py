@@ -137,6 +137,12 @@ class MinHash:
             least = part if least is None else np.minimum(least, part)
         return least.astype(np.uint32)
 
+    def bits(self, signature: np.ndarray) -> tuple[int, int]:
+        """A 128-bit sketch: one hashed bit of each of the first 128 minima (repeated where there are fewer)."""
+        m = np.resize(signature, 128).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.arange(128, dtype=np.uint64) * np.uint64(0xD1B54A32D192ED03)
+        both = np.packbits((mix(m) >> np.uint64(63)).astype(bool)).view(np.int64)
+        return int(both[0]), int(both[1])
+
     def keys(self, signature: np.ndarray) -> np.ndarray:
         """One 64-bit bucket key per band."""
         rows = signature.reshape(self.bands, self.rows).astype(np.uint64)
