@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 
 from slicegraph.llm import near
 from slicegraph.llm import text as tx
-from slicegraph.plans.shared import materialise
+from slicegraph.plans.shared import discard, materialise
 
 
 def tune(percent: int, per_band: int = 3, recall: float = 0.9998) -> int:
@@ -91,30 +91,29 @@ def repeats(docs: DataFrame, k: int = 5, percent: int = 80, per_band: int = 4, u
     Units of under ``unit_words`` words join no class but may stand inside a run (``gap`` words at most).  Null and
     empty texts have no units; rows that repeat an id are told apart; an empty table gives no rows.
     """
-    bands = tune(percent, per_band)
+    bands, key = tune(percent, per_band), ["fp1", "fp2"]
     units = materialise(_cut(docs, k, bands, per_band, unit_words, band_words), "units")
-    occurrence = F.struct(F.coalesce("doc_id", F.lit(2**63 - 1)).alias("at"), "row", "first")
-    classes = units.groupBy("fp1", "fp2", "n").agg(F.count("*").alias("copies"), F.min(occurrence).alias("earliest"), F.min("row").alias("low"), F.max("row").alias("high"))
-    # Lines to band: one member of each class.
-    banded = units.where(F.size("keys") > 0).select(F.xxhash64("fp1", "fp2", "n").alias("id"), "n", "fp1", "fp2", "sig", "keys", "s1", "s2", "row", "first", "words", "doc_id")
-    banded = banded.groupBy("id", "n", "fp1", "fp2").agg(F.min(F.struct("row", "first", "words", "sig", "keys", "s1", "s2", "doc_id")).alias("m"))
-    banded = materialise(banded.select("id", "n", "fp1", "fp2", "m.sig", "m.keys", "m.s1", "m.s2", F.col("m.doc_id").alias("doc_id"), F.col("m.first").alias("first"), F.col("m.words").alias("words")), "lines")
+    seen = units.groupBy(*key).agg(F.min("row").alias("low"), F.max("row").alias("high"))
+    exact = materialise(seen.where("low != high").select(*key), "exact")
+    lines = units.where(F.size("keys") > 0).withColumn("id", F.xxhash64("row", "first", "words"))
 
     def sets_of(ids: DataFrame) -> DataFrame:
-        wanted = materialise(banded.join(near.sized(ids), "id", "left_semi").select("id", "n", "fp1", "fp2", F.coalesce("doc_id", F.lit(-(2**63))).alias("doc_id")), "wanted")
+        wanted = materialise(lines.join(near.sized(ids), "id", "left_semi").select("id", "n", "fp1", "fp2", F.coalesce("doc_id", F.lit(-(2**63))).alias("doc_id")), "wanted")
         texts = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(-(2**63))).alias("doc_id"), "text").join(near.sized(wanted.select("doc_id").distinct()), "doc_id", "left_semi")
         sets = _line_sets(texts, k, unit_words, band_words)
         return sets.join(near.sized(wanted.select("id", "n", "fp1", "fp2")), ["fp1", "fp2", "n"]).select("id", "hashes").dropDuplicates(["id"])
 
-    linked = near.link(banded, sets_of, percent, bands, per_band)
-    linked = linked.select("fp1", "fp2", "n", "component")
-    sizes = linked.groupBy("component").agg(F.count("*").alias("members")).where("members > 1")
-    near_classes = linked.join(sizes, "component").select("fp1", "fp2", "n", "component", F.lit(True).alias("banded"))
-    told = classes.join(near_classes, ["fp1", "fp2", "n"], "left").withColumns({"component": F.coalesce("component", F.xxhash64("fp1", "fp2", "n")), "banded": F.coalesce("banded", F.lit(False))})
-    told = materialise(told.where((F.col("copies") > 1) | F.col("banded")).select("fp1", "fp2", "n", "component", "low", "high", "earliest"), "told")
-    groups = told.groupBy("component").agg(F.min("earliest").alias("earliest"), F.min("low").alias("low"), F.max("high").alias("high")).where("low != high")
-    repeated = materialise(told.select("fp1", "fp2", "n", "component").join(groups.select("component", "earliest"), "component"), "repeated")
-    marked = units.select("doc_id", "row", "first", "words", "start", "end", "n", "fp1", "fp2").join(repeated.select("fp1", "fp2", "n", "earliest"), ["fp1", "fp2", "n"])
+    linked = near.link(lines.select("id", "n", "fp1", "fp2", "sig", "keys", "s1", "s2"), sets_of, percent, bands, per_band)
+    several = linked.groupBy("component").agg(F.count("*").alias("members")).where("members > 1").select("component")
+    alike = materialise(linked.join(several, "component").select(*key, "component"), "alike")
+    repeated = exact.union(alike.select(*key)).distinct().join(alike, key, "left").withColumn("component", F.coalesce("component", F.xxhash64(*key)))
+    repeated = materialise(repeated, "repeated")
+    # What stands once is left behind here; where the repeated classes are few enough to broadcast, units stay in place.
+    marked = materialise(units.select("doc_id", "row", "first", "words", "start", "end", *key).join(near.sized(repeated), key).drop(*key), "marked")
+    occurrence = F.struct(F.coalesce("doc_id", F.lit(2**63 - 1)).alias("at"), "row", "first")
+    groups = materialise(marked.groupBy("component").agg(F.min(occurrence).alias("earliest"), F.min("row").alias("low"), F.max("row").alias("high")).where("low != high").select("component", "earliest"), "groups")
+    discard(units, exact, repeated, alike)
+    marked = marked.join(near.sized(groups), "component")
     place = Window.partitionBy("row").orderBy("first", "words")
     reached = F.max(F.col("first") + F.col("words")).over(place.rowsBetween(Window.unboundedPreceding, -1))
     opened = marked.withColumn("fresh", (reached.isNull() | (F.col("first") > reached + gap)).cast("int"))
