@@ -1,76 +1,122 @@
-"""Language identification of mixed text: script ranges, per-word scores, Viterbi with a switching penalty."""
+"""Language identification of mixed text: script ranges, per-word scores, Viterbi with a switching penalty.
+
+Texts are scored a batch at a time on their lower-case UTF-8 bytes: a word's score is the sum of the weights of its
+one to three byte runs, ends marked, looked up in a hashed table; nothing is kept per word.
+"""
 
 from __future__ import annotations
 
-import math
-import re
-from collections import Counter, defaultdict
+from collections import defaultdict
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-WORD = re.compile(r"[^\W\d_]+")
-# First and last code point of scripts.
-SCRIPTS = {"greek": [(0x370, 0x3FF), (0x1F00, 0x1FFF)], "cyrillic": [(0x400, 0x52F)], "armenian": [(0x530, 0x58F)], "hebrew": [(0x590, 0x5FF)], "arabic": [(0x600, 0x6FF), (0x750, 0x77F)], "devanagari": [(0x900, 0x97F)], "bengali": [(0x980, 0x9FF)], "tamil": [(0xB80, 0xBFF)], "thai": [(0xE00, 0xE7F)], "georgian": [(0x10A0, 0x10FF)], "hangul": [(0x1100, 0x11FF), (0xAC00, 0xD7AF)], "kana": [(0x3040, 0x30FF)], "han": [(0x3400, 0x4DBF), (0x4E00, 0x9FFF)], "latin": [(0x41, 0x24F), (0x1E00, 0x1EFF)]}
-
-
-def script(word: str) -> str:
-    c = ord(word[0])
-    if c < 0x250:
-        return "latin"
-    return next((s for s, ranges in SCRIPTS.items() if any(a <= c <= b for a, b in ranges)), "other")
-
-
-def grams(word: str) -> list[str]:
-    """One to three letters in a row, with marked ends, and the word itself."""
-    w = f"^{word[:64]}$"
-    return [*word[:64], *(w[i : i + 2] for i in range(len(w) - 1)), *(w[i : i + 3] for i in range(len(w) - 2)), f"={word[:64]}"]
+from slicegraph.llm import text as tx
+
+# First and last lead byte of the UTF-8 forms of each script's range.
+SCRIPTS = {"latin": [(0x41, 0x7A), (0xC3, 0xC9)], "greek": [(0xCD, 0xCF)], "cyrillic": [(0xD0, 0xD3)], "armenian": [(0xD4, 0xD5)], "hebrew": [(0xD6, 0xD7)], "arabic": [(0xD8, 0xDB)], "indic": [(0xE0, 0xE0)], "georgian": [(0xE1, 0xE1)], "kana": [(0xE3, 0xE3)], "han": [(0xE4, 0xE9)], "hangul": [(0xEA, 0xED)]}
+NAMES = [*SCRIPTS, "other"]
+_SCRIPT = np.full(256, len(SCRIPTS), np.int64)
+for _k, _ranges in enumerate(SCRIPTS.values()):
+    for _a, _b in _ranges:
+        _SCRIPT[_a : _b + 1] = _k
+_LETTER = np.zeros(256, bool)
+_LETTER[[*range(97, 123), *range(128, 256)]] = True
+TABLE_BITS, LONGEST = 16, 3
+_STEP = np.array([0x9E3779B1, 0x85EBCA77, 0xC2B2AE3D, 0x27D4EB2F], np.uint32)
+
+
+def _words(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(bytes with everything else than letters blank, where texts begin, words' first and past-the-last bytes)."""
+    data, offsets = tx.raw(pc.utf8_lower(texts.fill_null("").cast(pa.large_string())))
+    data = data.copy()
+    n = len(data)
+    # Signs and punctuation outside ASCII: Latin-1 signs, general punctuation to arrows, CJK punctuation, emoji.
+    for lead, width in ((0xC2, 2), (0xE2, 3), (0xF0, 4)):
+        at = np.flatnonzero(data == lead)
+        for k in range(width):
+            data[at[at + k < n] + k] = 32
+    at = np.flatnonzero(data == 0xE3)
+    at = at[(at + 2 < n)]
+    at = at[data[at + 1] == 0x80]
+    for k in range(3):
+        data[at + k] = 32
+    letters = _LETTER[data]
+    data[~letters] = 32
+    begin, end = tx.spans(data, offsets)
+    return data, offsets, begin, end
+
+
+def _features(data: np.ndarray, begin: np.ndarray, end: np.ndarray) -> Iterator[np.ndarray]:
+    """For each run length, the hashed table row of the run that ends at each byte of a word or at the blank after it.
+
+    A run may begin on the blank before its word; where one does not fit, the row is the table's last, which is zero.
+    """
+    padded = np.concatenate(([32], data, [32])).astype(np.uint32)  # place i of data is i + 1
+    size = (end - begin + 1).astype(np.int32)  # with the blank after the word
+    first = np.concatenate(([0], np.cumsum(size)[:-1])).astype(np.int32)
+    in_word = np.arange(int(size.sum()), dtype=np.int32) - np.repeat(first, size)
+    last = np.repeat((begin + 1).astype(np.int32), size) + in_word
+    h = np.zeros(len(last), np.uint32)
+    for k in range(1, LONGEST + 1):
+        h = (h ^ padded[last]) * _STEP[k - 1]
+        h ^= h >> np.uint32(15)
+        rows = (h >> np.uint32(32 - TABLE_BITS)).astype(np.int32)
+        rows[in_word < k - 2] = 1 << TABLE_BITS
+        yield rows
+        last -= 1
+        np.maximum(last, 0, out=last)
 
 
 class Model:
-    """Languages, the scripts each is written in, and per-gram log-probabilities."""
+    """Languages, which scripts each is written in, and hashed weights."""
 
-    def __init__(self, languages: list[str], scripts: dict[str, list[int]], index: dict[str, int], table: np.ndarray):
-        self.languages, self.scripts, self.index, self.table = languages, scripts, index, table
+    def __init__(self, languages: list[str], scripts: np.ndarray, table: np.ndarray):
+        self.languages, self.scripts, self.table = languages, scripts, table
 
     @classmethod
-    def fit(cls, rows: list[tuple[str, str]], least: int = 2) -> Model:
+    def fit(cls, rows: list[tuple[str, str]]) -> Model:
         """Learn from (language, text) rows."""
-        seen: dict[str, Counter] = defaultdict(Counter)
+        by: dict[str, list[str]] = defaultdict(list)
         for language, text in rows:
-            seen[language].update(WORD.findall(text.lower()))
-        languages = sorted(seen)
-        counts: dict[str, np.ndarray] = {}
-        used: dict[str, np.ndarray] = defaultdict(lambda: np.zeros(len(languages)))
+            by[language].append(text)
+        languages = sorted(by)
+        counts, used = np.zeros(((1 << TABLE_BITS) + 1, len(languages))), np.zeros((len(NAMES), len(languages)))
         for k, language in enumerate(languages):
-            for word, n in seen[language].items():
-                used[script(word)][k] += n
-                for g in grams(word):
-                    if g not in counts:
-                        counts[g] = np.zeros(len(languages))
-                    counts[g][k] += n
-        kept = [g for g, c in counts.items() if c.sum() >= least]
-        raw = np.array([counts[g] for g in kept]).reshape(-1, len(languages))
-        total = sum(used.values()) if used else np.ones(len(languages))
-        rate = np.log((raw + 0.5) / (total + 1.0)) if len(kept) else raw
-        # Only the difference between languages matters; a gram never seen then counts 0.
-        table = rate - rate.mean(axis=1, keepdims=True) if len(kept) else raw
-        table = np.vstack([np.clip(table, -4, 4), np.zeros((1, len(languages)))])
-        scripts = {s: [k for k in range(len(languages)) if n[k] > 0.01 * total[k]] for s, n in used.items()}
-        return cls(languages, scripts, {g: i for i, g in enumerate(kept)}, table)
-
-    def score(self, word: str) -> np.ndarray:
-        """Log-probability of each language given the word; languages not written in its script are ruled out."""
-        candidates = self.scripts.get(script(word)) or range(len(self.languages))
-        s = self.table[[self.index.get(g, -1) for g in grams(word)]].sum(axis=0)
-        out = np.full(len(s), -8.0)
-        c = list(candidates)
-        top = s[c].max()
-        out[c] = np.maximum(s[c] - top - math.log(np.exp(s[c] - top).sum()), -8.0)
-        return out
+            for start in range(0, len(by[language]), 50):
+                data, _, begin, end = _words(pa.array(by[language][start : start + 50], pa.string()))
+                if not len(begin):
+                    continue
+                used[:, k] += np.bincount(_SCRIPT[data[begin]], minlength=len(NAMES))
+                for rows_ in _features(data, begin, end):
+                    counts[:, k] += np.bincount(rows_, minlength=(1 << TABLE_BITS) + 1)
+        rate = np.log((counts + 0.5) / (counts.sum(axis=0) + 1.0)) if languages else counts
+        # Only differences between languages matter; a run that none has shown counts 0.
+        table = np.clip(rate - rate.mean(axis=1, keepdims=True), -4, 4) if languages else rate
+        table[counts.sum(axis=1) < 2] = 0
+        table[-1] = 0
+        return cls(languages, used > 0.01 * used.sum(axis=0), table.astype(np.float32))
+
+    def scores(self, data: np.ndarray, begin: np.ndarray, end: np.ndarray) -> np.ndarray:
+        """Log-probabilities (words, languages); a language not written in a word's script is ruled out."""
+        out = np.zeros((len(begin), len(self.languages)))
+        if not len(begin) or not self.languages:
+            return out
+        sums = np.zeros((int((end - begin + 1).sum()), len(self.languages)), np.float32)
+        for rows in _features(data, begin, end):
+            sums += self.table[rows]
+        first = np.concatenate(([0], np.cumsum(end - begin + 1)[:-1]))
+        out = np.add.reduceat(sums, first, axis=0).astype(np.float64)
+        allowed = self.scripts[_SCRIPT[data[begin]]]
+        allowed = allowed | ~allowed.any(axis=1, keepdims=True)
+        out = np.where(allowed, out, -np.inf)
+        out -= out.max(axis=1, keepdims=True)
+        out -= np.log(np.exp(out).sum(axis=1, keepdims=True))
+        return np.maximum(out, -8.0)
 
 
 def viterbi(scores: np.ndarray, penalty: float) -> np.ndarray:
@@ -99,47 +145,43 @@ def viterbi(scores: np.ndarray, penalty: float) -> np.ndarray:
 
 
 class Labeller:
-    """Labels texts with a model, keeping the scores of words seen."""
-
-    def __init__(self, model: Model, penalty: float, entries: int = 400_000):
-        self.model, self.penalty, self.entries = model, penalty, entries
-        self.known: dict[str, int] = {}
-        self.rows = np.zeros((1024, max(1, len(model.languages))), np.float32)
+    """Labels texts with a model."""
 
-    def _learn(self, missing: set[str]) -> None:
-        need = len(self.known) + len(missing)
-        if need > len(self.rows):
-            self.rows = np.vstack([self.rows, np.zeros((max(need, 2 * len(self.rows)) - len(self.rows), self.rows.shape[1]), np.float32)])
-        for w in missing:
-            self.rows[len(self.known)] = self.model.score(w)
-            self.known[w] = len(self.known)
+    def __init__(self, model: Model, penalty: float):
+        self.model, self.penalty = model, penalty
 
     def label(self, text: str | None) -> tuple[str, float, list[dict]]:
-        """(language, share of letters so labelled, spans of start, end and language in code points of the text)."""
-        words = WORD.findall(text.lower()) if text else []
-        if not words or not self.model.languages:
-            return "und", 0.0, []
-        if len(self.known) > self.entries:
-            self.known.clear()
-        at = list(map(self.known.get, words))
-        if None in at:
-            self._learn({w for w, i in zip(words, at, strict=True) if i is None})
-            at = list(map(self.known.__getitem__, words))
-        path = viterbi(self.rows[at].astype(np.float64), self.penalty)
-        sizes = np.fromiter(map(len, words), np.int64, len(words))
-        letters = np.bincount(path, sizes, len(self.model.languages))
-        top = int(letters.argmax())
-        if letters[top] == sizes.sum():
-            spans = [{"start": 0, "end": len(text), "lang": self.model.languages[top]}]
-        else:
-            cuts = [0, *(np.flatnonzero(np.diff(path)) + 1)]
-            # Lower case may change a text's length, so places come from the words of the text itself.
-            starts = [m.start() for m in WORD.finditer(text)]
-            if len(starts) != len(words):
-                starts = [round(i * len(text) / len(words)) for i in range(len(words))]
-            ends = [starts[c] for c in cuts[1:]] + [len(text)]
-            spans = [{"start": starts[c] if c else 0, "end": e, "lang": self.model.languages[path[c]]} for c, e in zip(cuts, ends, strict=True)]
-        return self.model.languages[top], float(letters[top] / sizes.sum()), spans
+        return self.label_all(pa.array([text], pa.string()))[0]
+
+    def label_all(self, texts: pa.Array) -> list[tuple[str, float, list[dict]]]:
+        """(language, share of letters so labelled, spans of start, end and language in code points) of each text."""
+        names = self.model.languages
+        data, offsets, begin, end = _words(texts)
+        scores = self.model.scores(data, begin, end)
+        points = np.concatenate(([0], np.cumsum((data & 0xC0) != 0x80)))
+        at, sizes, out = np.searchsorted(begin, offsets), points[end] - points[begin], []
+        for k in range(len(texts)):
+            a, b = at[k], at[k + 1]
+            if a == b or not names:
+                odd = bool(names) and any(c.isalpha() for c in texts[k].as_py() or "")
+                out.append((names[0], 1 / len(names), []) if odd else ("und", 0.0, []))
+                continue
+            path = viterbi(scores[a:b], self.penalty)
+            letters = np.bincount(path, sizes[a:b], len(names))
+            top, zero, stop = int(letters.argmax()), points[offsets[k]], int(points[offsets[k + 1]] - points[offsets[k]])
+            cuts = [0, *(np.flatnonzero(np.diff(path)) + 1).tolist()]
+            starts = [int(points[begin[a + c]] - zero) if c else 0 for c in cuts]
+            spans = [{"start": x, "end": y, "lang": names[path[c]]} for x, y, c in zip(starts, [*starts[1:], stop], cuts, strict=True)]
+            found = float(letters[top] / max(letters.sum(), 1))
+            out.append((names[top], found, spans))
+            if not _plain_letter(data, begin[a:b]) and not any(c.isalpha() for c in texts[k].as_py()):
+                out[-1] = ("und", 0.0, [])
+        return out
+
+
+def _plain_letter(data: np.ndarray, begin: np.ndarray) -> bool:
+    """Whether a word begins with an ASCII letter, which settles that the text has letters."""
+    return bool((data[begin] < 128).any())
 
 
 def fold(doc_id: Column) -> Column:
@@ -155,7 +197,7 @@ def fit(docs: DataFrame, per_language: int = 400) -> Model:
     rows = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & (F.coalesce(fold(F.col("doc_id")), F.lit(0)) != 0)).select("doc_id", F.col("lang").cast("string").alias("lang"), "text")
     counts = {r.lang: r.n for r in rows.groupBy("lang").agg(F.count("*").alias("n")).collect()}
     if not counts:
-        return Model([], {}, {}, np.zeros((1, 0)))
+        return Model.fit([])
     share = F.create_map(*[F.lit(x) for lang, n in counts.items() for x in (lang, int(min(1.0, per_language / n) * 1_000_000) or 1)])
     chosen = rows.where(F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) < F.element_at(share, F.col("lang"))).select("lang", "text").limit(2 * per_language * len(counts))
     return Model.fit([(r.lang, r.text) for r in chosen.collect()])
@@ -173,8 +215,7 @@ def identify(docs: DataFrame, model: Model, penalty: float = 6.0, keep: float |
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         labeller = Labeller(shared.value, penalty)
         for batch in batches:
-            texts = batch.column(names.index("text"))
-            found = [labeller.label(x.as_py()) for x in texts]
+            found = [x for part in tx.pieces(batch, "text", 1 << 20) for x in labeller.label_all(part.column(names.index("text")))]
             if keep is not None:
                 yield batch.filter(pa.array([s >= keep for _, s, _ in found], pa.bool_()))
                 continue
