@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from slicegraph.llm import chat, decontaminate, html, langid, neardup, packing, quality, secrets, substring, wavelet
+from slicegraph.llm import chat, decontaminate, html, langid, neardup, oracles, packing, quality, secrets, substring, wavelet
 
 
 def _table(spark, sf_dir: str, name: str):
@@ -58,4 +58,4 @@ def op10_greedy_tiling(spark, sf_dir):
 
 
 QUERIES = {f.__name__: f for f in (op1_paragraph_minhash, op2_secret_ownership, op3_wavelet_tokens, op4_line_frequency, op5_viterbi_language, op6_line_block, op7_vector_best_fit, op8_minhash_near_dedup, op9_grammar_round_trip, op10_greedy_tiling)}
-ORACLE_SQL: dict[str, str] = {}
+ORACLE_SQL: dict[str, str] = oracles.ORACLE_SQL
