@@ -10,29 +10,30 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def leaky_pandas(x: pd.Series) -> pd.Series:
     return x.where(x > 0, x * 0.5)
 
 
-@F.arrow_udf("double")
+@F.arrow_udf(T.DoubleType())
 def leaky_arrow(x: pa.Array) -> pa.Array:
     return pc.if_else(pc.greater(x, 0.0), x, pc.multiply(x, 0.5))
 
 
-@F.udf("double", useArrow=True)
+@F.udf(T.DoubleType(), useArrow=True)
 def leaky_python(x):
     return None if x is None else x if x > 0 else x * 0.5
 
 
-@F.pandas_udf("array<double>")
+@F.pandas_udf(T.ArrayType(T.DoubleType()))
 def vector_mean(x: pd.Series) -> list[float]:
     return np.mean(np.stack(x.to_list()), axis=0).tolist() if len(x) else []
 
 
-@F.udtf(returnType="step int, node long")
+@F.udtf(returnType=T.StructType([T.StructField("step", T.IntegerType()), T.StructField("node", T.LongType())]))
 class Walk:
     """A hash-driven walk of ``length`` steps over node numbers below ``n``."""
 

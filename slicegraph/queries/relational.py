@@ -211,7 +211,12 @@ for _how in ("sum", "mean"):
 
 # -- windows and order -----------------------------------------------------------------------
 
-_W = Window.partitionBy("o_custkey").orderBy("o_totalprice", "o_orderkey")
+
+
+def _w():
+    return Window.partitionBy("o_custkey").orderBy("o_totalprice", "o_orderkey")
+
+
 _OVER = "over (partition by o_custkey order by o_totalprice, o_orderkey)"
 
 
@@ -219,17 +224,17 @@ def _win(name, column, sql):
     add(name, lambda s, d: t(s, d, "orders").select("o_orderkey", column().alias("v")), f"select o_orderkey, {sql} as v from orders")
 
 
-_win("win_row_number", lambda: F.row_number().over(_W).cast("long"), f"row_number() {_OVER}")
+_win("win_row_number", lambda: F.row_number().over(_w()).cast("long"), f"row_number() {_OVER}")
 _win("win_rank", lambda: F.rank().over(Window.partitionBy("o_custkey").orderBy("o_orderpriority")).cast("long"), "rank() over (partition by o_custkey order by o_orderpriority)")
 _win("win_dense_rank", lambda: F.dense_rank().over(Window.partitionBy("o_custkey").orderBy("o_orderstatus")).cast("long"), "dense_rank() over (partition by o_custkey order by o_orderstatus)")
-_win("win_ntile", lambda: F.ntile(3).over(_W).cast("long"), f"ntile(3) {_OVER}")
-_win("win_percent", lambda: F.percent_rank().over(_W), f"percent_rank() {_OVER}")
-_win("win_cume", lambda: F.cume_dist().over(_W), f"cume_dist() {_OVER}")
-_win("win_lag_lead", lambda: F.coalesce(F.lag("o_orderkey").over(_W), F.lead("o_orderkey", 2).over(_W)), f"coalesce(lag(o_orderkey) {_OVER}, lead(o_orderkey, 2) {_OVER})")
-_win("win_first_last", lambda: F.last("o_orderkey").over(_W.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)) - F.first("o_orderkey").over(_W), f"last_value(o_orderkey) over (partition by o_custkey order by o_totalprice, o_orderkey rows between unbounded preceding and unbounded following) - first_value(o_orderkey) {_OVER}")
-_win("win_nth", lambda: F.nth_value("o_orderkey", 2).over(_W), f"nth_value(o_orderkey, 2) {_OVER}")
-_win("win_running", lambda: F.sum("o_orderkey").over(_W.rowsBetween(Window.unboundedPreceding, 0)), "cast(sum(o_orderkey) over (partition by o_custkey order by o_totalprice, o_orderkey rows between unbounded preceding and current row) as bigint)")
-_win("win_moving", lambda: F.max("o_orderkey").over(_W.rowsBetween(-2, 1)), "max(o_orderkey) over (partition by o_custkey order by o_totalprice, o_orderkey rows between 2 preceding and 1 following)")
+_win("win_ntile", lambda: F.ntile(3).over(_w()).cast("long"), f"ntile(3) {_OVER}")
+_win("win_percent", lambda: F.percent_rank().over(_w()), f"percent_rank() {_OVER}")
+_win("win_cume", lambda: F.cume_dist().over(_w()), f"cume_dist() {_OVER}")
+_win("win_lag_lead", lambda: F.coalesce(F.lag("o_orderkey").over(_w()), F.lead("o_orderkey", 2).over(_w())), f"coalesce(lag(o_orderkey) {_OVER}, lead(o_orderkey, 2) {_OVER})")
+_win("win_first_last", lambda: F.last("o_orderkey").over(_w().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)) - F.first("o_orderkey").over(_w()), f"last_value(o_orderkey) over (partition by o_custkey order by o_totalprice, o_orderkey rows between unbounded preceding and unbounded following) - first_value(o_orderkey) {_OVER}")
+_win("win_nth", lambda: F.nth_value("o_orderkey", 2).over(_w()), f"nth_value(o_orderkey, 2) {_OVER}")
+_win("win_running", lambda: F.sum("o_orderkey").over(_w().rowsBetween(Window.unboundedPreceding, 0)), "cast(sum(o_orderkey) over (partition by o_custkey order by o_totalprice, o_orderkey rows between unbounded preceding and current row) as bigint)")
+_win("win_moving", lambda: F.max("o_orderkey").over(_w().rowsBetween(-2, 1)), "max(o_orderkey) over (partition by o_custkey order by o_totalprice, o_orderkey rows between 2 preceding and 1 following)")
 _win("win_range", lambda: F.count("*").over(Window.partitionBy("o_custkey").orderBy("o_orderkey").rangeBetween(-500, 500)), "count(*) over (partition by o_custkey order by o_orderkey range between 500 preceding and 500 following)")
 add("win_softmax", lambda s, d: (lambda x: x.select("p_partkey", F.floor(F.exp(F.col("z") - F.max("z").over(Window.partitionBy("p_brand"))) / F.sum(F.exp(F.col("z") - F.lit(5.0))).over(Window.partitionBy("p_brand")) * 1e6 + 0.5003).cast("long").alias("v")))(t(s, d, "part").select("p_partkey", "p_brand", (F.col("p_size") / 10.0).alias("z"))), "select p_partkey, cast(floor(exp(z - max(z) over (partition by p_brand)) / sum(exp(z - 5.0)) over (partition by p_brand) * 1e6 + 0.5003) as bigint) as v from (select p_partkey, p_brand, p_size / 10.0::double as z from part)")
 add("sort_global", lambda s, d: t(s, d, "part", "p_partkey", "p_size").orderBy(F.desc_nulls_last("p_size"), "p_partkey"), "select p_partkey, p_size from part order by p_size desc nulls last, p_partkey")
