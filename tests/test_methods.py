@@ -4,7 +4,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from slicegraph.operators import cost, execution, gat, graphs, layout, models, schedule, training
+from slicegraph.operators import cost, execution, gat, graphs, layout, models, program, schedule, training
 from slicegraph.operators import partitioners as P
 from slicegraph.operators import sampling
 
@@ -187,9 +187,28 @@ def test_partitioners(spark, sf):
 
 def test_program_rejects_a_second_mixing_step():
     w = np.eye(2)
-    models.Program(project=[("scale", True, 2.0), ("linear", False, (w, w))])
+    program.Layer("mean", [program.elementwise("scale", lambda x: [c * 2 for c in x]), program.linear(w, w)])
     with pytest.raises(ValueError):
-        models.Program(project=[("linear", False, (w, w)), ("again", False, (w, w))])
+        program.Layer("mean", [program.linear(w, w), program.linear(w, w)])
+
+
+def test_program_steps_give_the_models_layer(spark):
+    edges, feats = graphs.toy(spark)
+    blocks, start = execution.full_blocks(edges, feats, 2)
+    first, second = toy_layer(), models.Layer("sage", np.array([[0, 0.5], [1, 0]]), np.eye(2), act="none")
+    layers = [program.Layer("mean", [program.linear(x.own, x.nbr)], finish=x.act) for x in (first, second)]
+    got = vectors(program.Program(layers).embed(blocks, start, layout.slice_features(feats, 2, 4), 2))
+    want = toy_run(spark, [first, second])
+    assert all(np.allclose(got[v], want[v]) for v in want)
+    assert {a for a, *_ in program.Program(layers).explain_cost(cost.Shape((7, 7, 7), (12, 12), 4, 2, 2))} >= {"hybrid", "pull"}
+
+
+def test_program_with_a_message_of_its_own(spark):
+    """Messages that scale a source's vector by the edge's weight, summed."""
+    edges = spark.createDataFrame([(0, 1, 2, 3.0), (0, 1, 3, 0.5)], "batch long, dst long, src long, w double")
+    feats = spark.createDataFrame([(0, 1, [1.0, 1.0]), (0, 2, [1.0, 2.0]), (0, 3, [4.0, 0.0])], "batch long, node long, x array<double>")
+    sent = program.emit(edges, feats, lambda x, own, edge: [c * edge["w"] for c in x], 2)
+    assert {r.dst: [r.m0, r.m1] for r in program.fold(sent, "sum", 2).collect()} == {1: [5.0, 6.0]}
 
 
 def test_weight_log_and_stash(spark, tmp_path):
