@@ -114,3 +114,65 @@ def upper(block: DataFrame, nodes: DataFrame, h: DataFrame, layer: GatLayer) ->
     keyed = nodes.select(F.lit(0).alias("batch"), F.concat_ws("-", "batch", "node").alias("node"))
     out = form_a(pairs, keyed, one, layer, 1)
     return out.select(F.split_part("node", F.lit("-"), F.lit(1)).cast("long").alias("batch"), F.split_part("node", F.lit("-"), F.lit(2)).cast("long").alias("node"), "x")
+
+
+# -- backward --------------------------------------------------------------------
+
+
+def backward(block: DataFrame, nodes: DataFrame, sliced: DataFrame, layer: GatLayer, n: int, g: DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Gradients (weights, a, b) of a first layer with concatenated heads, from (batch, node, g) at its output.
+
+    Vectors are merged at the sources as in form A; the gradient of every source's vector then goes to the slices, each of which
+    makes its own rows of the weights.  Only weight-sized sums reach the driver.
+    """
+    if layer.mean:
+        raise ValueError("a first layer concatenates its heads")
+    f, heads, width, pairs = layer.weights.shape[1], layer.heads, layer.width, with_self(block, nodes)
+    flat, k = np.concatenate(list(layer.weights), axis=1), heads * width
+    z = _sliced(sliced, n, f, lambda x, lo, w: models.product(x, flat[lo : lo + w]))
+    dot = lambda name, t, v: sum((F.col(f"{name}{t * width + i}") * float(v[t, i]) for i in range(width)), F.lit(0.0))
+    scores = z.select("node", *[dot("v", t, layer.a).alias(f"l{t}") for t in range(heads)], *[dot("v", t, layer.b).alias(f"r{t}") for t in range(heads)])
+    alpha = _attention(pairs, scores, heads, layer.slope)
+    at_src = z.select(F.col("node").alias("src"), *[F.col(f"v{c}").alias(f"zs{c}") for c in range(k)])
+    at_dst = z.select(F.col("node").alias("dst"), *[F.col(f"v{c}").alias(f"zd{c}") for c in range(k)])
+    rows = alpha.join(at_src, "src").join(at_dst, "dst")
+    sums = rows.groupBy("batch", "dst").agg(*[F.sum(F.col(f"alpha{c // width}") * F.col(f"zs{c}")).alias(f"p{c}") for c in range(k)])
+    back = sums.join(g.select("batch", F.col("node").alias("dst"), "g"), ["batch", "dst"])
+    through = (lambda c: F.when(F.col(f"p{c}") > 0, F.get("g", F.lit(c))).otherwise(0.0)) if layer.act == "relu" else (lambda c: F.get("g", F.lit(c)))
+    rows = rows.join(back.select("batch", "dst", *[through(c).alias(f"d{c}") for c in range(k)]), ["batch", "dst"])
+    own = Window.partitionBy("batch", "dst")
+    for t in range(heads):
+        rows = rows.withColumn(f"s{t}", sum((F.col(f"d{t * width + i}") * F.col(f"zs{t * width + i}") for i in range(width)), F.lit(0.0)))
+        rows = rows.withColumn(f"de{t}", F.col(f"alpha{t}") * (F.col(f"s{t}") - F.sum(F.col(f"alpha{t}") * F.col(f"s{t}")).over(own)))
+        pre = sum((F.col(f"zd{t * width + i}") * float(layer.a[t, i]) + F.col(f"zs{t * width + i}") * float(layer.b[t, i]) for i in range(width)), F.lit(0.0))
+        rows = rows.withColumn(f"pre{t}", F.col(f"de{t}") * F.when(pre > 0, 1.0).otherwise(layer.slope))
+    vectors = rows.agg(*[F.sum(F.col(f"pre{c // width}") * F.col(f"zd{c}")).alias(f"a{c}") for c in range(k)], *[F.sum(F.col(f"pre{c // width}") * F.col(f"zs{c}")).alias(f"b{c}") for c in range(k)]).first()
+    to_src = [F.col(f"alpha{c // width}") * F.col(f"d{c}") + F.col(f"pre{c // width}") * float(layer.b[c // width, c % width]) for c in range(k)]
+    to_dst = [F.col(f"pre{c // width}") * float(layer.a[c // width, c % width]) for c in range(k)]
+    dz = rows.select(F.col("src").alias("node"), *[x.alias(f"d{c}") for c, x in enumerate(to_src)]).union(rows.select("dst", *to_dst))
+    dz = dz.groupBy("node").agg(F.array(*[F.sum(f"d{c}") for c in range(k)]).alias("d"))
+    weights = np.zeros((f, k))
+    for s, (lo, _) in enumerate(layout.widths(f, n)):
+        wide = sliced.where(F.col("slice") == s).select("node", "x").join(dz, "node").select("d", F.posexplode("x").alias("j", "v"))
+        for r in wide.groupBy("j").agg(*[F.sum(F.col("v") * F.get("d", F.lit(c))).alias(f"w{c}") for c in range(k)]).collect():
+            weights[lo + r.j] = [r[f"w{c}"] for c in range(k)]
+    a, b = (np.array([vectors[f"{name}{c}"] for c in range(k)]).reshape(heads, width) for name in "ab")
+    return np.stack([weights[:, t * width : (t + 1) * width] for t in range(heads)]), a, b
+
+
+def dense(pairs: list[tuple[int, int]], x: dict[int, np.ndarray], layer: GatLayer) -> dict[int, np.ndarray]:
+    """Single-machine forward pass on (dst, src) pairs that include self pairs."""
+    z = {v: np.einsum("f,tfw->tw", q, layer.weights) for v, q in x.items()}
+    near: dict[int, list[int]] = {}
+    for v, u in pairs:
+        near.setdefault(v, []).append(u)
+    out = {}
+    for v, us in near.items():
+        e = np.array([[layer.a[t] @ z[v][t] + layer.b[t] @ z[u][t] for u in us] for t in range(layer.heads)])
+        e = np.where(e > 0, e, e * layer.slope)
+        w = np.exp(e - e.max(axis=1, keepdims=True))
+        w /= w.sum(axis=1, keepdims=True)
+        p = np.array([sum(w[t, i] * z[u][t] for i, u in enumerate(us)) for t in range(layer.heads)])
+        p = p.mean(axis=0) if layer.mean else p.ravel()
+        out[v] = np.maximum(p, 0) if layer.act == "relu" else p
+    return out

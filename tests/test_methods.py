@@ -87,6 +87,28 @@ def test_attention_forms_agree(spark):
     assert all(np.allclose(a[v], b[v]) for v in a)
 
 
+def test_attention_gradients_by_finite_differences(spark):
+    edges, feats = graphs.toy(spark)
+    blocks, start = execution.full_blocks(edges, feats, 1)
+    sliced, layer = layout.slice_features(feats, 2, 4), gat.build(4, 2, 3, 1)
+    x = {r.node: np.array(r.x) for r in feats.collect()}
+    pairs = sorted({(d, s) for s, d in graphs.TOY_EDGES} | {(v, v) for v in x})
+    near = vectors(gat.form_a(blocks[0], start, sliced, layer, 2))
+    assert all(np.allclose(near[v], gat.dense(pairs, x, layer)[v]) for v in x)
+    rng = np.random.default_rng(0)
+    pull = {v: rng.normal(size=6) for v in x}
+    g = spark.createDataFrame([(0, v, [float(c) for c in p]) for v, p in pull.items()], "batch long, node long, g array<double>")
+    got = gat.backward(blocks[0], start, sliced, layer, 2, g)
+    loss = lambda la: sum(pull[v] @ q for v, q in gat.dense(pairs, x, la).items())
+    for k, name in enumerate(("weights", "a", "b")):
+        base = getattr(layer, name)
+        for at in [tuple(rng.integers(0, d) for d in base.shape) for _ in range(6)]:
+            moved = base.astype(float).copy()
+            moved[at] += 1e-6
+            parts = {"weights": layer.weights, "a": layer.a, "b": layer.b} | {name: moved}
+            assert abs((loss(gat.GatLayer(**parts)) - loss(layer)) / 1e-6 - got[k][at]) < 1e-3
+
+
 @pytest.mark.parametrize("kind", ["sage", "gcn"])
 def test_gradients_match_the_dense_answer_and_finite_differences(spark, kind):
     edges, feats = graphs.toy(spark)
