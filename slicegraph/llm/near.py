@@ -125,18 +125,22 @@ def far_bits(percent: int) -> int:
 
 
 def link(items: DataFrame, sets_of: Callable[[DataFrame], DataFrame], percent: int, bands: int, per_band: int) -> DataFrame:
-    """Components of ``items(id, n, fp1, fp2, sig, keys, s1, s2)``: (fp1, fp2, n, rep, component), a row per distinct non-empty set.
+    """Components of ``items(id, n, fp1, fp2, keys, s1, s2)``, with or without ``sig``: (fp1, fp2, n, rep, component), a row per distinct non-empty set.
 
     ``sets_of(ids)`` gives (id, hashes) for the items of ``ids(id)``; component is the least ``id`` reachable.
     """
     full = items.where("n > 0")
     classes = materialise(full.groupBy("fp1", "fp2", "n").agg(F.min("id").alias("rep")), "classes")
-    reps = items.join(classes.select(F.col("rep").alias("id")), "id", "left_semi").select("id", "n", "sig", "keys", "s1", "s2")
-    members = reps.select("id", "n", "s1", "s2", F.explode("keys").alias("bucket"))
-    shared = members.groupBy("bucket").agg(F.count("*").alias("m")).where("m > 1").select("bucket")
-    members = materialise(members.join(shared, "bucket").withColumn("component", F.col("id")), "buckets")
-    many = materialise(members.select("id").distinct(), "candidates")
-    reps = materialise(reps.join(sized(many), "id", "left_semi").select("id", "n", "sig"), "reps")
+    reps = items.join(classes.select(F.col("rep").alias("id")), "id", "left_semi")
+    # Narrow rows first: most buckets have one member and are gone before anything else is attached.
+    slim = reps.select("id", F.explode("keys").alias("bucket"))
+    shared = slim.groupBy("bucket").agg(F.count("*").alias("m")).where("m > 1").select("bucket")
+    slim = materialise(slim.join(shared, "bucket"), "slim")
+    many = materialise(slim.select("id").distinct(), "candidates")
+    signed = "sig" in items.columns
+    reps = materialise(reps.join(sized(many), "id", "left_semi").select("id", "n", "s1", "s2", *(["sig"] if signed else [])), "reps")
+    members = materialise(slim.join(reps.select("id", "n", "s1", "s2"), "id").withColumn("component", F.col("id")), "buckets")
+    discard(slim)
     edges, labels, width, far = None, None, 1, far_bits(percent)
     while True:
         # A bucket whose members are all connected is over; pivots have met all others and leave.
@@ -147,7 +151,7 @@ def link(items: DataFrame, sets_of: Callable[[DataFrame], DataFrame], percent: i
         other = pivots.withColumnRenamed("bucket", "at")
         met = members.join(other, (F.col("bucket") == F.col("at")) & (F.col("id") != F.col("v")) & (F.col("component") != F.col("vc")) & near_enough)
         pairs = met.select(F.greatest("id", "v").alias("u"), F.least("id", "v").alias("v")).distinct()
-        likely, found = materialise(_likely(pairs, reps, bands, per_band, percent), "likely"), 0
+        likely, found = materialise(_likely(pairs, reps, bands, per_band, percent) if signed else pairs, "likely"), 0
         if not likely.isEmpty():
             sets = materialise(sets_of(likely.select(F.col("u").alias("id")).union(likely.select(F.col("v").alias("id"))).distinct()), "sets")
             new = materialise(_confirmed(likely, sets, percent), "confirmed")
