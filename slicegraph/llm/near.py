@@ -1,9 +1,9 @@
 """Near duplicates of shingle sets: MinHash bands, signature check, exact check, components.
 
 Items with equal sets are one class.  A band's bucket compares its members with
-pivots only: the least member in the first round, then four times as many in every
-further round, and only across components found so far.  Set sizes and a 128-bit sketch of the
-signature are compared inside that join, so it makes rows of likely pairs alone.  A round's links merge
+pivots only: the least member in the first round, then sixteen times as many in every
+further round, and only across components found so far.  The signature is verified inside that join, by a bit of
+each of 128 minima, and with it set sizes and 256 parity bits, so the join makes rows of likely pairs alone.  A round's links merge
 components, so a big group of copies is over after a few rounds, while in the end each two
 members of a bucket have been compared or are known to be connected: no link between
 different sets that share a bucket is lost and no bucket is expanded into all its pairs.
@@ -15,7 +15,7 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from slicegraph.llm import text as tx
@@ -31,11 +31,12 @@ def sized(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
     return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
 
 
-def signatures(rows: DataFrame, column: str, k: int, bands: int, per_band: int, lower: bool, least: int = 1) -> DataFrame:
-    """``rows`` without ``column``, with n (distinct shingles), fp1, fp2 (the set's fingerprint), sig, keys, s1 and s2 (the sketch).
+#: Columns of the sketch: two words of minhash bits, four of shingle parities.
+SKETCH = ["s1", "s2", "p1", "p2", "p3", "p4"]
 
-    ``sig`` and ``keys`` are empty under ``least`` shingles.
-    """
+
+def signatures(rows: DataFrame, column: str, k: int, bands: int, per_band: int, lower: bool) -> DataFrame:
+    """``rows`` without ``column``, with n (distinct shingles), fp1, fp2 (the set's fingerprint), keys and the sketch; a set without shingles has no keys."""
     hasher = tx.MinHash(bands, per_band)
     others = [c for c in rows.columns if c != column]
 
@@ -44,27 +45,18 @@ def signatures(rows: DataFrame, column: str, k: int, bands: int, per_band: int,
             for batch in tx.pieces(whole, column):
                 h, at, *_ = tx.words(batch.column(batch.schema.names.index(column)), lower)
                 grams = tx.windows(h, k)
-                n, one, two, sig, keys, bits = [], [], [], [], [], []
-                for a, b in zip(at[:-1], at[1:], strict=True):
-                    s = tx.shingle_set(h, grams, k, a, b)
-                    f = tx.fingerprint(s)
-                    n.append(len(s))
-                    one.append(f[0])
-                    two.append(f[1])
-                    if len(s) >= max(1, least):
+                sets = [tx.shingle_set(h, grams, k, a, b) for a, b in zip(at[:-1], at[1:], strict=True)]
+                prints = [tx.fingerprint(s) for s in sets]
+                keys, sketch = [np.zeros(0, np.int64)] * len(sets), np.zeros((len(SKETCH), len(sets)), np.int64)
+                for i, s in enumerate(sets):
+                    if len(s):
                         m = hasher.signature(s)
-                        sig.append(m.tobytes())
-                        keys.append(hasher.keys(m))
-                        bits.append(hasher.bits(m))
-                    else:
-                        sig.append(b"")
-                        bits.append((0, 0))
-                        keys.append(np.zeros(0, np.int64))
-                made = [pa.array(n, pa.int64()), pa.array(one, pa.int64()), pa.array(two, pa.int64()), pa.array(sig, pa.binary()), pa.array(keys, pa.list_(pa.int64())), pa.array([b[0] for b in bits], pa.int64()), pa.array([b[1] for b in bits], pa.int64())]
-                yield pa.RecordBatch.from_arrays([batch.column(batch.schema.names.index(c)) for c in others] + made, [*others, "n", "fp1", "fp2", "sig", "keys", "s1", "s2"])
+                        keys[i], sketch[:, i] = hasher.keys(m), (*hasher.bits(m), *tx.parities(s))
+                made = [pa.array([len(s) for s in sets], pa.int64()), *(pa.array([p[j] for p in prints], pa.int64()) for j in (0, 1)), pa.array(keys, pa.list_(pa.int64())), *map(pa.array, sketch)]
+                yield pa.RecordBatch.from_arrays([batch.column(batch.schema.names.index(c)) for c in others] + made, [*others, "n", "fp1", "fp2", "keys", *SKETCH])
 
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema if f.name != column)
-    return rows.mapInArrow(run, f"{schema}, n long, fp1 long, fp2 long, sig binary, keys array<long>, s1 long, s2 long")
+    return rows.mapInArrow(run, f"{schema}, n long, fp1 long, fp2 long, keys array<long>, " + ", ".join(f"{c} long" for c in SKETCH))
 
 
 def shingles(rows: DataFrame, column: str, k: int, lower: bool) -> DataFrame:
@@ -85,22 +77,6 @@ def shingles(rows: DataFrame, column: str, k: int, lower: bool) -> DataFrame:
     return rows.mapInArrow(run, ", ".join(x for x in (schema, "fp1 long, fp2 long, hashes binary") if x))
 
 
-def _likely(pairs: DataFrame, reps: DataFrame, bands: int, per_band: int, percent: int, slack: float = 0.2) -> DataFrame:
-    """Pairs whose signatures agree often enough; ``slack`` is over five standard deviations below the threshold."""
-    total = bands * per_band
-    sigs = reps.select("id", "n", "sig")
-    joined = pairs.join(sigs.select(F.col("id").alias("u"), F.col("n").alias("nu"), F.col("sig").alias("su")), "u").join(sigs.select(F.col("id").alias("v"), F.col("n").alias("nv"), F.col("sig").alias("sv")), "v")
-    joined = joined.where((100 * F.least("nu", "nv") >= percent * F.greatest("nu", "nv")))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            a, b = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint32).reshape(-1, total) for c in (2, 3))
-            keep = pa.array((a == b).mean(axis=1) >= percent / 100 - slack)
-            yield pa.RecordBatch.from_arrays([batch.column(0).filter(keep), batch.column(1).filter(keep)], ["u", "v"])
-
-    return joined.select("u", "v", "su", "sv").mapInArrow(run, "u long, v long")
-
-
 def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Pairs with 100 * common >= percent * united, on the full sets."""
 
@@ -124,8 +100,18 @@ def far_bits(percent: int) -> int:
     return int(np.ceil(128 * p + 5.2 * np.sqrt(128 * p * (1 - p))))
 
 
-def link(items: DataFrame, sets_of: Callable[[DataFrame], DataFrame], percent: int, bands: int, per_band: int) -> DataFrame:
-    """Components of ``items(id, n, fp1, fp2, keys, s1, s2)``, with or without ``sig``: (fp1, fp2, n, rep, component), a row per distinct non-empty set.
+def _near_enough(percent: int, other: str) -> Column:
+    """Whether a row's size and sketch leave room for a link with the one whose columns begin with ``other``.
+
+    The parity bits of two sets differ in no more places than the sets do, so that test loses nothing.
+    """
+    differ = [F.bit_count(F.col(c).bitwiseXOR(F.col(other + c))) for c in SKETCH]
+    n, m = F.col("n"), F.col(f"{other}n")
+    return (100 * F.least(n, m) >= percent * F.greatest(n, m)) & ((100 + percent) * sum(differ[3:], differ[2]) <= (100 - percent) * (n + m)) & (differ[0] + differ[1] <= far_bits(percent))
+
+
+def link(items: DataFrame, sets_of: Callable[[DataFrame], DataFrame], percent: int) -> DataFrame:
+    """Components of ``items(id, n, fp1, fp2, keys)`` with a sketch: (fp1, fp2, n, rep, component), a row per distinct non-empty set.
 
     ``sets_of(ids)`` gives (id, hashes) for the items of ``ids(id)``; component is the least ``id`` reachable.
     """
@@ -136,41 +122,37 @@ def link(items: DataFrame, sets_of: Callable[[DataFrame], DataFrame], percent: i
     slim = reps.select("id", F.explode("keys").alias("bucket"))
     shared = slim.groupBy("bucket").agg(F.count("*").alias("m")).where("m > 1").select("bucket")
     slim = materialise(slim.join(shared, "bucket"), "slim")
-    many = materialise(slim.select("id").distinct(), "candidates")
-    signed = "sig" in items.columns
-    reps = materialise(reps.join(sized(many), "id", "left_semi").select("id", "n", "s1", "s2", *(["sig"] if signed else [])), "reps")
-    members = materialise(slim.join(reps.select("id", "n", "s1", "s2"), "id").withColumn("component", F.col("id")), "buckets")
+    members = materialise(slim.join(items.select("id", "n", *SKETCH), "id").withColumn("component", F.col("id")), "buckets")
     discard(slim)
-    edges, labels, width, far = None, None, 1, far_bits(percent)
+    known, labels, width = ["id", "component", "n", *SKETCH], None, 1
     while True:
         # A bucket whose members are all connected is over; pivots have met all others and leave.
         slot = F.pmod(F.xxhash64("id", F.lit(width)), F.lit(width))
-        pivots = members.groupBy("bucket", slot.alias("slot")).agg(F.min(F.struct("id", "component", "n", "s1", "s2")).alias("p"))
-        pivots = pivots.select("bucket", F.col("p.id").alias("v"), F.col("p.component").alias("vc"), F.col("p.n").alias("vn"), F.col("p.s1").alias("v1"), F.col("p.s2").alias("v2"))
-        near_enough = (100 * F.least("n", "vn") >= percent * F.greatest("n", "vn")) & (F.bit_count(F.col("s1").bitwiseXOR(F.col("v1"))) + F.bit_count(F.col("s2").bitwiseXOR(F.col("v2"))) <= far)
-        other = pivots.withColumnRenamed("bucket", "at")
-        met = members.join(other, (F.col("bucket") == F.col("at")) & (F.col("id") != F.col("v")) & (F.col("component") != F.col("vc")) & near_enough)
-        pairs = met.select(F.greatest("id", "v").alias("u"), F.least("id", "v").alias("v")).distinct()
-        likely, found = materialise(_likely(pairs, reps, bands, per_band, percent) if signed else pairs, "likely"), 0
-        if not likely.isEmpty():
-            sets = materialise(sets_of(likely.select(F.col("u").alias("id")).union(likely.select(F.col("v").alias("id"))).distinct()), "sets")
-            new = materialise(_confirmed(likely, sets, percent), "confirmed")
+        pivots = members.groupBy("bucket", slot.alias("slot")).agg(F.min(F.struct(*known)).alias("p"))
+        other = pivots.select(F.col("bucket").alias("at"), *(F.col(f"p.{c}").alias(f"v{c}") for c in known))
+        met = members.join(other, (F.col("bucket") == F.col("at")) & (F.col("component") != F.col("vcomponent")) & _near_enough(percent, "v"))
+        pairs = materialise(met.select(F.greatest("id", "vid").alias("u"), F.least("id", "vid").alias("v")).distinct(), "likely")
+        found = False
+        if not pairs.isEmpty():
+            sets = materialise(sets_of(pairs.select(F.col("u").alias("id")).union(pairs.select(F.col("v").alias("id"))).distinct()), "sets")
+            new = materialise(_confirmed(pairs, sets, percent), "confirmed")
             discard(sets)
-            found = new.count()
+            found = not new.isEmpty()
             if found:
-                edges = new if edges is None else edges.union(new)
-                labels = materialise(components(edges), "labels")
-        discard(likely)
-        left = members.join(pivots.select("bucket", F.col("v").alias("id")), ["bucket", "id"], "left_anti")
+                # What is connected so far is told by its labels.
+                old, labels = labels, materialise(components(new if labels is None else new.union(labels)), "labels")
+                discard(old, new)
+        discard(pairs)
+        left = members.join(pivots.select("bucket", F.col("p.id").alias("id")), ["bucket", "id"], "left_anti")
         if found:
             left = left.drop("component").join(labels, "id", "left").withColumn("component", F.coalesce("component", "id"))
         open_ = left.groupBy("bucket").agg(F.min("component").alias("a"), F.max("component").alias("b")).where("a != b").select("bucket")
-        old, members = members, materialise(left.join(open_, "bucket").select("bucket", "id", "component", "n", "s1", "s2"), "buckets")
+        old, members = members, materialise(left.join(open_, "bucket").select("bucket", *known), "buckets")
         discard(old)
         if members.isEmpty():
             break
-        width *= 4
-    discard(members, reps, many)
+        width *= 16
+    discard(members)
     if labels is None:
         return classes.withColumn("component", F.col("rep"))
     return classes.join(labels.withColumnRenamed("id", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))

@@ -42,7 +42,7 @@ def op7_vector_best_fit(spark, sf_dir):
 
 
 def op8_minhash_near_dedup(spark, sf_dir):
-    found = neardup.classes(_table(spark, sf_dir, "documents"), k=3, percent=85)
+    found = neardup.classes(_table(spark, sf_dir, "documents"), k=3, percent=85, bands=25, per_band=6)
     return found.select("doc_id", "n_shingles", "component_id", (F.col("doc_id") == F.col("component_id")).alias("kept"))
 
 

@@ -20,7 +20,7 @@ from slicegraph.llm import text as tx
 from slicegraph.plans.shared import discard, materialise
 
 
-def tune(percent: int, per_band: int = 3, recall: float = 0.9998) -> int:
+def tune(percent: int, per_band: int = 3, recall: float = 0.99995) -> int:
     """The fewest bands that find a pair at the threshold with probability ``recall``."""
     return int(np.ceil(np.log(1 - recall) / np.log(1 - (percent / 100) ** per_band)))
 
@@ -38,9 +38,9 @@ def _units(data: np.ndarray, offsets: np.ndarray, begin: np.ndarray, end: np.nda
 
 
 def _cut(docs: DataFrame, k: int, bands: int, per_band: int, unit_words: int, band_words: int) -> DataFrame:
-    """Units: doc_id, row, first, words, start, end (code points), n, fp1, fp2, keys, s1, s2."""
+    """Units: doc_id, row, first, words, start, end (code points), n, fp1, fp2, keys and the sketch."""
     hasher = tx.MinHash(bands, per_band)
-    fields = [("doc_id", pa.int64()), ("row", pa.int64()), ("first", pa.int32()), ("words", pa.int32()), ("start", pa.int32()), ("end", pa.int32()), ("n", pa.int64()), ("fp1", pa.int64()), ("fp2", pa.int64()), ("keys", pa.list_(pa.int64())), ("s1", pa.int64()), ("s2", pa.int64())]
+    fields = [("doc_id", pa.int64()), ("row", pa.int64()), ("first", pa.int32()), ("words", pa.int32()), ("start", pa.int32()), ("end", pa.int32()), ("n", pa.int64()), ("fp1", pa.int64()), ("fp2", pa.int64()), ("keys", pa.list_(pa.int64())), *((c, pa.int64()) for c in near.SKETCH)]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
@@ -64,23 +64,26 @@ def _cut(docs: DataFrame, k: int, bands: int, per_band: int, unit_words: int, ba
                 for g in (grams, tx.mix(grams ^ np.uint64(0x9E3779B97F4A7C15))):
                     total = np.concatenate((np.zeros(1, np.uint64), np.cumsum(g, dtype=np.uint64)))
                     sums.append((total[stop - k + 1] - total[first]).view(np.int64))
+                n = (stop - first - k + 1).astype(np.int64)
                 keys = [np.zeros(0, np.int64)] * len(first)
-                sketch = np.zeros((2, len(first)), np.int64)
+                sketch = np.zeros((len(near.SKETCH), len(first)), np.int64)
                 for u in np.flatnonzero(stop - first >= band_words):
-                    m = hasher.signature(np.unique(grams[first[u] : stop[u] - k + 1]))
-                    keys[u], sketch[:, u] = hasher.keys(m), hasher.bits(m)
+                    held = np.unique(grams[first[u] : stop[u] - k + 1])
+                    n[u] = len(held)
+                    m = hasher.signature(held)
+                    keys[u], sketch[:, u] = hasher.keys(m), (*hasher.bits(m), *tx.parities(held))
                 points = np.concatenate(([0], np.cumsum((data & 0xC0) != 0x80)))
                 d = doc[first]
                 zero = points[offsets[d]]
                 in_doc = np.searchsorted(begin, offsets)[d]
                 columns = [
                     batch.column(0).take(pa.array(d)), batch.column(1).take(pa.array(d)), (first - in_doc).astype(np.int32), (stop - first).astype(np.int32),
-                    (points[begin[first]] - zero).astype(np.int32), (points[end[stop - 1]] - zero).astype(np.int32), (stop - first - k + 1).astype(np.int64), *sums, keys, *sketch,
+                    (points[begin[first]] - zero).astype(np.int32), (points[end[stop - 1]] - zero).astype(np.int32), n, *sums, keys, *sketch,
                 ]
                 yield pa.RecordBatch.from_arrays([c if isinstance(c, pa.Array) else pa.array(c, t) for c, (_, t) in zip(columns, fields, strict=True)], [n for n, _ in fields])
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.monotonically_increasing_id().alias("row"), "text")
-    return rows.mapInArrow(run, "doc_id long, row long, first int, words int, start int, end int, n long, fp1 long, fp2 long, keys array<long>, s1 long, s2 long")
+    return rows.mapInArrow(run, "doc_id long, row long, first int, words int, start int, end int, n long, fp1 long, fp2 long, keys array<long>, " + ", ".join(f"{c} long" for c in near.SKETCH))
 
 
 def repeats(docs: DataFrame, k: int = 5, percent: int = 80, per_band: int = 3, unit_words: int = 6, band_words: int = 48, least_run: int = 16, gap: int = 12) -> DataFrame:
@@ -103,7 +106,7 @@ def repeats(docs: DataFrame, k: int = 5, percent: int = 80, per_band: int = 3, u
         sets = _line_sets(texts, k, unit_words, band_words)
         return sets.join(near.sized(wanted.select("id", "n", "fp1", "fp2")), ["fp1", "fp2", "n"]).select("id", "hashes").dropDuplicates(["id"])
 
-    linked = near.link(lines.select("id", "n", "fp1", "fp2", "keys", "s1", "s2"), sets_of, percent, bands, per_band)
+    linked = near.link(lines.select("id", "n", "fp1", "fp2", "keys", *near.SKETCH), sets_of, percent)
     several = linked.groupBy("component").agg(F.count("*").alias("members")).where("members > 1").select("component")
     alike = materialise(linked.join(several, "component").select(*key, "component"), "alike")
     repeated = exact.union(alike.select(*key)).distinct().join(alike, key, "left").withColumn("component", F.coalesce("component", F.xxhash64(*key)))
@@ -141,8 +144,9 @@ def _line_sets(texts: DataFrame, k: int, unit_words: int, band_words: int) -> Da
                 lines, sentences, _, _ = _units(data, offsets, begin, end)
                 ranges = {(int(a), int(b)) for starts in (lines, sentences) for a, b in zip(starts, np.append(starts[1:], len(begin)), strict=True) if b - a >= band_words}
                 cuts = [(grams[a : b - k + 1], other[a : b - k + 1]) for a, b in ranges]
+                sets = [np.unique(g) for g, _ in cuts]
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array([int(g.sum(dtype=np.uint64).view(np.int64)) for g, _ in cuts], pa.int64()), pa.array([int(o.sum(dtype=np.uint64).view(np.int64)) for _, o in cuts], pa.int64()), pa.array([len(g) for g, _ in cuts], pa.int64()), pa.array([np.unique(g).tobytes() for g, _ in cuts], pa.binary())],
+                    [pa.array([int(g.sum(dtype=np.uint64).view(np.int64)) for g, _ in cuts], pa.int64()), pa.array([int(o.sum(dtype=np.uint64).view(np.int64)) for _, o in cuts], pa.int64()), pa.array([len(u) for u in sets], pa.int64()), pa.array([u.tobytes() for u in sets], pa.binary())],
                     ["fp1", "fp2", "n", "hashes"],
                 )
 

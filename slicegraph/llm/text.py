@@ -149,6 +149,11 @@ class MinHash:
         return mix((rows * _STEP[: self.rows]).sum(axis=1, dtype=np.uint64) ^ self.salt).view(np.int64)
 
 
+def parities(shingles: np.ndarray) -> np.ndarray:
+    """256 bits, each whether an odd number of shingles falls to it: two sets' bits differ in at most as many places as the sets do."""
+    return np.packbits((np.bincount((shingles & np.uint64(255)).astype(np.int64), minlength=256) & 1).astype(bool)).view(np.int64)
+
+
 def fingerprint(shingles: np.ndarray) -> tuple[int, int]:
     """128 bits that stand for a shingle set."""
     return int(shingles.sum(dtype=np.uint64).view(np.int64)), int(mix(shingles ^ np.uint64(0x9E3779B97F4A7C15)).sum(dtype=np.uint64).view(np.int64))
