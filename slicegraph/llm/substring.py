@@ -1,8 +1,8 @@
 """Substring dedup on paragraphs: exact classes, MinHash banding, components, runs.
 
-A unit is a line, or a sentence of a line that has several.  Units with equal shingle sets are one class.  Lines
-long enough for an edited copy to reach the threshold are also banded by MinHash, verified on their sets and joined
-to components (at 0.8 on five words one edited word leaves no line under 49 words above it).  In every document,
+A unit is a paragraph (what blank lines enclose), a line of a paragraph that has several, or a sentence of a line that
+has several.  Units with equal shingle sets are one class.  Units of so many words that a different set can reach the
+threshold are banded by MinHash, verified on their sets and joined to components.  In every document,
 repeated units that stand together form a run; runs of ``least_run`` words or more are reported, and all but a class's first occurrence are removable.
 """
 
@@ -25,16 +25,32 @@ def tune(percent: int, per_band: int = 3, recall: float = 0.99995) -> int:
     return int(np.ceil(np.log(1 - recall) / np.log(1 - (percent / 100) ** per_band)))
 
 
-def _units(data: np.ndarray, offsets: np.ndarray, begin: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Word ranges [first, stop) of lines and of sentences, and the document of each word's line start and of each sentence."""
+def least_banded(k: int, percent: int) -> int:
+    """The fewest words with which a unit can be linked to a different one: n shingles of n + 1 must reach the threshold."""
+    return k - 1 + -(-percent // (100 - percent)) if percent < 100 else 2**31 - 1
+
+
+def _units(data: np.ndarray, offsets: np.ndarray, begin: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Word ranges [first, stop) of sentences, of lines with several of them and of paragraphs with several lines, and each word's document."""
     doc = np.searchsorted(offsets, begin, "right") - 1
     feeds = np.cumsum(np.concatenate(([0], (data == 10).astype(np.int64))))
     new_line = np.ones(len(begin), bool)
     new_line[1:] = (doc[1:] != doc[:-1]) | (feeds[begin[1:]] != feeds[end[:-1]])
-    stop = np.isin(data[end - 1], np.frombuffer(b".!?", np.uint8))
+    new_paragraph = new_line.copy()
+    new_paragraph[1:] = (doc[1:] != doc[:-1]) | (feeds[begin[1:]] - feeds[end[:-1]] > 1)
+    closed = np.isin(data[end - 1], np.frombuffer(b".!?", np.uint8))
     new_sentence = new_line.copy()
-    new_sentence[1:] |= stop[:-1]
-    return np.flatnonzero(new_line), np.flatnonzero(new_sentence), doc, new_line
+    new_sentence[1:] |= closed[:-1]
+    inner = np.flatnonzero(new_sentence)
+    first, stop = [inner], [np.append(inner[1:], len(begin))]
+    for new in (new_line, new_paragraph):
+        outer = np.flatnonzero(new)
+        until = np.append(outer[1:], len(begin))
+        several = np.searchsorted(inner, until) - np.searchsorted(inner, outer) > 1
+        first.append(outer[several])
+        stop.append(until[several])
+        inner = outer
+    return np.concatenate(first), np.concatenate(stop), doc
 
 
 def _cut(docs: DataFrame, k: int, bands: int, per_band: int, unit_words: int, band_words: int) -> DataFrame:
@@ -51,11 +67,7 @@ def _cut(docs: DataFrame, k: int, bands: int, per_band: int, unit_words: int, ba
                     continue
                 h = tx.hash_spans(data, begin, end, True)
                 grams = tx.windows(h, k)
-                lines, sentences, doc, _ = _units(data, offsets, begin, end)
-                line_stop, sentence_stop = np.append(lines[1:], len(h)), np.append(sentences[1:], len(h))
-                several = np.searchsorted(sentences, line_stop) - np.searchsorted(sentences, lines) > 1
-                first = np.concatenate((sentences, lines[several]))
-                stop = np.concatenate((sentence_stop, line_stop[several]))
+                first, stop, doc = _units(data, offsets, begin, end)
                 keep = stop - first >= max(unit_words, k)
                 first, stop = first[keep], stop[keep]
                 if not len(first):
@@ -65,13 +77,16 @@ def _cut(docs: DataFrame, k: int, bands: int, per_band: int, unit_words: int, ba
                     total = np.concatenate((np.zeros(1, np.uint64), np.cumsum(g, dtype=np.uint64)))
                     sums.append((total[stop - k + 1] - total[first]).view(np.int64))
                 n = (stop - first - k + 1).astype(np.int64)
-                keys = [np.zeros(0, np.int64)] * len(first)
-                sketch = np.zeros((len(near.SKETCH), len(first)), np.int64)
-                for u in np.flatnonzero(stop - first >= band_words):
-                    held = np.unique(grams[first[u] : stop[u] - k + 1])
-                    n[u] = len(held)
-                    m = hasher.signature(held)
-                    keys[u], sketch[:, u] = hasher.keys(m), (*hasher.bits(m), *tx.parities(held))
+                long = np.flatnonzero(stop - first >= band_words)
+                counts, sketch = np.zeros(len(first), np.int64), np.zeros((len(near.SKETCH), len(first)), np.int64)
+                flat = np.zeros(0, np.int64)
+                if len(long):
+                    starts = np.cumsum(n[long]) - n[long]
+                    held, n[long] = tx.distinct(grams[np.repeat(first[long] - starts, n[long]) + np.arange(n[long].sum())], starts)
+                    minima = hasher.signatures(held, np.cumsum(n[long]) - n[long])
+                    flat, counts[long] = hasher.keys(minima).reshape(-1), bands
+                    sketch[:2, long], sketch[2:, long] = hasher.bits(minima), tx.parities_of(held, n[long]).T
+                keys = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(counts))), pa.int32()), pa.array(flat, pa.int64()))
                 points = np.concatenate(([0], np.cumsum((data & 0xC0) != 0x80)))
                 d = doc[first]
                 zero = points[offsets[d]]
@@ -86,7 +101,7 @@ def _cut(docs: DataFrame, k: int, bands: int, per_band: int, unit_words: int, ba
     return rows.mapInArrow(run, "doc_id long, row long, first int, words int, start int, end int, n long, fp1 long, fp2 long, keys array<long>, " + ", ".join(f"{c} long" for c in near.SKETCH))
 
 
-def repeats(docs: DataFrame, k: int = 5, percent: int = 80, per_band: int = 3, unit_words: int = 6, band_words: int = 48, least_run: int = 16, gap: int = 12) -> DataFrame:
+def repeats(docs: DataFrame, k: int = 5, percent: int = 80, per_band: int = 3, unit_words: int = 6, least_run: int = 16, gap: int = 12) -> DataFrame:
     """Runs of repeated text in ``docs(doc_id, text)``: (doc_id, start, end, n_words, n_units, removable, first_doc_id).
 
     ``start`` and ``end`` are code points.  Only what stands in two rows or more counts as repeated.  ``removable`` is whether any of its
@@ -94,7 +109,7 @@ def repeats(docs: DataFrame, k: int = 5, percent: int = 80, per_band: int = 3, u
     Units of under ``unit_words`` words join no class but may stand inside a run (``gap`` words at most).  Null and
     empty texts have no units; rows that repeat an id are told apart; an empty table gives no rows.
     """
-    bands, key = tune(percent, per_band), ["fp1", "fp2"]
+    bands, band_words, key = tune(percent, per_band), least_banded(k, percent), ["fp1", "fp2"]
     units = materialise(_cut(docs, k, bands, per_band, unit_words, band_words), "units")
     seen = units.groupBy(*key).agg(F.min("row").alias("low"), F.max("row").alias("high"))
     exact = materialise(seen.where("low != high").select(*key), "exact")
@@ -141,9 +156,9 @@ def _line_sets(texts: DataFrame, k: int, unit_words: int, band_words: int) -> Da
                     continue
                 grams = tx.windows(tx.hash_spans(data, begin, end, True), k)
                 other = tx.mix(grams ^ np.uint64(0x9E3779B97F4A7C15))
-                lines, sentences, _, _ = _units(data, offsets, begin, end)
-                ranges = {(int(a), int(b)) for starts in (lines, sentences) for a, b in zip(starts, np.append(starts[1:], len(begin)), strict=True) if b - a >= band_words}
-                cuts = [(grams[a : b - k + 1], other[a : b - k + 1]) for a, b in ranges]
+                first, stop, _ = _units(data, offsets, begin, end)
+                long = stop - first >= max(unit_words, k, band_words)
+                cuts = [(grams[a : b - k + 1], other[a : b - k + 1]) for a, b in zip(first[long].tolist(), stop[long].tolist(), strict=True)]
                 sets = [np.unique(g) for g, _ in cuts]
                 yield pa.RecordBatch.from_arrays(
                     [pa.array([int(g.sum(dtype=np.uint64).view(np.int64)) for g, _ in cuts], pa.int64()), pa.array([int(o.sum(dtype=np.uint64).view(np.int64)) for _, o in cuts], pa.int64()), pa.array([len(u) for u in sets], pa.int64()), pa.array([u.tobytes() for u in sets], pa.binary())],

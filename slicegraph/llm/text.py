@@ -137,16 +137,22 @@ class MinHash:
             least = part if least is None else np.minimum(least, part)
         return least.astype(np.uint32)
 
-    def bits(self, signature: np.ndarray) -> tuple[int, int]:
-        """A 128-bit sketch: one hashed bit of each of the first 128 minima (repeated where there are fewer)."""
-        m = np.resize(signature, 128).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.arange(128, dtype=np.uint64) * np.uint64(0xD1B54A32D192ED03)
-        both = np.packbits((mix(m) >> np.uint64(63)).astype(bool)).view(np.int64)
-        return int(both[0]), int(both[1])
+    def bits(self, signature: np.ndarray) -> np.ndarray:
+        """A 128-bit sketch as two words: one hashed bit of each of the first 128 minima (repeated where there are fewer); of rows of signatures, two rows of words."""
+        m = np.take(signature, np.arange(128) % signature.shape[-1], axis=-1).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.arange(128, dtype=np.uint64) * np.uint64(0xD1B54A32D192ED03)
+        return np.moveaxis(np.ascontiguousarray(np.packbits((mix(m) >> np.uint64(63)).astype(bool), axis=-1)).view(np.int64), -1, 0)
+
+    def signatures(self, shingles: np.ndarray, starts: np.ndarray) -> np.ndarray:
+        """A signature per set; the sets lie one behind the other in ``shingles``, none of them empty."""
+        out = np.empty((len(starts), len(self.a)), np.uint32)
+        for i, (a, b) in enumerate(zip(self.a, self.b, strict=True)):
+            out[:, i] = np.minimum.reduceat((shingles * a + b) >> np.uint64(32), starts)
+        return out
 
     def keys(self, signature: np.ndarray) -> np.ndarray:
-        """One 64-bit bucket key per band."""
-        rows = signature.reshape(self.bands, self.rows).astype(np.uint64)
-        return mix((rows * _STEP[: self.rows]).sum(axis=1, dtype=np.uint64) ^ self.salt).view(np.int64)
+        """One 64-bit bucket key per band, of one signature or of each row of them."""
+        rows = signature.reshape(*signature.shape[:-1], self.bands, self.rows).astype(np.uint64)
+        return mix((rows * _STEP[: self.rows]).sum(axis=-1, dtype=np.uint64) ^ self.salt).view(np.int64)
 
 
 def parities(shingles: np.ndarray) -> np.ndarray:
@@ -154,6 +160,28 @@ def parities(shingles: np.ndarray) -> np.ndarray:
     return np.packbits((np.bincount((shingles & np.uint64(255)).astype(np.int64), minlength=256) & 1).astype(bool)).view(np.int64)
 
 
+def distinct(values: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The values of each stretch without repeats, stretches in their order, and how many each has."""
+    which = np.repeat(np.arange(len(starts), dtype=np.uint64), np.diff(np.append(starts, len(values))))
+    order = np.argsort(values, kind="stable")
+    v, w = values[order], which[order]
+    fresh = np.ones(len(values), bool)
+    fresh[1:] = (v[1:] != v[:-1]) | (w[1:] != w[:-1])
+    kept = np.sort(order[fresh])
+    return values[kept], np.bincount(which[kept].astype(np.int64), minlength=len(starts))
+
+
+def parities_of(shingles: np.ndarray, counts: np.ndarray, step: int = 4096) -> np.ndarray:
+    """:func:`parities` of sets that lie one behind the other, a row each."""
+    ends, out = np.concatenate(([0], np.cumsum(counts))), np.empty((len(counts), 4), np.int64)
+    for i in range(0, len(counts), step):
+        part = counts[i : i + step]
+        at = np.repeat(np.arange(len(part)), part) * 256 + (shingles[ends[i] : ends[i + len(part)]] & np.uint64(255)).astype(np.int64)
+        odd = (np.bincount(at, minlength=len(part) * 256) & 1).astype(bool).reshape(-1, 256)
+        out[i : i + step] = np.packbits(odd, axis=1).view(np.int64)
+    return out
+
+
 def fingerprint(shingles: np.ndarray) -> tuple[int, int]:
     """128 bits that stand for a shingle set."""
     return int(shingles.sum(dtype=np.uint64).view(np.int64)), int(mix(shingles ^ np.uint64(0x9E3779B97F4A7C15)).sum(dtype=np.uint64).view(np.int64))

@@ -236,3 +236,31 @@ def test_word_hashes():
 def test_pipeline(spark, sf):
     out = corpus_pipeline.run(spark, sf)
     assert out.count() > 0 and out.groupBy("sequence_id").sum("length").agg({"sum(length)": "max"}).first()[0] <= 1024
+
+
+def test_short_edited_units_and_rewrapped_paragraphs_are_repeats(spark):
+    w = lambda tag, n: [f"{tag}{j}" for j in range(n)]
+    wrap = lambda words, n: "\n".join(" ".join(words[j : j + n]) for j in range(0, len(words), n))
+    first, last, added = w("a", 20), w("b", 17), [w(f"c{i}x", 8) for i in range(3)]
+    rows = [
+        (1, " ".join(first)), (2, " ".join(["other", *first[1:]])),
+        (3, " ".join(last)), (4, " ".join([*last[:-1], "other"])),
+        (5, "\n".join(" ".join(x) for x in added)), (6, "\n".join(" ".join([*x, "more"]) for x in added)),
+        (7, "alone\n\n" + wrap(w("d", 60), 5)), (8, wrap(w("d", 60), 4) + "\n\nby itself"),
+        (9, " ".join(w("e", 30))),
+    ]
+    got = {r.doc_id: (r.first_doc_id, r.removable) for r in substring.repeats(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {1: (1, False), 2: (1, True), 3: (3, False), 4: (3, True), 5: (5, False), 6: (5, True), 7: (7, False), 8: (7, True)}
+
+
+def test_row_wise_sketches_are_the_single_ones():
+    rng = np.random.default_rng(4)
+    hasher, sizes = tx.MinHash(14, 3), [1, 7, 300, 5]
+    parts = [rng.integers(0, 40, n).astype(np.uint64) for n in sizes]
+    held, counts = tx.distinct(np.concatenate(parts), np.cumsum(sizes) - sizes)
+    sets = [np.unique(p) for p in parts]
+    assert counts.tolist() == [len(x) for x in sets]
+    many = hasher.signatures(held, np.cumsum(counts) - counts)
+    assert (many == [hasher.signature(x) for x in sets]).all() and (hasher.keys(many) == [hasher.keys(x) for x in many]).all()
+    assert (hasher.bits(many).T == [hasher.bits(x) for x in many]).all()
+    assert (tx.parities_of(held, counts, 2) == [tx.parities(x) for x in sets]).all()
