@@ -3,8 +3,8 @@
 Markup is stripped to lines: a block element's text is a line, and a part that
 is no article text (menu, header, form, advert, comments, ...) leaves blank lines.  The
 text lengths of sliding windows of lines surge where an article begins and dive to nothing
-where it ends or is cut by such a part; the lines between are kept where a window
-in them holds enough, or where the page's own article element encloses them.
+where it ends or is cut by such a part; what lies between is kept.  An article element is a hint: it bounds
+the runs and its own lines need no surge, but only on a page whose fullest window lies in one.
 """
 
 from __future__ import annotations
@@ -93,27 +93,36 @@ def lines(page: str) -> list[tuple[str, bool]]:
     return out
 
 
+def _runs(rows: list[tuple[str, bool]], bounded: bool) -> list[tuple[int, int]]:
+    """[first, stop) of stretches without a blank line, if ``bounded`` also cut where an article element begins or ends."""
+    out, i = [], 0
+    for j in range(len(rows) + 1):
+        if j == len(rows) or not rows[j][0] or (bounded and j > i and rows[j][1] != rows[i][1]):
+            if j > i:
+                out.append((i, j))
+            i = j + (j < len(rows) and not rows[j][0])
+    return out
+
+
+def _sums(rows: list[tuple[str, bool]]) -> list[int]:
+    """Text lengths of the windows that begin at each line."""
+    sizes = [len(t) for t, _ in rows]
+    return [sum(sizes[a : a + WINDOW]) for a in range(len(sizes))]
+
+
 def extract(page: str | None, enough: int = 80) -> str:
     """The main text: kept lines joined by a blank line; empty for null, for no text and where no window holds ``enough``."""
     if not page:
         return ""
     rows = lines(page)
-    article = any(inside for _, inside in rows)
-    sizes = [len(t) for t, _ in rows]
-    kept, i = [], 0
-    while i < len(rows):
-        if not sizes[i]:
-            i += 1
-            continue
-        j = i
-        while j < len(rows) and sizes[j]:
-            j += 1
-        # i is the surge, j the dive: windows beyond them hold a blank line
-        peak = max(sum(sizes[a : a + WINDOW]) for a in range(i, j))
-        for text, inside in rows[i:j]:
-            if inside if article else peak >= enough:
-                kept.append(text)
-        i = j
+    runs = _runs(rows, True)
+    peaks = {side: max((max(_sums(rows[i:j])) for i, j in runs if rows[i][1] == side), default=0) for side in (True, False)}
+    hinted = peaks[True] > 0 and peaks[True] >= peaks[False]
+    kept = []
+    for i, j in runs if hinted else _runs(rows, False):
+        # i + surge is the surge, j the dive: windows beyond it hold nothing
+        surge = 0 if hinted and rows[i][1] else next((a for a, n in enumerate(_sums(rows[i:j])) if n >= enough), j - i)
+        kept += [text for text, _ in rows[i + surge : j]]
     return "\n\n".join(kept)
 
 

@@ -264,3 +264,13 @@ def test_row_wise_sketches_are_the_single_ones():
     assert (many == [hasher.signature(x) for x in sets]).all() and (hasher.keys(many) == [hasher.keys(x) for x in many]).all()
     assert (hasher.bits(many).T == [hasher.bits(x) for x in many]).all()
     assert (tx.parities_of(held, counts, 2) == [tx.parities(x) for x in sets]).all()
+
+
+def test_html_windows_decide_beside_an_article_element():
+    body = "".join(f"<p>sentence {i} of the body goes on for a good while here</p>" for i in range(6))
+    want = "\n\n".join(f"sentence {i} of the body goes on for a good while here" for i in range(6))
+    teaser = "<article><p>Read on</p></article>"
+    assert html.extract(f"<body>{teaser}<nav>x</nav><div>{body}</div></body>") == want
+    assert html.extract(f"<body><article>{body}</article><nav>x</nav><div>{body}</div></body>") == want + "\n\n" + want
+    assert html.extract(f"<body><p>by us</p><article><h1>Head</h1>{body}</article><p>the end</p></body>") == "Head\n\n" + want
+    assert html.extract(f"<body><p>a</p><p>b</p><p>c</p><div>{body}</div></body>") == "c\n\n" + want
