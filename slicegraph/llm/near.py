@@ -3,7 +3,7 @@
 Items with equal sets are one class.  A band's bucket compares its members with
 pivots only: the least member in the first round, then sixteen times as many in every
 further round, and only across components found so far.  The signature is verified inside that join, by a bit of
-each of 128 minima, and with it set sizes and 256 parity bits, so the join makes rows of likely pairs alone.  A round's links merge
+each of up to 128 minima, and with it set sizes and 256 parity bits, so the join makes rows of likely pairs alone.  A round's links merge
 components, so a big group of copies is over after a few rounds, while in the end each two
 members of a bucket have been compared or are known to be connected: no link between
 different sets that share a bucket is lost and no bucket is expanded into all its pairs.
@@ -11,6 +11,7 @@ different sets that share a bucket is lost and no bucket is expanded into all it
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -94,24 +95,30 @@ def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return pairs.join(left, "u").join(right, "v").select("u", "v", "x", "y").mapInArrow(run, "u long, v long").distinct()
 
 
-def far_bits(percent: int) -> int:
-    """Sketch bits in which a pair at the threshold differs at most, but for one in ten million: equal minima agree, others in half of the cases."""
-    p = (1 - percent / 100) / 2
-    return int(np.ceil(128 * p + 5.2 * np.sqrt(128 * p * (1 - p))))
+def far_bits(percent: int, minima: int, miss: float = 1e-9) -> int:
+    """Bits in which a pair at the threshold differs at most, but for a chance of ``miss``, if the sketch has a bit of each of ``minima`` minima.
+
+    Equal minima agree, others in half of the cases, so the number is binomial; its tail is summed exactly.
+    """
+    bits, p = min(128, minima), (1 - percent / 100) / 2
+    tail, limit = 0.0, bits
+    while limit and (tail := tail + math.comb(bits, limit) * p**limit * (1 - p) ** (bits - limit)) <= miss:
+        limit -= 1
+    return limit
 
 
-def _near_enough(percent: int, other: str) -> Column:
+def _near_enough(percent: int, minima: int, other: str) -> Column:
     """Whether a row's size and sketch leave room for a link with the one whose columns begin with ``other``.
 
     The parity bits of two sets differ in no more places than the sets do, so that test loses nothing.
     """
     differ = [F.bit_count(F.col(c).bitwiseXOR(F.col(other + c))) for c in SKETCH]
     n, m = F.col("n"), F.col(f"{other}n")
-    return (100 * F.least(n, m) >= percent * F.greatest(n, m)) & ((100 + percent) * sum(differ[3:], differ[2]) <= (100 - percent) * (n + m)) & (differ[0] + differ[1] <= far_bits(percent))
+    return (100 * F.least(n, m) >= percent * F.greatest(n, m)) & ((100 + percent) * sum(differ[3:], differ[2]) <= (100 - percent) * (n + m)) & (differ[0] + differ[1] <= far_bits(percent, minima))
 
 
-def link(items: DataFrame, sets_of: Callable[[DataFrame], DataFrame], percent: int) -> DataFrame:
-    """Components of ``items(id, n, fp1, fp2, keys)`` with a sketch: (fp1, fp2, n, rep, component), a row per distinct non-empty set.
+def link(items: DataFrame, sets_of: Callable[[DataFrame], DataFrame], percent: int, minima: int) -> DataFrame:
+    """Components of ``items(id, n, fp1, fp2, keys)`` with a sketch of ``minima`` minima: (fp1, fp2, n, rep, component), a row per distinct non-empty set.
 
     ``sets_of(ids)`` gives (id, hashes) for the items of ``ids(id)``; component is the least ``id`` reachable.
     """
@@ -130,7 +137,7 @@ def link(items: DataFrame, sets_of: Callable[[DataFrame], DataFrame], percent: i
         slot = F.pmod(F.xxhash64("id", F.lit(width)), F.lit(width))
         pivots = members.groupBy("bucket", slot.alias("slot")).agg(F.min(F.struct(*known)).alias("p"))
         other = pivots.select(F.col("bucket").alias("at"), *(F.col(f"p.{c}").alias(f"v{c}") for c in known))
-        met = members.join(other, (F.col("bucket") == F.col("at")) & (F.col("component") != F.col("vcomponent")) & _near_enough(percent, "v"))
+        met = members.join(other, (F.col("bucket") == F.col("at")) & (F.col("component") != F.col("vcomponent")) & _near_enough(percent, minima, "v"))
         pairs = materialise(met.select(F.greatest("id", "vid").alias("u"), F.least("id", "vid").alias("v")).distinct(), "likely")
         found = False
         if not pairs.isEmpty():

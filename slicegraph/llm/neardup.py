@@ -26,7 +26,7 @@ def classes(docs: DataFrame, k: int = 5, percent: int = 80, bands: int = 30, per
         texts = texts.withColumn("doc_id", F.coalesce("doc_id", F.lit(-(2**63)))).join(near.sized(wanted.select(F.coalesce("doc_id", F.lit(-(2**63))).alias("doc_id")).distinct()), "doc_id", "left_semi").select("text")
         return near.shingles(texts, "text", k, True).join(near.sized(wanted.select("id", "fp1", "fp2")), ["fp1", "fp2"]).select("id", "hashes")
 
-    linked = near.link(items, sets_of, percent)
+    linked = near.link(items, sets_of, percent, bands * per_band)
     base = items.select("doc_id", F.col("id").alias("row"), "n", "fp1", "fp2")
     told = base.join(linked.select("fp1", "fp2", "n", "component"), ["fp1", "fp2", "n"], "left").withColumn("component", F.coalesce("component", "row"))
     told = materialise(told.select("doc_id", "row", F.col("n").alias("n_shingles"), "component"), "told")

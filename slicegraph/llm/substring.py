@@ -121,7 +121,7 @@ def repeats(docs: DataFrame, k: int = 5, percent: int = 80, per_band: int = 3, u
         sets = _line_sets(texts, k, unit_words, band_words)
         return sets.join(near.sized(wanted.select("id", "n", "fp1", "fp2")), ["fp1", "fp2", "n"]).select("id", "hashes").dropDuplicates(["id"])
 
-    linked = near.link(lines.select("id", "n", "fp1", "fp2", "keys", *near.SKETCH), sets_of, percent)
+    linked = near.link(lines.select("id", "n", "fp1", "fp2", "keys", *near.SKETCH), sets_of, percent, bands * per_band)
     several = linked.groupBy("component").agg(F.count("*").alias("members")).where("members > 1").select("component")
     alike = materialise(linked.join(several, "component").select(*key, "component"), "alike")
     repeated = exact.union(alike.select(*key)).distinct().join(alike, key, "left").withColumn("component", F.coalesce("component", F.xxhash64(*key)))

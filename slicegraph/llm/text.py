@@ -138,9 +138,11 @@ class MinHash:
         return least.astype(np.uint32)
 
     def bits(self, signature: np.ndarray) -> np.ndarray:
-        """A 128-bit sketch as two words: one hashed bit of each of the first 128 minima (repeated where there are fewer); of rows of signatures, two rows of words."""
-        m = np.take(signature, np.arange(128) % signature.shape[-1], axis=-1).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.arange(128, dtype=np.uint64) * np.uint64(0xD1B54A32D192ED03)
-        return np.moveaxis(np.ascontiguousarray(np.packbits((mix(m) >> np.uint64(63)).astype(bool), axis=-1)).view(np.int64), -1, 0)
+        """A 128-bit sketch as two words: one hashed bit of each of the first 128 minima, zeros where there are fewer; of rows of signatures, two rows of words."""
+        m = signature[..., :128].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.arange(min(128, signature.shape[-1]), dtype=np.uint64) * np.uint64(0xD1B54A32D192ED03)
+        out = np.zeros((*signature.shape[:-1], 128), bool)
+        out[..., : m.shape[-1]] = mix(m) >> np.uint64(63)
+        return np.moveaxis(np.packbits(out, axis=-1).view(np.int64), -1, 0)
 
     def signatures(self, shingles: np.ndarray, starts: np.ndarray) -> np.ndarray:
         """A signature per set; the sets lie one behind the other in ``shingles``, none of them empty."""

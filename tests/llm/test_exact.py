@@ -1,6 +1,7 @@
 """Brute force, exact round trips and held-out accuracy."""
 
 import itertools
+import math
 import random
 import re
 import zlib
@@ -15,7 +16,7 @@ from hypothesis import strategies as st
 from tokenizers import Tokenizer
 
 import corpus_pipeline
-from slicegraph.llm import chat, components, decontaminate, html, langid, packing, quality, queries, substring, tokens, wavelet
+from slicegraph.llm import chat, components, decontaminate, html, langid, near, packing, quality, queries, substring, tokens, wavelet
 from slicegraph.llm import text as tx
 
 
@@ -274,3 +275,15 @@ def test_html_windows_decide_beside_an_article_element():
     assert html.extract(f"<body><article>{body}</article><nav>x</nav><div>{body}</div></body>") == want + "\n\n" + want
     assert html.extract(f"<body><p>by us</p><article><h1>Head</h1>{body}</article><p>the end</p></body>") == "Head\n\n" + want
     assert html.extract(f"<body><p>a</p><p>b</p><p>c</p><div>{body}</div></body>") == "c\n\n" + want
+
+
+@pytest.mark.parametrize(("percent", "bands", "per_band"), [(80, 14, 3), (85, 25, 6)])
+def test_sketch_limit_counts_distinct_minima(percent, bands, per_band):
+    rng, p = np.random.default_rng(8), (1 - percent / 100) / 2
+    hasher, bits = tx.MinHash(bands, per_band), min(128, bands * per_band)
+    one, other = rng.integers(0, 2**32, (2, 4000, bands * per_band), dtype=np.uint64).astype(np.uint32)
+    differ = np.bitwise_count((hasher.bits(one) ^ hasher.bits(other)).view(np.uint64)).sum(axis=0)
+    assert abs(differ.var() / (bits / 4) - 1) < 0.15
+    limit = near.far_bits(percent, bands * per_band)
+    tail = lambda k: sum(math.comb(bits, i) * p**i * (1 - p) ** (bits - i) for i in range(k + 1, bits + 1))
+    assert tail(limit) <= 1e-9 < tail(limit - 1)
