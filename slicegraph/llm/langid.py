@@ -122,14 +122,16 @@ class Model:
 def viterbi(scores: np.ndarray, penalty: float) -> np.ndarray:
     """Best labels of a row of per-word scores, each switch costing ``penalty``.
 
-    If no stretch of words gains more than the penalty over the best single label, that label is the whole path:
-    every stretch of other labels costs a switch for each of its parts.
+    If no stretch of words gains more than the penalty over the best single label, that label is the whole path: a stretch
+    of other labels costs a switch for each of its parts, and one more inside the text.  Only a path wholly of others pays
+    one switch less than it has parts, so a beginning and a later end must not gain more than the penalty together either.
     """
     sums = scores.sum(axis=0)
     top = int(sums.argmax())
     lead = np.cumsum(scores - scores[:, top : top + 1], axis=0)
     low = np.minimum.accumulate(np.vstack([np.zeros(scores.shape[1]), lead[:-1]]), axis=0)
-    if (lead - low).max() <= penalty:
+    ends = np.maximum.accumulate(lead.max(axis=1)) + (lead[-1] - lead).max(axis=1)
+    if (lead - low).max() <= penalty and ends.max() <= penalty:
         return np.full(len(scores), top)
     back, best = [], scores[0].tolist()
     labels = range(len(best))

@@ -287,3 +287,13 @@ def test_sketch_limit_counts_distinct_minima(percent, bands, per_band):
     limit = near.far_bits(percent, bands * per_band)
     tail = lambda k: sum(math.comb(bits, i) * p**i * (1 - p) ** (bits - i) for i in range(k + 1, bits + 1))
     assert tail(limit) <= 1e-9 < tail(limit - 1)
+
+
+def test_viterbi_finds_a_path_wholly_of_other_labels():
+    assert langid.viterbi(np.array([[0, -3.5, -8], [-8, -3.5, 0]]), 6.0).tolist() == [0, 2]
+    rng, penalty = np.random.default_rng(6), 3.0
+    value = lambda s, p: sum(s[i, k] for i, k in enumerate(p)) - penalty * sum(a != b for a, b in itertools.pairwise(p))
+    for _ in range(60):
+        s = rng.normal(size=(5, 3))
+        best = max(value(s, p) for p in itertools.product(range(3), repeat=5))
+        assert abs(value(s, langid.viterbi(s, penalty)) - best) < 1e-9
