@@ -1,9 +1,9 @@
 """Secret scan with corpus-wide ownership frequency, in DataFrame functions only.
 
-Three fixed patterns give the base spans.  Wider candidates (long mixed tokens
-and key-block headers) become spans only if the corpus says that they belong to
-somebody: their hash occurs under few owners.  A value that many repositories
-and owners share is a copied example.  The same counts tell, for every base
+Three fixed patterns give the base spans.  Wider candidates (long mixed tokens)
+become spans only if the corpus says that they belong to somebody: their hash
+occurs under few owners and in few repositories.  A value that many repositories
+or owners share is a copied example.  The same counts tell, for every base
 span, an example from an owner's own credential.
 """
 
@@ -56,7 +56,7 @@ def _rendered(spans: Column) -> Column:
     return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", F.element_at(names, s["kind"] + 1), s["start"].cast("string"), s["end"].cast("string"))), ",")
 
 
-def _marked(docs: DataFrame, max_owners: int, owner_of: Column | None, carry: list[str]) -> DataFrame:
+def _marked(docs: DataFrame, max_owners: int, max_repos: int, owner_of: Column | None, carry: list[str]) -> DataFrame:
     """(doc, row, base, marks): ``doc`` holds the carried columns, ``marks`` all spans with their owner counts."""
     text = F.coalesce(F.col("text"), F.lit(""))
     repo = F.coalesce(F.col("source").cast("string"), F.lit(""))
@@ -80,31 +80,35 @@ def _marked(docs: DataFrame, max_owners: int, owner_of: Column | None, carry: li
     joined = joined.unionByName(found.where(~some).select("doc", "row", "base", F.array().cast(MARKS).alias("marks")))
     # A wider token that lies in a base span says nothing new.
     inside = lambda m: F.exists("base", lambda b: (b["start"] <= m["start"]) & (b["end"] >= m["end"]))
-    return joined.withColumn("marks", F.filter("marks", lambda m: (m["kind"] < 3) | ((m["owners"] <= max_owners) & ~inside(m))))
+    return joined.withColumn("marks", F.filter("marks", lambda m: (m["kind"] < 3) | (_few(m, max_owners, max_repos) & ~inside(m))))
 
 
-def scan(docs: DataFrame, max_owners: int = 2, owner_of: Column | None = None) -> DataFrame:
+def _few(mark: Column, max_owners: int, max_repos: int) -> Column:
+    return (mark["owners"] <= max_owners) & (mark["repos"] <= max_repos)
+
+
+def scan(docs: DataFrame, max_owners: int = 2, owner_of: Column | None = None, max_repos: int = 8) -> DataFrame:
     """Scan ``docs(doc_id, text, source)``; a row per document with its base spans and those that the frequencies add.
 
     Repository is ``source``; owner is ``owner_of``, by default the source's part before the first slash.  Null text
     is empty, null source is one repository of its own, rows that repeat an id stay apart, an empty table gives no rows.
-    ``live`` and ``example`` count base spans whose value at most ``max_owners`` owners, or more, hold.
+    ``live`` counts base spans whose value at most ``max_owners`` owners hold in at most ``max_repos`` repositories, ``example`` the others.
     """
     count = lambda k: F.size(F.filter("base", lambda s: s["kind"] == k)).cast("long")
-    told = lambda keep: F.size(F.filter("marks", lambda m: (m["kind"] < 3) & keep(m["owners"]))).cast("long")
-    return _marked(docs, max_owners, owner_of, ["doc_id"]).select(
+    told = lambda keep: F.size(F.filter("marks", lambda m: (m["kind"] < 3) & keep(m))).cast("long")
+    return _marked(docs, max_owners, max_repos, owner_of, ["doc_id"]).select(
         F.col("doc.doc_id").cast("long").alias("doc_id"),
         count(0).alias("n_assign"),
         count(1).alias("n_access"),
         count(2).alias("n_hex"),
         F.sha2(_rendered(F.col("base")), 256).alias("base_sha256"),
         _rendered(F.col("marks")).alias("spans"),
-        told(lambda n: n <= max_owners).alias("live"),
-        told(lambda n: n > max_owners).alias("example"),
+        told(lambda m: _few(m, max_owners, max_repos)).alias("live"),
+        told(lambda m: ~_few(m, max_owners, max_repos)).alias("example"),
     )
 
 
-def redact(docs: DataFrame, max_owners: int = 2, owner_of: Column | None = None, mask: str = "[secret]") -> DataFrame:
+def redact(docs: DataFrame, max_owners: int = 2, owner_of: Column | None = None, mask: str = "[secret]", max_repos: int = 8) -> DataFrame:
     """``docs`` with every span of :func:`scan` replaced by ``mask``; overlapping spans become one.
 
     Texts without spans, null texts and all other columns stay as they are.
@@ -117,4 +121,4 @@ def redact(docs: DataFrame, max_owners: int = 2, owner_of: Column | None = None,
     start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
     clean = F.aggregate("marks", start, step, lambda acc: F.concat(acc["out"], F.substring(F.col("doc.text"), acc["at"] + 1, F.length("doc.text"))))
     text = F.when(F.col("doc.text").isNull() | (F.size("marks") == 0), F.col("doc.text")).otherwise(clean)
-    return _marked(docs, max_owners, owner_of, docs.columns).select(*[(text if c == "text" else F.col(f"doc.`{c}`")).alias(c) for c in docs.columns])
+    return _marked(docs, max_owners, max_repos, owner_of, docs.columns).select(*[(text if c == "text" else F.col(f"doc.`{c}`")).alias(c) for c in docs.columns])

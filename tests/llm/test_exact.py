@@ -16,7 +16,7 @@ from hypothesis import strategies as st
 from tokenizers import Tokenizer
 
 import corpus_pipeline
-from slicegraph.llm import chat, components, decontaminate, html, langid, near, packing, quality, queries, substring, tokens, wavelet
+from slicegraph.llm import chat, components, decontaminate, html, langid, near, packing, quality, queries, secrets, substring, tokens, wavelet
 from slicegraph.llm import text as tx
 
 
@@ -297,3 +297,12 @@ def test_viterbi_finds_a_path_wholly_of_other_labels():
         s = rng.normal(size=(5, 3))
         best = max(value(s, p) for p in itertools.product(range(3), repeat=5))
         assert abs(value(s, langid.viterbi(s, penalty)) - best) < 1e-9
+
+
+def test_a_value_in_many_repositories_of_one_owner_is_an_example(spark):
+    wide = "Abcdefghij0123456789KLM"
+    rows = [(i, f"token = 'samplesample1234' {wide}", f"one/r{i}") for i in range(9)] + [(9, "token = 'ownownownown1234'", "one/r0")]
+    got = {r.doc_id: (r.live, r.example, r.spans.count("owned")) for r in secrets.scan(spark.createDataFrame(rows, "doc_id long, text string, source string")).collect()}
+    assert got == {i: (0, 1, 0) for i in range(9)} | {9: (1, 0, 0)}
+    few = {r.doc_id: (r.live, r.spans.count("owned")) for r in secrets.scan(spark.createDataFrame(rows[1:], "doc_id long, text string, source string")).collect()}
+    assert few[1] == (1, 1)
