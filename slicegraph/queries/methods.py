@@ -449,9 +449,8 @@ def negative_edges(spark, sf_dir):
 @R.query()
 def link_prediction(spark, sf_dir):
     edges = graphs.co_purchase(spark, sf_dir)
-    positive = edges.where(F.pmod(F.xxhash64(F.least("src", "dst"), F.greatest("src", "dst")), F.lit(50)) == 0)
     z = features.part_features(spark, sf_dir)
-    return training.link_prediction(z, positive, training.negatives(positive, part_nodes(spark, sf_dir), 1))
+    return training.link_prediction(z, edges, training.negatives(edges, part_nodes(spark, sf_dir), 1))
 
 
 @R.query(f"with {FEATS} select p_brand as grp, j, cast(floor(avg(x) * 10000 + 0.5003) as bigint) as v from feats join part on p_partkey = node where j < 4 group by p_brand, j")
@@ -461,6 +460,13 @@ def graph_readout(spark, sf_dir):
     return wide.unpivot("grp", [f"x{j}" for j in range(4)], "j", "x").select("grp", F.substring("j", 2, 2).cast("long").alias("j"), F.floor(F.col("x") * 10000 + 0.5003).cast("long").alias("v"))
 
 
+@R.query()
+def graph_readout_whole(spark, sf_dir):
+    """Mean of all dims per brand, (grp, x0..)."""
+    groups = table(spark, sf_dir, "part", ["p_partkey", "p_brand"]).select(F.col("p_partkey").alias("node"), F.col("p_brand").alias("grp"))
+    return training.graph_readout(features.part_features(spark, sf_dir), groups, DIMS)
+
+
 @R.query("select count(*) filter (where quality = 1) as n_pos, count(*) filter (where quality = 0) as n_neg, sum(r) filter (where quality = 1) as rank_sum, (sum(r) filter (where quality = 1) - count(*) filter (where quality = 1) * (count(*) filter (where quality = 1) + 1) / 2.0) / (count(*) filter (where quality = 1) * count(*) filter (where quality = 0)) as auc from (select quality, (rank() over (order by n_chars) + (rank() over (order by n_chars) + count(*) over (partition by n_chars) - 1)) / 2.0 as r from documents join labels using (doc_id))")
 def auc(spark, sf_dir):
     rows = table(spark, sf_dir, "documents", ["doc_id", "n_chars"]).join(table(spark, sf_dir, "labels"), "doc_id")
@@ -583,5 +589,6 @@ R.add("graph_symmetrise", lambda s, d: graphs.symmetrise(graphs.customer_part(s,
 R.add("graph_dedup", lambda s, d: table(s, d, "lineitem").select(F.col("l_orderkey").alias("src"), F.col("l_suppkey").alias("dst")).distinct(), "select distinct l_orderkey as src, l_suppkey as dst from lineitem")
 R.add("graph_self_loops", lambda s, d: graphs.self_loops(graphs.toy(s)[0]), "with e as (select * from (values " + ", ".join(map(str, graphs.TOY_EDGES)) + ") t(src, dst)) select cast(src as bigint) as src, cast(dst as bigint) as dst from e union all select cast(v as bigint), cast(v as bigint) from range(1, 8) r(v)")
 R.add("graph_triangles", lambda s, d: graphs.triangles(graphs.co_purchase(s, d).where("src < 300 and dst < 300")), f"with {EDGES}, up as (select src as a, dst as b from edges where src < dst and dst < 300) select x.a, count(*) as n_triangles from up x join up y on y.a = x.b join up z on z.a = x.a and z.b = y.b group by x.a")
-R.add("graph_components", lambda s, d: graphs.components(graphs.co_purchase(s, d).where("src % 97 = dst % 97")))
+R.add("graph_triangles_whole", lambda s, d: graphs.triangles(graphs.co_purchase(s, d)))
+R.add("graph_components", lambda s, d: graphs.components(graphs.co_purchase(s, d)))
 R.add("graph_adjacency", lambda s, d: layout.adjacency(graphs.co_purchase(s, d)).select("dst", F.size("nbrs").cast("long").alias("n"), F.element_at("nbrs", 1).alias("first"), F.element_at("nbrs", -1).alias("last")), f"with {EDGES} select dst, count(*) as n, min(src) as first, max(src) as last from edges group by dst")

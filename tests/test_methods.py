@@ -4,9 +4,10 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from slicegraph.operators import cost, execution, gat, graphs, layout, models, program, schedule, training
+from slicegraph.operators import cost, execution, features, gat, graphs, layout, models, program, schedule, training
 from slicegraph.operators import partitioners as P
 from slicegraph.operators import sampling
+from slicegraph.queries import methods as M
 
 
 def toy_layer(act="relu"):
@@ -243,3 +244,33 @@ def test_weight_log_and_stash(spark, tmp_path):
     for _ in range(5):
         stash.commit(zero, 1.0)
     assert len(stash.versions) == 4 and np.allclose(stash.read()[0].nbr, layers[0].nbr - 2)
+
+
+def test_graph_queries_take_the_whole_graph(spark, sf):
+    run = lambda name: M.R.queries[name](spark, sf).collect()
+    edges = {(r.src, r.dst) for r in run("graph_co_purchase")}
+    near = {}
+    for a, b in edges:
+        near.setdefault(a, set()).add(b)
+    want, label = {}, {}
+    for a in near:
+        n = sum(1 for b in near[a] if b > a for c in near[a] & near[b] if c > b)
+        if n:
+            want[a] = n
+    assert {r.a: r.n_triangles for r in run("graph_triangles_whole")} == want
+    for a in sorted(near):
+        todo = [a]
+        while todo:
+            v = todo.pop()
+            if v not in label:
+                label[v] = a
+                todo += near[v]
+    assert {r.node: r.component for r in run("graph_components")} == label
+    scored = run("link_prediction")
+    assert {(r.src, r.dst) for r in scored if r.y == 1} == edges
+    assert not {(r.src, r.dst) for r in scored if r.y == 0} & edges
+    x, brand = {r.node: r.x for r in features.part_features(spark, sf).collect()}, {}
+    for r in spark.read.parquet(f"{sf}/part.parquet").select("p_partkey", "p_brand").collect():
+        brand.setdefault(r.p_brand, []).append(x[r.p_partkey])
+    for r in run("graph_readout_whole"):
+        assert np.allclose(r[1:], np.mean(brand[r.grp], axis=0)) and len(r) == 1 + M.DIMS
