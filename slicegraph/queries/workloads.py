@@ -1,7 +1,7 @@
 """The experiment workloads on the given tables: a row per configuration.
 
-Seconds are those of this machine; bytes come from the block sizes that were really drawn.  ``steps`` bounds the minibatches
-of a timed epoch (a bench parameter, not a cap on any result).
+Seconds are those of this machine; bytes come from the block sizes that were really drawn.  ``epoch_s`` times one small
+minibatch, not an epoch; README lists what is left out.
 """
 
 from __future__ import annotations
