@@ -9,17 +9,13 @@ from __future__ import annotations
 import atexit
 import shutil
 import tempfile
-import threading
 import uuid
-from collections.abc import Iterator
-from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
 _own: dict[str, str] = {}
-#: Bytes of an Arrow batch that goes to a Python worker while a table is written; whole rows, so a longer row is a batch of its own.
-BATCH_BYTES, _BATCH_KEY = 4 << 20, "spark.sql.execution.arrow.maxBytesPerBatch"
-_lock, _open, _before = threading.Lock(), 0, ""
+#: Bytes of an Arrow batch that goes to a Python worker; whole rows, so a longer row is a batch of its own.
+BATCH_BYTES, _BATCH_KEY = 2 << 20, "spark.sql.execution.arrow.maxBytesPerBatch"
 
 
 def shared_root(spark: SparkSession) -> str:
@@ -41,30 +37,18 @@ def shared_path(spark: SparkSession, tag: str) -> str:
     return f"{shared_root(spark)}/slicegraph/{spark.sparkContext.applicationId}/{tag}-{uuid.uuid4().hex[:12]}"
 
 
-@contextmanager
-def _small_batches(spark: SparkSession) -> Iterator[None]:
-    """Bound the bytes of Arrow batches, not just their rows; the session's own value comes back when the last writer ends."""
-    global _open, _before
-    with _lock:
-        if not _open:
-            _before = spark.conf.get(_BATCH_KEY, None)
-            spark.conf.set(_BATCH_KEY, str(BATCH_BYTES))
-        _open += 1
-    try:
-        yield
-    finally:
-        with _lock:
-            _open -= 1
-            if not _open:
-                spark.conf.unset(_BATCH_KEY) if _before is None else spark.conf.set(_BATCH_KEY, _before)
+def bound_batches(spark: SparkSession) -> None:
+    """Bound the bytes of Arrow batches to Python workers, where the session has Spark's own bound of 64 MB; a runtime setting, so any session takes it."""
+    if spark.conf.get(_BATCH_KEY, "") in ("", "67108864b", "67108864", "64MB"):
+        spark.conf.set(_BATCH_KEY, str(BATCH_BYTES))
 
 
 def materialise(df: DataFrame, tag: str) -> DataFrame:
     """Write ``df`` once and read it back: the result has no lineage, and losing an executor loses none of it."""
     spark = df.sparkSession
     path = shared_path(spark, tag)
-    with _small_batches(spark):
-        df.write.parquet(path)
+    bound_batches(spark)
+    df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out.shared_path = path
     return out
