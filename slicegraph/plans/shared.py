@@ -39,7 +39,7 @@ def shared_path(spark: SparkSession, tag: str) -> str:
 
 def bound_batches(spark: SparkSession) -> None:
     """Bound the bytes of Arrow batches to Python workers, where the session has Spark's own bound of 64 MB; a runtime setting, so any session takes it."""
-    if spark.conf.get(_BATCH_KEY, "") in ("", "67108864b", "67108864", "64MB"):
+    if spark.conf.get(_BATCH_KEY).rstrip("b") == str(64 << 20):
         spark.conf.set(_BATCH_KEY, str(BATCH_BYTES))
 
 
