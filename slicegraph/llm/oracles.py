@@ -7,14 +7,15 @@ from slicegraph.llm import chat, secrets
 WORDS = r"[^\x20\x09-\x0D]+"
 
 QUALITY = rf"""
-with d as (select row_number() over () as row, doc_id, coalesce(text, '') as text, coalesce(source, '') as host from documents),
+with d as (select row_number() over () as row, doc_id, coalesce(text, '') as text, coalesce('=' || source, '') as host from documents),
 w as (select row, unnest(ws) as a, generate_subscripts(ws, 1) as i from (select row, regexp_extract_all(text, '{WORDS}') as ws from d)),
 t as (select row, i, a, lead(a) over o as b, lead(a, 2) over o as c from w window o as (partition by row order by i)),
 f as (select row, i from (select *, count(*) over (partition by row, a, b, c) as n from t where c is not null) where n > 1),
 r as (select row, count(distinct i + k) as n from f, range(3) x(k) group by row),
 s as (select row, host, text, line, generate_subscripts as i from (select row, host, text, unnest(ls) as line, generate_subscripts(ls, 1) as generate_subscripts from (select *, string_split(text, chr(10)) as ls from d))),
-l as (select *, length(regexp_replace(line, '[\x20\x09-\x0D]', '', 'g')) as chars, regexp_replace(lower(trim(line)), '[0-9]+', '0', 'g') as norm from s where regexp_matches(line, '{WORDS}')),
-common as (select host, norm from l group by host, norm having count(distinct text) > 6),
+l as (select *, length(regexp_replace(line, '[\x20\x09-\x0D]', '', 'g')) as chars, lower(trim(line)) as norm from s where regexp_matches(line, '{WORDS}')),
+hosts as (select host, count(distinct text) as of_all from d group by host),
+common as (select host, norm from l join hosts using (host) group by host, norm, of_all having count(distinct text) > 6 and 100 * count(distinct text) > of_all),
 lost as (select row, sum(chars) as chars, count(*) as n from l join common using (host, norm) group by row),
 dup as (select row, count(*) - count(distinct line) as n from l group by row),
 base as (select d.row, doc_id, coalesce((select count(*) from w where w.row = d.row), 0) as n_words, length(regexp_replace(text, '[\x20\x09-\x0D]', '', 'g')) as word_chars, length(text) - length(regexp_replace(text, '[#*$%&|<>]', '', 'g')) as n_symbols, coalesce(dup.n, 0) as n_dup_lines, coalesce(r.n, 0) as n_repeat_words, coalesce(lost.chars, 0) as gone, coalesce(lost.n, 0) as n_lines_removed from d left join dup using (row) left join r using (row) left join lost using (row))

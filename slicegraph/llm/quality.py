@@ -1,8 +1,8 @@
 """Quality rules with cross-document line frequency, in DataFrame functions only.
 
 Every document gets its base counts.  Lines are normalised and hashed; a line
-that stands in more than ``max_docs`` different texts of one host is boilerplate
-there and removed; a document that keeps under ``least_left`` of its word
+that stands in more than ``max_docs`` distinct documents of one host, and in more than ``max_percent`` of them,
+is boilerplate there and removed; a document that keeps under ``least_left`` of its word
 characters is depleted and rejected.
 """
 
@@ -52,20 +52,20 @@ def repeat_words(all_words: Column) -> Column:
 
 
 def normalised(line: Column) -> Column:
-    """Lower case, digit runs as one 0, no space at the ends."""
-    return F.regexp_replace(F.lower(F.trim(line)), "[0-9]+", "0")
+    """Lower case, no space at the ends; digits stay, as lines that differ in a number are different lines."""
+    return F.lower(F.trim(line))
 
 
-def rules(docs: DataFrame, max_docs: int = 6, least_left: float = 0.3, least_words: int = 50, most_repeated: int = 50) -> DataFrame:
+def rules(docs: DataFrame, max_docs: int = 6, max_percent: int = 1, least_left: float = 0.3, least_words: int = 50, most_repeated: int = 50) -> DataFrame:
     """Base counts and verdict for each row of ``docs(doc_id, text, source)``.
 
-    Host is ``source`` (null is a host of its own); texts that are equal count once for a line, so copies make no
-    boilerplate.  Null text is empty and fails the base rules; rows that repeat an id stay apart; an empty table gives no rows.
+    Host is ``source``; null is a host of its own, apart from the empty one.  Documents with equal texts are one document in these counts,
+    so copies make no boilerplate of each other.  Null text is empty and fails the base rules; rows that repeat an id stay apart; an empty table gives no rows.
     """
     text = F.coalesce(F.col("text"), F.lit(""))
     solid = F.translate(text, WHITE, "")
     lines = F.filter(F.split(text, "\n", -1), lambda x: F.length(F.translate(x, WHITE, "")) > 0)
-    first = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.monotonically_increasing_id().alias("row"), F.coalesce(F.col("source").cast("string"), F.lit("")).alias("host"), text.alias("text"))
+    first = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.monotonically_increasing_id().alias("row"), F.coalesce(F.concat(F.lit("="), F.col("source").cast("string")), F.lit("")).alias("host"), text.alias("text"))
     counted = first.select(
         "doc_id",
         "row",
@@ -79,7 +79,9 @@ def rules(docs: DataFrame, max_docs: int = 6, least_left: float = 0.3, least_wor
     counted = materialise(counted, "quality")
     each = counted.select("row", "host", "content", F.explode("l.all").alias("x")).select("row", "host", "content", "x.line", "x.chars")
     # Distinct (host, line, content) spreads a line that is everywhere before its texts are counted.
-    common = each.select("host", "line", "content").distinct().groupBy("host", "line").agg(F.count("*").alias("texts")).where(F.col("texts") > max_docs)
+    seen = each.select("host", "line", "content").distinct().groupBy("host", "line").agg(F.count("*").alias("n_docs")).where(F.col("n_docs") > max_docs)
+    hosts = counted.select("host", "content").distinct().groupBy("host").agg(F.count("*").alias("of"))
+    common = seen.join(hosts, "host").where(100 * F.col("n_docs") > max_percent * F.col("of")).select("host", "line")
     lost = each.join(common, ["host", "line"]).groupBy("row").agg(F.sum("chars").alias("lost"), F.count("*").alias("lines_removed"))
     out = counted.drop("content", "host").join(lost, "row", "left")
     n, repeated = F.col("w.n"), F.col("w.r")
