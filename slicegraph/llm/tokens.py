@@ -44,6 +44,9 @@ class _Pieces(dict):
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
         self.model, self.symbols, self.entries = self.tokenizer.model, _byte_symbols(), entries
+        if hasattr(self.model, "_resize_cache"):
+            # What repeats is held here; the model's own cache would only copy it.
+            self.model._resize_cache(0)
         self.tails: dict[str, bytes] = {}
 
     def _word(self, word: str) -> bytes:
@@ -100,7 +103,7 @@ class CachedEncoder:
     The cache belongs to the worker process and outlives a task; ``entries`` bounds it.
     """
 
-    def __init__(self, path: str | None = None, entries: int = 500_000):
+    def __init__(self, path: str | None = None, entries: int = 300_000):
         self.path, self.entries = path or vocabulary(), entries
 
     def ids(self, text: str | None) -> bytes:

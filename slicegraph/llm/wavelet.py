@@ -21,7 +21,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from slicegraph.llm.tokens import END_ID, CachedEncoder, crc
-from slicegraph.plans.shared import shared_path
+from slicegraph.plans.shared import bound_batches, shared_path
 
 MAGIC, BLOCK = b"WVM1", 1 << 16
 _ONES = np.array([bin(i).count("1") for i in range(256)], np.int64)
@@ -34,7 +34,7 @@ def encode(ids: np.ndarray, doc_ids: list, lengths: list[int]) -> bytes:
     level, zeros, blocks, directory, at = ids.astype(kind), [], [], [], 0
     squeeze = zstandard.ZstdCompressor(level=1)
     for k in reversed(range(bits)):
-        plane = (level & kind(1 << k)) != 0
+        plane = ((level >> kind(k)) & kind(1)).astype(bool)
         zeros.append(int(len(plane) - plane.sum()))
         ones = 0
         for i in range(0, len(plane), BLOCK):
@@ -44,7 +44,7 @@ def encode(ids: np.ndarray, doc_ids: list, lengths: list[int]) -> bytes:
             blocks.append(packed)
             at += len(packed)
             ones += int(part.sum())
-        level = np.concatenate((level[~plane], level[plane]))
+        level = np.concatenate((np.compress(~plane, level), np.compress(plane, level)))
     header = squeeze.compress(json.dumps({"n": len(ids), "bits": bits, "zeros": zeros, "docs": doc_ids, "lengths": lengths}).encode())
     table = np.array(directory, np.int64).reshape(-1, 3).tobytes()
     return MAGIC + struct.pack("<QQ", len(header), len(table)) + header + table + b"".join(blocks)
@@ -121,19 +121,35 @@ class WaveletShard:
     def count(self, token: int) -> int:
         return self.rank(token, self.n)
 
+    def _places(self, level: int, bit: int, ranks: np.ndarray) -> np.ndarray:
+        """Places in a plane of its set (or unset) bits with these ascending ranks; a block that holds none is not read."""
+        first = np.arange(self.per_plane, dtype=np.int64) * BLOCK
+        ones = self.directory[level * self.per_plane : (level + 1) * self.per_plane, 2]
+        before = ones if bit else first - ones
+        block = np.searchsorted(before, ranks, "right") - 1
+        out = np.empty(len(ranks), np.int64)
+        for b in np.unique(block):
+            own = block == b
+            bits = np.unpackbits(self._block(level, int(b)))[: self.n - int(first[b])]
+            out[own] = first[b] + np.flatnonzero(bits == bit)[ranks[own] - before[b]]
+        return out
+
+    def _climb(self, token: int, places: np.ndarray) -> np.ndarray:
+        """From places below the last plane, all of ``token`` and ascending, to places in the text."""
+        for level in reversed(range(self.bits)):
+            bit = token >> (self.bits - 1 - level) & 1
+            places = self._places(level, bit, places - self.zeros[level] if bit else places)
+        return places
+
     def select(self, token: int, k: int) -> int:
-        """Place of the ``k``-th occurrence, from 0; -1 if there are fewer."""
-        if k < 0 or k >= self.count(token):
-            return -1
-        lo, hi = 0, self.n
-        while hi - lo > 1:
-            mid = (lo + hi) // 2
-            lo, hi = (lo, mid) if self.rank(token, mid) > k else (mid, hi)
-        return lo
+        """Place of the ``k``-th occurrence, from 0; -1 if there are fewer.  One select on each plane, last to first."""
+        lo, hi = self._interval(token, self.n)
+        return int(self._climb(token, np.array([lo + k], np.int64))[0]) if 0 <= k < hi - lo else -1
 
     def locate(self, token: int) -> list[int]:
-        """All places of ``token``."""
-        return [self.select(token, k) for k in range(self.count(token))]
+        """All places of ``token``: its interval below the last plane, climbed at once."""
+        lo, hi = self._interval(token, self.n)
+        return self._climb(token, np.arange(lo, hi, dtype=np.int64)).tolist() if hi > lo else []
 
     def tokens(self) -> np.ndarray:
         """All ids in order: planes undone from the last, each by one sequential pass."""
@@ -180,6 +196,7 @@ def write_shards(docs: DataFrame, path: str, tokenizer: str | None = None, end_i
             yield close()
 
     spark = docs.sparkSession
+    bound_batches(spark)
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     ordered = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").repartitionByRange(parts, "doc_id").sortWithinPartitions("doc_id")
     ordered.mapInArrow(pack, "part int, shard int, n_tokens long, blob binary").write.option("compression", "none").parquet(path)
@@ -218,7 +235,7 @@ def _small(df: DataFrame, rows: int = 1_000_000) -> bool:
 
 
 def token_file(docs: DataFrame, tokenizer: str | None = None) -> DataFrame:
-    """Write ``docs`` to a new shard folder and read it back."""
+    """Write ``docs(doc_id, text)`` to a new shard folder and read it back; nulls, repeats and empty tables as in :func:`write_shards`."""
     path = shared_path(docs.sparkSession, "wavelet")
     write_shards(docs, path, tokenizer)
     return read_documents(docs.sparkSession, path)
