@@ -1,9 +1,10 @@
 """Substring dedup on paragraphs: exact classes, MinHash banding, components, runs.
 
-A unit is a paragraph (what blank lines enclose), a line of a paragraph that has several, or a sentence of a line that
-has several.  Units with equal shingle sets are one class.  Units of so many words that a different set can reach the
-threshold are banded by MinHash, verified on their sets and joined to components.  In every document,
-repeated units that stand together form a run; runs of ``least_run`` words or more are reported, and all but a class's first occurrence are removable.
+A paragraph is what blank lines enclose, or a line of it where it has several.  Paragraphs of so many words that a different set can
+reach the threshold are banded by MinHash, verified on their sets and joined to components.  The sentences of a line that has several
+are units too, matched by equal text alone: they let a run begin and end inside a paragraph.  Units with equal shingles are one class.
+In every document, repeated units that stand together form a run; runs of ``least_run`` words or more are reported, and all but a
+class's first occurrence are removable.
 """
 
 from __future__ import annotations
@@ -30,8 +31,8 @@ def least_banded(k: int, percent: int) -> int:
     return k - 1 + -(-percent // (100 - percent)) if percent < 100 else 2**31 - 1
 
 
-def _units(data: np.ndarray, offsets: np.ndarray, begin: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Word ranges [first, stop) of sentences, of lines with several of them and of paragraphs with several lines, and each word's document."""
+def _units(data: np.ndarray, offsets: np.ndarray, begin: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Word ranges [first, stop) of sentences, of lines with several of them and of paragraphs with several lines, whether a range is whole lines, and each word's document."""
     doc = np.searchsorted(offsets, begin, "right") - 1
     feeds = np.cumsum(np.concatenate(([0], (data == 10).astype(np.int64))))
     new_line = np.ones(len(begin), bool)
@@ -50,7 +51,8 @@ def _units(data: np.ndarray, offsets: np.ndarray, begin: np.ndarray, end: np.nda
         first.append(outer[several])
         stop.append(until[several])
         inner = outer
-    return np.concatenate(first), np.concatenate(stop), doc
+    first, stop = np.concatenate(first), np.concatenate(stop)
+    return first, stop, new_line[first] & np.append(new_line, True)[stop], doc
 
 
 def _cut(docs: DataFrame, k: int, bands: int, per_band: int, unit_words: int, band_words: int) -> DataFrame:
@@ -67,9 +69,9 @@ def _cut(docs: DataFrame, k: int, bands: int, per_band: int, unit_words: int, ba
                     continue
                 h = tx.hash_spans(data, begin, end, True)
                 grams = tx.windows(h, k)
-                first, stop, doc = _units(data, offsets, begin, end)
+                first, stop, lines, doc = _units(data, offsets, begin, end)
                 keep = stop - first >= max(unit_words, k)
-                first, stop = first[keep], stop[keep]
+                first, stop, lines = first[keep], stop[keep], lines[keep]
                 if not len(first):
                     continue
                 sums = []
@@ -77,7 +79,7 @@ def _cut(docs: DataFrame, k: int, bands: int, per_band: int, unit_words: int, ba
                     total = np.concatenate((np.zeros(1, np.uint64), np.cumsum(g, dtype=np.uint64)))
                     sums.append((total[stop - k + 1] - total[first]).view(np.int64))
                 n = (stop - first - k + 1).astype(np.int64)
-                long = np.flatnonzero(stop - first >= band_words)
+                long = np.flatnonzero(lines & (stop - first >= band_words))
                 counts, sketch = np.zeros(len(first), np.int64), np.zeros((len(near.SKETCH), len(first)), np.int64)
                 flat = np.zeros(0, np.int64)
                 if len(long):
@@ -156,8 +158,8 @@ def _line_sets(texts: DataFrame, k: int, unit_words: int, band_words: int) -> Da
                     continue
                 grams = tx.windows(tx.hash_spans(data, begin, end, True), k)
                 other = tx.mix(grams ^ np.uint64(0x9E3779B97F4A7C15))
-                first, stop, _ = _units(data, offsets, begin, end)
-                long = stop - first >= max(unit_words, k, band_words)
+                first, stop, lines, _ = _units(data, offsets, begin, end)
+                long = lines & (stop - first >= max(unit_words, k, band_words))
                 cuts = [(grams[a : b - k + 1], other[a : b - k + 1]) for a, b in zip(first[long].tolist(), stop[long].tolist(), strict=True)]
                 sets = [np.unique(g) for g, _ in cuts]
                 yield pa.RecordBatch.from_arrays(
