@@ -16,6 +16,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from slicegraph.llm import text as tx
+from slicegraph.plans.shared import bound_batches
 
 # First and last lead byte of the UTF-8 forms of each script's range.
 SCRIPTS = {"latin": [(0x41, 0x7A), (0xC3, 0xC9)], "greek": [(0xCD, 0xCF)], "cyrillic": [(0xD0, 0xD3)], "armenian": [(0xD4, 0xD5)], "hebrew": [(0xD6, 0xD7)], "arabic": [(0xD8, 0xDB)], "indic": [(0xE0, 0xE0)], "georgian": [(0xE1, 0xE1)], "kana": [(0xE3, 0xE3)], "han": [(0xE4, 0xE9)], "hangul": [(0xEA, 0xED)]}
@@ -212,19 +213,25 @@ def identify(docs: DataFrame, model: Model, penalty: float = 6.0, keep: float |
     Null texts and texts without a letter are ``und`` with score 0; rows that repeat an id stay; an empty table gives no rows.
     """
     shared = docs.sparkSession.sparkContext.broadcast(model)
+    bound_batches(docs.sparkSession)
+    if keep is not None:
+        # Only texts go to Python and only scores come back; the rows stay where they are.
+        @F.arrow_udf("double")
+        def score(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
+            labeller = Labeller(shared.value, penalty)
+            for texts in batches:
+                batch = pa.RecordBatch.from_arrays([texts], ["text"])
+                yield pa.array([s for part in tx.pieces(batch, "text") for _, s, _ in labeller.label_all(part.column(0))], pa.float64())
+
+        return docs.where(score(F.col("text")) >= keep)
     names = docs.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         labeller = Labeller(shared.value, penalty)
         for batch in batches:
-            found = [x for part in tx.pieces(batch, "text", 1 << 20) for x in labeller.label_all(part.column(names.index("text")))]
-            if keep is not None:
-                yield batch.filter(pa.array([s >= keep for _, s, _ in found], pa.bool_()))
-                continue
+            found = [x for part in tx.pieces(batch, "text") for x in labeller.label_all(part.column(names.index("text")))]
             spans = pa.array([f[2] for f in found], pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32()), ("lang", pa.string())])))
             yield pa.RecordBatch.from_arrays([batch.column(names.index("doc_id")).cast(pa.int64()), pa.array([f[0] for f in found], pa.string()), pa.array([f[1] for f in found], pa.float64()), spans, *(batch.column(names.index(c)) for c in carry)], ["doc_id", "lang_pred", "score", "spans", *carry])
 
-    if keep is not None:
-        return docs.mapInArrow(run, docs.schema)
     carried = "".join(f", `{c}` {docs.schema[c].dataType.simpleString()}" for c in carry)
     return docs.mapInArrow(run, f"doc_id long, lang_pred string, score double, spans array<struct<start:int,end:int,lang:string>>{carried}")

@@ -18,20 +18,31 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import BooleanType, DataType, NumericType, StructType
 
 from slicegraph.llm import text as tx
 from slicegraph.llm.components import components
 from slicegraph.plans.shared import discard, materialise
 
-#: Rows of ids that may be broadcast; more are joined by a shuffle.
-BROADCAST_ROWS = 1_000_000
+#: Bytes of rows of numbers that may be broadcast; more are joined by a shuffle.
+BROADCAST_BYTES = 32 << 20
 
 
-def sized(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
-    """``df`` with a broadcast hint if it has at most ``rows`` rows (counted, narrow rows only)."""
+def sized(df: DataFrame, most: int = BROADCAST_BYTES) -> DataFrame:
+    """``df`` with a broadcast hint if its rows, counted, take at most ``most`` bytes; every column must be of a fixed width."""
+    rows = most // (16 + _width(df.schema))
     return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
 
 
+def _width(kind: DataType) -> int:
+    """Bytes of a value, if every value takes as many."""
+    if isinstance(kind, StructType):
+        return 16 + sum(_width(f.dataType) for f in kind)
+    if isinstance(kind, NumericType | BooleanType):
+        return 8
+    raise TypeError(f"{kind} has no fixed width")
+
+
 #: Columns of the sketch: two words of minhash bits, four of shingle parities.
 SKETCH = ["s1", "s2", "p1", "p2", "p3", "p4"]
 
@@ -78,21 +89,34 @@ def shingles(rows: DataFrame, column: str, k: int, lower: bool) -> DataFrame:
     return rows.mapInArrow(run, ", ".join(x for x in (schema, "fp1 long, fp2 long, hashes binary") if x))
 
 
-def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Pairs with 100 * common >= percent * united, on the full sets."""
+def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int, salts: int = 16) -> DataFrame:
+    """The distinct pairs (u, v) with 100 * common >= percent * united, on the full sets.
+
+    All pairs of one ``v`` are dealt to ``salts`` places, each of which gets that set once, ahead of the sets of its partners: a task
+    streams through them and holds one set and one batch, however many partners there are.
+    """
+    dealt = pairs.select("u", "v", F.pmod(F.xxhash64("u"), F.lit(salts)).cast("int").alias("salt"))
+    own = dealt.select("v", "salt").distinct().join(sets.select(F.col("id").alias("v"), "hashes"), "v").select("v", "salt", F.lit(None).cast("long").alias("u"), "hashes")
+    others = dealt.join(sets.select(F.col("id").alias("u"), "hashes"), "u").select("v", "salt", "u", "hashes")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        a = np.zeros(0, np.uint64)
         for batch in batches:
             keep = []
-            for x, y in zip(batch.column(2), batch.column(3), strict=True):
-                a, b = np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64)
-                common = len(np.intersect1d(a, b, assume_unique=True))
+            for u, x in zip(batch.column(2).is_valid().to_pylist(), batch.column(3), strict=True):
+                b = np.frombuffer(x.as_buffer(), np.uint64)
+                if not u:
+                    a = b.copy()
+                    keep.append(False)
+                    continue
+                at = np.searchsorted(a, b)
+                common = int((a[np.minimum(at, len(a) - 1)] == b).sum())
                 keep.append(100 * common >= percent * (len(a) + len(b) - common))
             keep = pa.array(keep, pa.bool_())
-            yield pa.RecordBatch.from_arrays([batch.column(0).filter(keep), batch.column(1).filter(keep)], ["u", "v"])
+            yield pa.RecordBatch.from_arrays([batch.column(2).filter(keep), batch.column(0).filter(keep)], ["u", "v"])
 
-    left, right = sets.select(F.col("id").alias("u"), F.col("hashes").alias("x")), sets.select(F.col("id").alias("v"), F.col("hashes").alias("y"))
-    return pairs.join(left, "u").join(right, "v").select("u", "v", "x", "y").mapInArrow(run, "u long, v long").distinct()
+    # Nulls sort first, so a place's own set comes before its partners'.
+    return own.unionByName(others).repartition("v", "salt").sortWithinPartitions("v", "salt", "u").mapInArrow(run, "u long, v long").distinct()
 
 
 def far_bits(percent: int, minima: int, miss: float = 1e-9) -> int:

@@ -91,7 +91,7 @@ def scan(docs: DataFrame, max_owners: int = 2, owner_of: Column | None = None, m
     """Scan ``docs(doc_id, text, source)``; a row per document with its base spans and those that the frequencies add.
 
     Repository is ``source``; owner is ``owner_of``, by default the source's part before the first slash.  Null text
-    is empty, null source is one repository of its own, rows that repeat an id stay apart, an empty table gives no rows.
+    is empty, null source counts as the empty one, rows that repeat an id stay apart, an empty table gives no rows.
     ``live`` counts base spans whose value at most ``max_owners`` owners hold in at most ``max_repos`` repositories, ``example`` the others.
     """
     count = lambda k: F.size(F.filter("base", lambda s: s["kind"] == k)).cast("long")

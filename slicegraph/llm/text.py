@@ -43,7 +43,7 @@ def _power(base: int, n: int) -> np.ndarray:
     return have[:n]
 
 
-def pieces(batch: pa.RecordBatch, column: str, limit: int = 1 << 21) -> Iterator[pa.RecordBatch]:
+def pieces(batch: pa.RecordBatch, column: str, limit: int = 1 << 18) -> Iterator[pa.RecordBatch]:
     """Cut a batch so that the texts of a piece take about ``limit`` bytes (one text at least)."""
     sizes = np.diff(raw(batch.column(batch.schema.names.index(column)))[1]) if batch.num_rows else ()
     start, total = 0, 0
