@@ -35,6 +35,19 @@ def frontiers(blocks: list[DataFrame], start: DataFrame) -> list[DataFrame]:
     return out[::-1]
 
 
+#: Products in one generated projection: "auto" leaves more to Arrow, as compiling them takes longer than they save; beyond the
+#: second number the code would pass the JVM's 64 KB and be interpreted, so even "expr" does.
+AUTO_TERMS, MOST_TERMS = 128, 512
+
+
+def partials(rows: DataFrame, layer: Layer, lo: int, width: int, backend: str = "auto") -> DataFrame:
+    """Partial sums of ``rows(batch, dst, a, b, x)`` by generated columns ("expr") or by NumPy on Arrow batches ("arrow"); "auto" goes by the number of terms."""
+    terms = width * layer.width * (1 if layer.own is None else 2)
+    if backend == "arrow" or terms > (AUTO_TERMS if backend == "auto" else MOST_TERMS):
+        return _arrow(rows.select("batch", "dst", "a", "b", "x"), layer, lo, width)
+    return weighted(rows, layer, lo, width)
+
+
 def weighted(rows: DataFrame, layer: Layer, lo: int, width: int) -> DataFrame:
     """One row of partial sums z0.. for each term: the source's dims ``lo`` onwards times their rows of the weights."""
     x = [F.get("x", F.lit(j)) for j in range(width)]
@@ -49,16 +62,15 @@ def merge(partials: DataFrame, width: int, op: str = "sum") -> DataFrame:
     return partials.groupBy("batch", "dst").agg(*[getattr(F, op)(f"z{h}").alias(f"z{h}") for h in range(width)])
 
 
-def slice_partials(shipped: DataFrame, sliced: DataFrame, layer: Layer, n: int, backend: str = "expr") -> DataFrame:
+def slice_partials(shipped: DataFrame, sliced: DataFrame, layer: Layer, n: int, backend: str = "auto") -> DataFrame:
     """Partial sums of every slice, computed where the slice is scanned: no exchange of features.
 
-    ``sliced`` is filtered by slice, so that a stored table reads one folder for each branch.  "expr" generates columns
-    (whole-stage code), "arrow" multiplies Arrow batches with NumPy for widths beyond that.
+    ``sliced`` is filtered by slice, so that a stored table reads one folder for each branch.  ``backend`` as in :func:`partials`.
     """
     branches = []
     for s, (lo, width) in enumerate(layout.widths(layer.nbr.shape[0], n)):
         rows = sliced.where(F.col("slice") == s).select("node", "x").join(shipped, F.col("node") == F.col("src"))
-        branches.append(weighted(rows, layer, lo, width) if backend == "expr" else _arrow(rows.select("batch", "dst", "a", "b", "x"), layer, lo, width))
+        branches.append(partials(rows, layer, lo, width, backend))
     return reduce(DataFrame.union, branches)
 
 
@@ -104,14 +116,14 @@ def upper(h: DataFrame, rows: DataFrame, layer: Layer) -> DataFrame:
         own = models.product([F.col(f"o{j}") for j in range(width)], layer.own)
         nbr = models.product([F.coalesce(f"m{j}", F.lit(0.0)) for j in range(width)], layer.nbr)
         return models.finish(fold.select("batch", "dst", *[(p + q).alias(f"z{i}") for i, (p, q) in enumerate(zip(own, nbr, strict=True))]), layer)
-    return models.finish(merge(weighted(joined, layer, 0, width), layer.width), layer)
+    return models.finish(merge(partials(joined, layer, 0, width), layer.width), layer)
 
 
 def all_terms(blocks: list[DataFrame], start: DataFrame, layers: list[Layer], degrees: DataFrame | None = None) -> list[DataFrame]:
     return [models.terms(b, nodes, layer.kind, degrees) for b, nodes, layer in zip(blocks, frontiers(blocks, start), layers, strict=True)]
 
 
-def hybrid(blocks: list[DataFrame], start: DataFrame, sliced: DataFrame, layers: list[Layer], n: int, degrees: DataFrame | None = None, backend: str = "expr", most: int = SHIP_ROWS) -> DataFrame:
+def hybrid(blocks: list[DataFrame], start: DataFrame, sliced: DataFrame, layers: list[Layer], n: int, degrees: DataFrame | None = None, backend: str = "auto", most: int = SHIP_ROWS) -> DataFrame:
     """First layer slice by slice where the features lie, one merge, later layers on the owners."""
     rows = all_terms(blocks, start, layers, degrees)
     shipped = ship(rows[0], most)
@@ -130,9 +142,9 @@ def fetch(blocks: list[DataFrame], start: DataFrame, feats: DataFrame) -> DataFr
     return feats.join(nodes, "node").select("batch", "node", "x").repartition("batch")
 
 
-def feature_pull(blocks: list[DataFrame], start: DataFrame, feats: DataFrame, layers: list[Layer], degrees: DataFrame | None = None) -> DataFrame:
-    """Baseline: every layer on the sample's owner, on fetched features."""
-    h = fetch(blocks, start, feats)
+def feature_pull(blocks: list[DataFrame], start: DataFrame, feats: DataFrame, layers: list[Layer], degrees: DataFrame | None = None, fetched: DataFrame | None = None) -> DataFrame:
+    """Baseline: every layer on the sample's owner, on fetched features; ``fetched(batch, node, x)`` if they are there already."""
+    h = fetch(blocks, start, feats) if fetched is None else fetched
     for r, layer in zip(all_terms(blocks, start, layers, degrees), layers, strict=True):
         h = upper(h, r, layer)
     return h.select("batch", "node", "x")

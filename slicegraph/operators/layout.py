@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from slicegraph.functions.hashing import owner
+from slicegraph.plans.shared import materialise
 
 
 def assign_owner(df: DataFrame, id_col: str, n: int, hash: str = "mult") -> DataFrame:  # noqa: A002
@@ -31,6 +32,11 @@ def slice_features(feats: DataFrame, n: int, f: int) -> DataFrame:
     return feats.select("node", F.inline(cut))
 
 
+def store_slices(feats: DataFrame, n: int, f: int) -> DataFrame:
+    """:func:`slice_features` written once, a folder per slice: a filter on ``slice`` reads that slice's bytes alone."""
+    return materialise(slice_features(feats, n, f), "slices", "slice")
+
+
 def save_slices(sliced: DataFrame, name: str, buckets: int = 8) -> None:
     """The feature store: a folder per slice, bucketed and sorted by node, so that a slice reads its own bytes alone."""
     sliced.write.mode("overwrite").partitionBy("slice").bucketBy(buckets, "node").sortBy("node").format("parquet").saveAsTable(name)

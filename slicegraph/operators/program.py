@@ -39,12 +39,18 @@ def linear(own: np.ndarray, nbr: np.ndarray) -> Step:
 
 @dataclass
 class Layer:
-    """Fold, projection steps (at most one that mixes positions), merge operator and finish of a layer."""
+    """Message, fold, projection steps (at most one that mixes positions), merge operator and finish of a layer.
+
+    ``message(source columns, destination columns or None, edge columns)`` gives what an edge sends, by default the source's vector; it must
+    work on each position alone, as layer 1 sees one slice at a time.  ``reads_dst`` joins the destination's vector for it.
+    """
 
     fold: str
     project: list[Step] = field(default_factory=list)
     merge: str = "sum"
     finish: str = "relu"
+    message: Callable[[list[Column], list[Column] | None, dict[str, Column]], list[Column]] | None = None
+    reads_dst: bool = False
 
     def __post_init__(self) -> None:
         if self.fold not in FOLDS:
@@ -111,7 +117,7 @@ class Program:
 
     def _cut(self, block: DataFrame, nodes: DataFrame, vectors: DataFrame, layer: Layer, lo: int, width: int) -> DataFrame:
         """A layer's partial outputs from vectors (batch, node, x) that hold dims ``lo`` to ``lo + width``."""
-        sent = fold(emit(block, vectors, lambda x, own, edge: x, width), layer.fold, width)
+        sent = fold(emit(block, vectors, layer.message or (lambda x, own, edge: x), width, layer.reads_dst), layer.fold, width)
         rows = nodes.join(vectors, ["batch", "node"]).join(sent.withColumnRenamed("dst", "node"), ["batch", "node"], "left")
         own, folded = [F.get("x", F.lit(j)) for j in range(width)], [F.coalesce(f"m{j}", F.lit(0.0)) for j in range(width)]
         return rows.select("batch", F.col("node").alias("dst"), *[c.alias(f"z{h}") for h, c in enumerate(project(own, folded, layer.project, lo))])

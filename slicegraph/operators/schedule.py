@@ -46,6 +46,17 @@ def delays(schedule: DataFrame, delay: int = 3) -> DataFrame:
     return updates.select("batch", version.alias("version"), "committed", (F.col("committed") - version).alias("age"))
 
 
+def observed_delays(schedule: DataFrame) -> DataFrame:
+    """(batch, version, committed, age) read off the slots: updates before a batch's M_FWD and before its own M_BWD.
+
+    A single order over a batch's few slots; nothing here assumes what the age should be.
+    """
+    commits = schedule.where("phase = 'M_BWD'").select(F.col("slot").alias("done"))
+    own = schedule.groupBy("batch").agg(F.min(F.when(F.col("phase") == "M_FWD", F.col("slot"))).alias("reads"), F.max(F.when(F.col("phase") == "M_BWD", F.col("slot"))).alias("writes"))
+    seen = own.join(commits, F.col("done") < F.col("writes"), "left").groupBy("batch").agg(F.count(F.when(F.col("done") < F.col("reads"), 1)).alias("version"), F.count("done").alias("committed"))
+    return seen.select("batch", "version", "committed", (F.col("committed") - F.col("version")).alias("age"))
+
+
 def simulate(durations: dict[str, tuple[float, float]], n_batches: int, in_flight: int = 3) -> float:
     """Finish time of all batches, given (compute, communication) seconds of each phase.
 

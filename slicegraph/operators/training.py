@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from slicegraph.operators import execution, layout, models
 from slicegraph.operators.models import Layer
-from slicegraph.plans.shared import materialise
+from slicegraph.plans.shared import discard, materialise
 
 
 # -- tasks ---------------------------------------------------------------------
@@ -230,7 +230,7 @@ def train(edges: DataFrame, feats: DataFrame, labels: DataFrame, layers: list[La
 
     ``test`` is a like pair for held-out accuracy; ``until`` stops at that accuracy.  Driver state is weights and the curve.
     """
-    sliced = layout.slice_features(feats, n, f)
+    sliced = layout.store_slices(feats, n, f)
     held = [(execution.all_terms(b, s, layers), s) for b, s in batches]
     held = [([materialise(t, "terms") for t in rows], s) for rows, s in held]
     judged = None if test is None else [materialise(t, "terms") for t in execution.all_terms(*test, layers)]
@@ -243,6 +243,7 @@ def train(edges: DataFrame, feats: DataFrame, labels: DataFrame, layers: list[La
             told = materialise(node_classification(kept[-1], labels, classes), "loss")
             losses.append(told.agg(F.avg("loss")).first()[0])
             stash.commit(backward(strategy, rows, kept, sliced, feats, now, n, told.select("batch", "node", F.col("delta").alias("g"))), rate)
+            discard(*kept, told)
         accuracy = None
         if judged is not None:
             z = forward_kept(strategy, judged, sliced, feats, stash.latest, n, lambda df, _: df)[-1]

@@ -43,13 +43,13 @@ def bound_batches(spark: SparkSession) -> None:
         spark.conf.set(_BATCH_KEY, str(BATCH_BYTES))
 
 
-def materialise(df: DataFrame, tag: str) -> DataFrame:
-    """Write ``df`` once and read it back: the result has no lineage, and losing an executor loses none of it."""
+def materialise(df: DataFrame, tag: str, *by: str) -> DataFrame:
+    """Write ``df`` once and read it back: the result has no lineage, and losing an executor loses none of it.  A folder per value of ``by``."""
     spark = df.sparkSession
     path = shared_path(spark, tag)
     bound_batches(spark)
-    df.write.parquet(path)
-    out = spark.read.schema(df.schema).parquet(path)
+    (df.write.partitionBy(*by) if by else df.write).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path).select(*[f"`{c}`" for c in df.columns])
     out.shared_path = path
     return out
 

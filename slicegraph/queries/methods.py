@@ -7,8 +7,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from slicegraph.functions import hashing
-from slicegraph.operators import cost, execution, features, gat, graphs, layout, metrics, models, sampling, schedule, training
+from slicegraph.operators import cost, execution, features, gat, graphs, layout, metrics, models, program, sampling, schedule, training
 from slicegraph.operators import partitioners as P
+from slicegraph.plans.shared import materialise, shared_path
 from slicegraph.queries.registry import Registry
 from slicegraph.sources.tables import table
 
@@ -81,10 +82,14 @@ def part_nodes(spark, sf_dir):
 
 
 def sample(spark, sf_dir, b: int = BATCH, fanouts: tuple[int, ...] = FANOUTS):
-    """(edges, seeds, blocks) on the co-purchase graph."""
+    """(edges, seeds, blocks) on the co-purchase graph; seeds and blocks are written, as every layer and slice reads them again."""
     edges = graphs.co_purchase(spark, sf_dir)
-    start = sampling.seeds(part_nodes(spark, sf_dir), b)
-    return edges, start, sampling.sampled_blocks(edges, start, fanouts)
+    start = materialise(sampling.seeds(part_nodes(spark, sf_dir), b), "seeds")
+    blocks, frontier = [], start
+    for hop, f in enumerate(fanouts, 1):
+        blocks.append(materialise(sampling._sampled_hop(edges, frontier, f, hop, 42), "block"))
+        frontier = sampling._grow(frontier, blocks[-1])
+    return edges, start, blocks[::-1]
 
 
 def _model(kind: str) -> list[models.Layer]:
@@ -95,13 +100,13 @@ def _degrees(edges):
     return graphs.degree(edges).select("node", "indeg")
 
 
-def run_model(spark, sf_dir, kind: str, strategy: str = "hybrid", backend: str = "expr", n: int = N):
+def run_model(spark, sf_dir, kind: str, strategy: str = "hybrid", backend: str = "auto", n: int = N):
     edges, start, blocks = sample(spark, sf_dir)
     feats = features.part_features(spark, sf_dir)
     degrees = _degrees(edges) if kind in ("gcn", "sgcn") else None
     if strategy == "pull":
         return execution.feature_pull(blocks, start, feats, _model(kind), degrees)
-    sliced = layout.slice_features(feats, n, DIMS)
+    sliced = layout.store_slices(feats, n, DIMS)
     if strategy == "all_layers":
         return execution.model_parallel(blocks, start, sliced, _model(kind), n, degrees)
     return execution.hybrid(blocks, start, sliced, _model(kind), n, degrees, backend)
@@ -109,7 +114,7 @@ def run_model(spark, sf_dir, kind: str, strategy: str = "hybrid", backend: str =
 
 for _kind, _name in (("sage", "sage_forward"), ("gcn", "gcn_forward"), ("sgcn", "sgcn_forward")):
     R.add(_name, lambda s, d, k=_kind: scaled(run_model(s, d, k)), _model_sql(_kind))
-for _name, _how in {"hyb_forward": {}, "hyb_forward_arrow": {"backend": "arrow"}, "hyb_forward_uneven": {"n": 7}, "fpull_forward": {"strategy": "pull"}, "mpall_forward": {"strategy": "all_layers"}}.items():
+for _name, _how in {"hyb_forward": {}, "hyb_forward_arrow": {"backend": "arrow"}, "hyb_forward_expr": {"backend": "expr"}, "hyb_forward_uneven": {"n": 7}, "fpull_forward": {"strategy": "pull"}, "mpall_forward": {"strategy": "all_layers"}}.items():
     R.add(_name, lambda s, d, h=_how: scaled(run_model(s, d, "sage", **h)), _model_sql("sage"))
 
 FULL = f"{EDGES}, {NODES}"
@@ -194,7 +199,7 @@ GAT_SQL = f"with {SAMPLE}, {FEATS}, {_gat_sql('l1', 'feats', 'hop2', 'v1', DIMS,
 
 def _gat(spark, sf_dir, form):
     _, start, blocks = sample(spark, sf_dir)
-    sliced = layout.slice_features(features.part_features(spark, sf_dir), N, DIMS)
+    sliced = layout.store_slices(features.part_features(spark, sf_dir), N, DIMS)
     nodes = execution.frontiers(blocks, start)
     h = form(blocks[0], nodes[0], sliced, gat.build(DIMS, HEADS, WIDE, 0), N)
     return scaled(gat.upper(blocks[1], nodes[1], h, gat.build(HEADS * WIDE, HEADS, WIDE, 7, mean=True, act="none")))
@@ -219,7 +224,7 @@ BACK_SQL = (
 def _gradients(spark, sf_dir, strategy):
     _, start, blocks = sample(spark, sf_dir)
     feats, layers = features.part_features(spark, sf_dir), _model("sage")
-    sliced = layout.slice_features(feats, N, DIMS)
+    sliced = layout.store_slices(feats, N, DIMS)
     rows = [training.materialise(t, "terms") for t in execution.all_terms(blocks, start, layers)]
     kept = training.forward_kept(strategy, rows, sliced, feats, layers, N, training.materialise)
     labels = part_nodes(spark, sf_dir).withColumn("y", (F.col("node") % CLASSES).cast("int"))
@@ -369,7 +374,7 @@ def minibatches(spark, sf_dir):
     return sampling.minibatches(part_nodes(spark, sf_dir), BATCH)
 
 
-@R.query(f"with {EDGES}, seeds as (select p_partkey as node from part order by {hashing.priority_sql(42, 0, 'p_partkey')}, p_partkey limit {BATCH}), h1 as (select dst, src from edges join seeds on dst = node), v1 as (select node from seeds union select src from h1) select cast(2 as int) as layer, dst, src from h1 union all select 1, dst, src from edges join v1 on dst = node")
+@R.query(f"with {EDGES.replace(' as (', ' as materialized (', 1)}, seeds as (select p_partkey as node from part order by {hashing.priority_sql(42, 0, 'p_partkey')}, p_partkey limit {BATCH}), h1 as (select dst, src from edges join seeds on dst = node), v1 as (select node from seeds union select src from h1) select cast(2 as int) as layer, dst, src from h1 union all select 1, dst, src from edges where dst in (select node from v1)")
 def khop_full(spark, sf_dir):
     blocks = sampling.full_blocks(graphs.co_purchase(spark, sf_dir), sampling.seeds(part_nodes(spark, sf_dir), BATCH), 2)
     return blocks[1].select(F.lit(2).alias("layer"), "dst", "src").union(blocks[0].select(F.lit(1), "dst", "src"))
@@ -412,12 +417,22 @@ def block_sizes(spark, sf_dir):
 _SOME = f"seeds as (select p_partkey as node from part order by {hashing.priority_sql(42, 0, 'p_partkey')}, p_partkey limit 3)"
 
 
-@R.query(f"with {EDGES}, {_SOME}, v1 as (select node from seeds union select src from edges join seeds on dst = node), v2 as (select node from v1 union select src from edges join v1 on dst = node) select 1 as hop, (select count(*) from v1) as n_nodes union all select 2, (select count(*) from v2)")
-def explosion(spark, sf_dir):
-    """Distinct nodes after each full hop."""
-    start = sampling.seeds(part_nodes(spark, sf_dir), 3)
-    blocks = sampling.full_blocks(graphs.co_purchase(spark, sf_dir), start, 2)
-    return sampling.layer_nodes(blocks, start).where("layer < 2").groupBy((2 - F.col("layer")).alias("hop")).agg(F.count("*").alias("n_nodes"))
+def _explosion_sql(hops: int) -> str:
+    grown = ", ".join(f"v{h} as materialized (select node from {f'v{h - 1}' if h > 1 else 'seeds'} union select src from edges where dst in (select node from {f'v{h - 1}' if h > 1 else 'seeds'}))" for h in range(1, hops + 1))
+    return f"with {EDGES.replace(' as (', ' as materialized (', 1)}, {_SOME}, {grown} " + " union all ".join(f"select {h} as hop, (select count(*) from v{h}) as n_nodes" for h in range(1, hops + 1))
+
+
+@R.query(_explosion_sql(4))
+def explosion(spark, sf_dir, hops: int = 4):
+    """Distinct nodes after each of ``hops`` full hops; a hop keeps nodes alone, written, so its edges are never held."""
+    edges = materialise(graphs.co_purchase(spark, sf_dir), "edges")
+    frontier, out = sampling.seeds(part_nodes(spark, sf_dir), 3).select("node"), None
+    for h in range(1, hops + 1):
+        reached = edges.join(frontier.select(F.col("node").alias("dst")), "dst", "left_semi").select(F.col("src").alias("node"))
+        frontier = materialise(frontier.union(reached).distinct(), "frontier")
+        row = frontier.agg(F.count("*").alias("n_nodes")).select(F.lit(h).alias("hop"), "n_nodes")
+        out = row if out is None else out.union(row)
+    return out
 
 
 @R.query(f"with {SAMPLE}, {FEATS} select node, count(*) as dims, sum(x) as total from feats where node in (select node from v0) group by node")
@@ -567,6 +582,34 @@ def pipeline_delays(spark, sf_dir):
     return schedule.delays(schedule.static_schedule(spark, 6)).select("batch", F.col("version").cast("int").alias("version"), "committed", F.col("age").cast("int").alias("age"))
 
 
+@R.query("with c as (select c, p, late from range(8) r(c), (values (0, 0), (1, 1), (2, 1), (3, 2)) t(p, late) where c - late between 0 and 5), s as (select row_number() over (order by c, p) - 1 as slot, c - late as batch, p from c), o as (select batch, min(slot) filter (where p = 0) as reads, max(slot) filter (where p = 3) as writes from s group by batch), d as (select slot as done from s where p = 3) select cast(batch as int) as batch, (select count(*) from d where done < reads) as version, (select count(*) from d where done < writes) as committed, (select count(*) from d where done < writes and done >= reads) as age from o")
+def pipeline_observed_delays(spark, sf_dir):
+    """Ages read off the static order of six batches: at most three, by the slots alone."""
+    return schedule.observed_delays(schedule.static_schedule(spark, 6))
+
+
+def _program() -> program.Program:
+    step = lambda layer, act: program.Layer("mean", [program.linear(layer.own, layer.nbr)], finish=act)
+    first, last = _model("sage")
+    return program.Program([step(first, "relu"), step(last, "none")])
+
+
+@R.query(_model_sql("sage"))
+def program_forward(spark, sf_dir):
+    """The mean model written in the layer program."""
+    _, start, blocks = sample(spark, sf_dir)
+    return scaled(_program().embed(blocks, start, layout.store_slices(features.part_features(spark, sf_dir), N, DIMS), N))
+
+
+@R.query(" union all ".join(f"select cast({layer} as int) as layer, '{name}' as name, cast(j * {cols} + h as bigint) as pos, cast(w as double) as w from ({models.dyadic_weights_sql(rows, cols, salt)})" for layer, name, rows, cols, salt in ((0, "nbr", DIMS, HIDDEN, 1), (0, "own", DIMS, HIDDEN, 2), (1, "nbr", HIDDEN, CLASSES, 3), (1, "own", HIDDEN, CLASSES, 4))))
+def weight_log(spark, sf_dir):
+    """Weights written to the log at step 7, read back."""
+    path = shared_path(spark, "weights")
+    training.save_weights(spark, _model("sage"), path, 7)
+    rows = spark.read.parquet(path).where("step = 7").select("layer", "name", F.posexplode("w").alias("pos", "w"))
+    return rows.select("layer", "name", F.col("pos").cast("long").alias("pos"), "w")
+
+
 @R.query()
 def pipeline_simulate(spark, sf_dir):
     """Six batches whose phases compute 1 s each, two of which send for 4 s."""

@@ -74,9 +74,12 @@ def strategy_bytes(s: cost.Shape, strategy: str) -> int:
     return sum(b for a, _, _, b in cost.rows(s) if a == strategy)
 
 
-def forward(kind: str, strategy: str, blocks, start, feats, f: int, h: int = 8, classes: int = 4, n: int = N) -> DataFrame:
+def forward(kind: str, strategy: str, blocks, start, feats, f: int, h: int = 8, classes: int = 4, n: int = N, fetched: DataFrame | None = None) -> DataFrame:
+    """``fetched`` are the pull baseline's features, if they have been moved (and timed) before."""
     k = len(blocks)
     if kind == "gat":
+        if fetched is not None:
+            feats = fetched.select("node", "x").dropDuplicates(["node"])
         nodes = execution.frontiers(blocks, start)
         sliced = layout.slice_features(feats, n if strategy == "hybrid" else 1, f)
         x = gat.form_b(blocks[0], nodes[0], sliced, gat.build(f, 2, 4, 0), n if strategy == "hybrid" else 1)
@@ -85,7 +88,7 @@ def forward(kind: str, strategy: str, blocks, start, feats, f: int, h: int = 8,
         return x
     layers = models.build(kind, [f, *[h] * (k - 1), classes])
     if strategy == "pull":
-        return execution.feature_pull(blocks, start, feats, layers)
+        return execution.feature_pull(blocks, start, feats, layers, fetched=fetched)
     return execution.hybrid(blocks, start, layout.slice_features(feats, n, f), layers, n)
 
 
@@ -113,33 +116,75 @@ def _schemes(edges):
     }
 
 
+def placed_fetch(blocks, start, feats, places) -> tuple[DataFrame, DataFrame]:
+    """(needed, fetched) of the pull baseline under a placement ``places(node, part)``, one or more parts a node.
+
+    A batch runs in its seed's first part; what that part holds stays there, the rest is exchanged.  ``needed(batch, node, remote)``.
+    """
+    home = start.join(places, "node").groupBy("batch").agg(F.min("part").alias("home"))
+    nodes = start.select("batch", "node")
+    for block in reversed(blocks):
+        nodes = sampling._grow(nodes, block)
+    here = places.select("node", F.col("part").alias("home"), F.lit(True).alias("here")).distinct()
+    needed = materialise(nodes.join(home, "batch").join(here, ["node", "home"], "left").select("batch", "home", "node", F.col("here").isNull().alias("remote")), "needed")
+    moved = feats.join(needed.where("remote"), "node").select("batch", "home", "node", "x").repartition("home").select("batch", "node", "x")
+    return needed, feats.join(needed.where("not remote"), "node").select("batch", "node", "x").union(moved)
+
+
 def _partition_rows(edges, feats, f, name):
-    blocks, start = drawn(edges, feats, 5)
-    _, epoch = timed(lambda: run_out(forward("sage", "pull", blocks, start, feats, f)))
+    """A row per scheme; ``epoch_s`` times the fetch and the pull forward pass of five one-seed batches under that scheme's placement."""
+    start = materialise(sampling.minibatches(sampling.seeds(feats, 5).select("node"), 1), "seeds")
+    blocks = [materialise(b, "block") for b in sampling.sampled_blocks(edges, start, (25, 10))]
+    layers = models.build("sage", [f, 8, 4])
     e = edges.count()
     out = []
     for scheme, make in _schemes(edges).items():
         parts, seconds = P.timed(make)
-        if "src" in parts.columns:
+        cut = "src" in parts.columns
+        places = materialise(P.feature_replicas(parts) if cut else parts.select("node", "part"), "places")
+
+        def epoch(places=places):
+            needed, fetched = placed_fetch(blocks, start, feats, places)
+            run_out(execution.feature_pull(blocks, start, feats, layers, fetched=materialise(fetched, "fetched")))
+            return needed
+
+        needed, epoch_s = timed(epoch)
+        remote = needed.where("remote").count() / max(needed.count(), 1)
+        if cut:
             r = P.replication(parts).first()
             n_bytes = sum(x.structure_bytes + x.feature_bytes for x in P.memory(parts, f).collect())
-            out.append((name, scheme, seconds, n_bytes, epoch, None, r.n_replicas / r.n_nodes))
+            out.append((name, scheme, seconds, n_bytes, epoch_s, remote, None, r.n_replicas / r.n_nodes))
         else:
             c = P.edge_cut(edges, parts).first()
-            out.append((name, scheme, seconds, e * 16 + parts.count() * f * 4, epoch, c.n_cut / c.n_edges, 1.0))
+            out.append((name, scheme, seconds, e * 16 + parts.count() * f * 4, epoch_s, remote, c.n_cut / c.n_edges, 1.0))
     return out
 
 
+_PARTITION_SCHEMA = "graph string, scheme string, seconds double, n_bytes long, epoch_s double, remote_share double, edge_cut double, replication double"
+
+
 @R.query()
 def partition_table(spark, sf_dir):
     """Partitioners: seconds, bytes, epoch, edge cut, replication."""
-    return spark.createDataFrame(_partition_rows(*graph(spark, sf_dir, "G1"), "G1"), "graph string, scheme string, seconds double, n_bytes long, epoch_s double, edge_cut double, replication double")
+    return spark.createDataFrame(_partition_rows(*graph(spark, sf_dir, "G1"), "G1"), _PARTITION_SCHEMA)
+
+
+@R.query()
+def part_seconds(spark, sf_dir):
+    """Seconds that each scheme takes to place the graph."""
+    return partition_table(spark, sf_dir).select("scheme", "seconds")
+
+
+@R.query()
+def part_epoch(spark, sf_dir):
+    """Seconds of the pull baseline's forward pass under each scheme, and the share of its features that is remote there."""
+    return partition_table(spark, sf_dir).select("scheme", "epoch_s", "remote_share")
 
 
 @R.query()
 def partition_sweep(spark, sf_dir, names=("G4",)):
     rows = [r for name in names for r in _partition_rows(*graph(spark, sf_dir, name), name)]
-    return spark.createDataFrame(rows, "graph string, scheme string, seconds double, n_bytes long, epoch_s double, edge_cut double, replication double")
+    return spark.createDataFrame(rows, _PARTITION_SCHEMA)
 
 
 def _compare(spark, sf_dir, names, kinds, full_hops=0, b=5):
@@ -149,11 +194,15 @@ def _compare(spark, sf_dir, names, kinds, full_hops=0, b=5):
         (blocks, start), dag = timed(lambda e=edges, x=feats: drawn(e, x, b, full_hops=full_hops))
         s = shape_of(blocks, start, f, 8)
         for kind in kinds:
+            whole = {}
             for strategy in ("pull", "hybrid"):
-                copied, copy = timed(lambda st=strategy, x=feats, bl=blocks, sd=start: run_out(execution.fetch(bl, sd, x)) if st == "pull" else run_out(bl[0]))
-                _, compute = timed(lambda k=kind, st=strategy, bl=blocks, sd=start, x=feats, d=f: run_out(forward(k, st, bl, sd, x, d)))
-                rows.append((name, kind, strategy, dag + copy + compute, dag, copy, compute, strategy_bytes(s, strategy)))
-    return spark.createDataFrame(rows, "graph string, model string, strategy string, epoch_s double, dag_s double, copy_s double, compute_s double, n_bytes long")
+                # What is copied is written, so that compute starts from it and is not charged for it again.
+                copied, copy = timed(lambda st=strategy, x=feats, bl=blocks, sd=start: materialise(execution.fetch(bl, sd, x) if st == "pull" else bl[0], "copied"))
+                held, fetched = (blocks, copied) if strategy == "pull" else ([copied, *blocks[1:]], None)
+                _, compute = timed(lambda k=kind, st=strategy, bl=held, sd=start, x=feats, d=f, got=fetched: run_out(forward(k, st, bl, sd, x, d, fetched=got)))
+                whole[strategy] = dag + copy + compute
+                rows.append((name, kind, strategy, whole[strategy], dag, copy, compute, strategy_bytes(s, strategy), whole["pull"] / whole[strategy]))
+    return spark.createDataFrame(rows, "graph string, model string, strategy string, epoch_s double, dag_s double, copy_s double, compute_s double, n_bytes long, speed_up double")
 
 
 @R.query()
@@ -163,7 +212,7 @@ def overall(spark, sf_dir, names=("G1",), kinds=("sgcn", "gcn", "sage", "gat")):
 
 
 @R.query()
-def no_sampling(spark, sf_dir, names=("G4",), kinds=("gcn", "sage")):
+def no_sampling(spark, sf_dir, names=("G4",), kinds=("sgcn", "gcn", "sage")):
     """Full neighbourhoods; attention and the largest graphs are left out as in the original."""
     return _compare(spark, sf_dir, names, kinds, full_hops=2)
 
