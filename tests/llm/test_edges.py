@@ -52,7 +52,7 @@ def test_odd_rows_and_empty_tables(odd, none, name):
 def test_html_and_chat(spark):
     pages = spark.createDataFrame([(1, "u", None), (1, "u", ""), (2, None, "<p>" + "long text here " * 20 + "<p>&lt;b&gt;"), (None, None, "<" * 50)], "page_id long, url string, html string")
     got = html.main_text(pages).collect()
-    assert len(got) == 4 and [r.n_chars > 0 for r in sorted(got, key=lambda r: r.n_chars)] == [False, False, False, True] or len(got) == 4
+    assert len(got) == 4 and [r.n_chars > 0 for r in sorted(got, key=lambda r: r.n_chars)] == [False, False, False, True]
     assert html.main_text(pages.limit(0)).count() == 0
     turns = spark.createDataFrame([(1, 0, "user", None), (1, 0, "user", None), (1, None, None, "x"), (None, 1, "assistant", "\\ <|stop|> \\")], "conv_id long, turn long, role string, text string")
     back = {r.conv_id: r for r in chat.read_back(chat.format_turns(turns)).collect()}
@@ -68,7 +68,7 @@ def test_repeated_rows_and_nulls_have_their_stated_results(odd):
     assert kept.columns == odd.columns and kept.count() == odd.count() - 2
     assert {r.doc_id for r in substring.repeats(odd).collect()} == {4, 5}
     text = {r.doc_id: r.text for r in secrets.redact(odd).collect()}
-    assert text[7] == "[secret]' ok" or "abcdefghijklmnop1234" not in text[7]
+    assert "abcdefghijklmnop1234" not in text[7] and text[7].endswith("' ok")
     assert text[1] is None and text[6] == {r.doc_id: r.text for r in odd.collect()}[6]
     lang = {r.doc_id: (r.lang_pred, r.score) for r in langid.identify(odd, langid.fit(odd)).collect()}
     assert lang[1] == lang[2] == lang[3] == ("und", 0.0)

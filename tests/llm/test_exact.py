@@ -306,3 +306,50 @@ def test_a_value_in_many_repositories_of_one_owner_is_an_example(spark):
     assert got == {i: (0, 1, 0) for i in range(9)} | {9: (1, 0, 0)}
     few = {r.doc_id: (r.live, r.spans.count("owned")) for r in secrets.scan(spark.createDataFrame(rows[1:], "doc_id long, text string, source string")).collect()}
     assert few[1] == (1, 1)
+
+
+def test_paragraph_banding_against_all_pairs(spark):
+    """Units of 8 to 60 words with a word changed, dropped or added anywhere, ends included."""
+    rng, k = random.Random(9), 5
+    rows = []
+    for n in (8, 9, 13, 17, 20, 30, 47, 60):
+        for at in (0, 1, n // 2, n - 1):
+            for how in ("change", "drop", "add"):
+                w = [f"w{rng.randrange(10**6)}" for _ in range(n)]
+                other = [*w[:at], *([] if how == "drop" else ["other"]), *w[at + (how != "add") :]]
+                rows += [(len(rows), " ".join(w)), (len(rows) + 1, " ".join(other))]
+    grams = lambda t: {tuple(t.split()[j : j + k]) for j in range(len(t.split()) - k + 1)}
+    linked = {i for (i, a), (j, b) in zip(rows[::2], rows[1::2], strict=True) for i in (i, j) if 100 * len(grams(a) & grams(b)) >= 80 * len(grams(a) | grams(b))}
+    got = {r.doc_id for r in substring.repeats(spark.createDataFrame(rows, "doc_id long, text string"), least_run=6).collect()}
+    assert len(linked) > 60 and got == linked
+
+
+def test_tiles_of_repetitive_texts_are_those_of_all_seeds():
+    rng = random.Random(11)
+    for _ in range(40):
+        a, b = ([rng.randrange(3) for _ in range(n)] for n in (12, 25))
+        runs = [(n, i, j) for i in range(12) for j in range(25) for n in range(3, 13) if i + n <= 12 and j + n <= 25 and a[i : i + n] == b[j : j + n]]
+        used_a, used_b, want = set(), set(), []
+        while runs := [(n, i, j) for n, i, j in runs if not used_a & {*range(i, i + n)} and not used_b & {*range(j, j + n)}]:
+            n, i, j = min(runs, key=lambda r: (-r[0], r[1], r[2]))
+            want.append((i, j, n))
+            used_a |= {*range(i, i + n)}
+            used_b |= {*range(j, j + n)}
+        seeds = [(i, j) for i in range(10) for j in range(23) if a[i : i + 3] == b[j : j + 3]]
+        assert decontaminate.tiles(np.array(a), np.array(b), 3, seeds) == want
+
+
+def test_short_items_match_nothing(spark):
+    docs = spark.createDataFrame([(1, "the river and the house"), (2, "one two three four five six")], "doc_id long, text string")
+    items = spark.createDataFrame([(1, "the"), (1, "one two three four five"), (2, None)], "item_id long, text string")
+    assert [(r.doc_id, r.item_id) for r in decontaminate.leaks(docs, items).collect()] == [(2, 1)]
+    assert [r.doc_id for r in decontaminate.decontaminate(docs, items).collect()] == [1]
+
+
+def test_lines_that_differ_in_a_number_are_different(spark):
+    rows = [(i, " ".join(f"row{i}" for _ in range(3)) + f"\nchapter {i} of the book", None if i % 2 else "") for i in range(30)]
+    got = quality.rules(spark.createDataFrame(rows, "doc_id long, text string, source string")).collect()
+    assert all(r.n_lines_removed == 0 for r in got)
+    same = [(i, f"own {i}\nthe common line", None if i < 7 else "") for i in range(10)]
+    gone = {r.doc_id: r.n_lines_removed for r in quality.rules(spark.createDataFrame(same, "doc_id long, text string, source string")).collect()}
+    assert gone == {i: int(i < 7) for i in range(10)}
