@@ -100,7 +100,7 @@ _held: dict[str, _Pieces] = {}
 class CachedEncoder:
     """``ids(text)`` gives a text's ids as little-endian unsigned 32-bit integers; special strings are plain text.
 
-    The cache belongs to the worker process and outlives a task; ``entries`` bounds it.
+    The cache belongs to the worker process and outlives a task; ``entries`` bounds it, the largest of a worker's encoders.
     """
 
     def __init__(self, path: str | None = None, entries: int = 300_000):
@@ -112,6 +112,7 @@ class CachedEncoder:
         pieces = _held.get(self.path)
         if pieces is None:
             pieces = _held[self.path] = _Pieces(self.path, self.entries)
+        pieces.entries = max(pieces.entries, self.entries)
         plain = not ("  " in text or "\n " in text or " \n" in text or text[0] == " " or text[-1] == " " or _ODD.search(text))
         first, *parts = text.split(" ") if plain else _CUT.split(text)
         return pieces.first(first) + b"".join(map(pieces.__getitem__, parts))

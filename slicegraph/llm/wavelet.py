@@ -34,7 +34,7 @@ def encode(ids: np.ndarray, doc_ids: list, lengths: list[int]) -> bytes:
     level, zeros, blocks, directory, at = ids.astype(kind), [], [], [], 0
     squeeze = zstandard.ZstdCompressor(level=1)
     for k in reversed(range(bits)):
-        plane = ((level >> kind(k)) & kind(1)).astype(bool)
+        plane = (level & kind(1 << k)).astype(bool)
         zeros.append(int(len(plane) - plane.sum()))
         ones = 0
         for i in range(0, len(plane), BLOCK):
@@ -159,19 +159,21 @@ class WaveletShard:
             parts = [self._block(level, b) for b in range(self.per_plane)]
             plane = np.unpackbits(np.concatenate(parts))[: self.n].astype(bool) if parts else np.zeros(0, bool)
             out, z = np.empty(self.n, kind), self.zeros[level]
-            out[~plane] = values[:z]
-            out[plane] = values[z:] | kind(1 << (self.bits - 1 - level))
+            # Places as numbers: a scatter by them takes a quarter of the time of one by a mask.
+            out[np.flatnonzero(~plane)] = values[:z]
+            out[np.flatnonzero(plane)] = values[z:] | kind(1 << (self.bits - 1 - level))
             values = out
         return values
 
 
-def write_shards(docs: DataFrame, path: str, tokenizer: str | None = None, end_id: int = END_ID, shard_tokens: int = 1 << 20) -> None:
+def write_shards(docs: DataFrame, path: str, tokenizer: str | None = None, end_id: int = END_ID, shard_tokens: int = 1 << 20, entries: int = 1_000_000) -> None:
     """Write ``docs(doc_id, text)`` as wavelet shards: rows of (part, shard, n_tokens, blob), in ascending ``doc_id`` over parts and shards.
 
     Null text is empty, null ids come first, rows that repeat an id stay in a run.  A shard closes
-    at ``shard_tokens`` ids; a longer document has one of its own.  Spark's file committer makes retries safe.
+    at ``shard_tokens`` ids; a longer document has one of its own.  ``entries`` bounds the piece cache of a worker (about 150 bytes each).
+    Spark's file committer makes retries safe.
     """
-    encoder, end = CachedEncoder(tokenizer), int(end_id).to_bytes(4, "little")
+    encoder, end = CachedEncoder(tokenizer, entries), int(end_id).to_bytes(4, "little")
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
