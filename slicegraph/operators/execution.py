@@ -18,7 +18,7 @@ from slicegraph.operators import layout, models
 from slicegraph.operators.models import Layer
 from slicegraph.operators.sampling import _grow
 
-#: Rows of a block that may be shipped to every slice; larger ones are joined by a shuffle on the source.
+#: Rows of a block that may be shipped to every slice; larger ones are joined by a shuffle on the source, which leaves features in place if the slices are bucketed (:func:`layout.save_slices`).
 SHIP_ROWS = 2_000_000
 
 
@@ -178,8 +178,9 @@ def full_graph(edges: DataFrame, feats: DataFrame, layers: list[Layer], n: int,
     blocks, start = full_blocks(edges, feats, len(layers))
     if strategy == "pull":
         return feature_pull(blocks, start, feats, layers)
-    # A block of the whole graph is stored by source beside the slices rather than shipped when it is too large.
-    return hybrid(blocks, start, layout.slice_features(feats, n, f), layers, n, most=most)
+    # A block of the whole graph that is too large to ship is moved to the buckets of the slices, which stay in place.
+    large = edges.limit(most + 1).count() > most
+    return hybrid(blocks, start, layout.bucketed_slices(feats, n, f) if large else layout.slice_features(feats, n, f), layers, n, most=most)
 
 
 def collapsed(edges: DataFrame, feats: DataFrame, start: DataFrame, weights: np.ndarray, n: int, k: int) -> DataFrame:

@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from slicegraph.functions.hashing import owner
-from slicegraph.plans.shared import materialise
+from slicegraph.plans.shared import materialise, shared_path
 
 
 def assign_owner(df: DataFrame, id_col: str, n: int, hash: str = "mult") -> DataFrame:  # noqa: A002
@@ -37,9 +38,23 @@ def store_slices(feats: DataFrame, n: int, f: int) -> DataFrame:
     return materialise(slice_features(feats, n, f), "slices", "slice")
 
 
-def save_slices(sliced: DataFrame, name: str, buckets: int = 8) -> None:
-    """The feature store: a folder per slice, bucketed and sorted by node, so that a slice reads its own bytes alone."""
-    sliced.write.mode("overwrite").partitionBy("slice").bucketBy(buckets, "node").sortBy("node").format("parquet").saveAsTable(name)
+def save_slices(sliced: DataFrame, name: str, buckets: int = 8, path: str | None = None) -> DataFrame:
+    """The feature store as a table: a folder per slice, bucketed and sorted by node.
+
+    A slice reads its own bytes alone, and a join on the node moves the other side to the buckets: features stay where they are
+    even if a block is too large to ship.  Rows are dealt once, so that a bucket of a slice is one file.
+    """
+    spark = sliced.sparkSession
+    writer = sliced.repartition(buckets, "node").write.mode("overwrite").partitionBy("slice").bucketBy(buckets, "node").sortBy("node").format("parquet")
+    (writer.option("path", path) if path else writer).saveAsTable(name)
+    return spark.table(name)
+
+
+def bucketed_slices(feats: DataFrame, n: int, f: int) -> DataFrame:
+    """:func:`slice_features` as a new table of :func:`save_slices` in the shared folder, with as many buckets as a shuffle has partitions."""
+    spark = feats.sparkSession
+    buckets = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    return save_slices(slice_features(feats, n, f), f"slices_{uuid.uuid4().hex[:12]}", buckets, shared_path(spark, "slices"))
 
 
 def replicate_structure(edges: DataFrame, most_rows: int = 5_000_000) -> DataFrame:

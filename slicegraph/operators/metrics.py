@@ -28,3 +28,9 @@ def hits_at(scores: DataFrame, k: int) -> DataFrame:
     cut = scores.where("y = 0").orderBy(F.desc("score")).limit(k).agg(F.min("score").alias("cut"), F.count("*").alias("m"))
     beats = F.when(F.col("m") < k, True).otherwise(F.col("score") > F.col("cut"))
     return scores.where("y = 1").crossJoin(F.broadcast(cut)).agg(F.count("*").alias("n_pos"), F.sum(beats.cast("long")).alias("n_hits"))
+
+
+def reached(curve: DataFrame, by: str, target: float) -> DataFrame:
+    """(``by``, epoch, seconds) of the first epoch of ``curve(by, epoch, accuracy, seconds)`` at ``target`` or above; null where a run never gets there."""
+    there = F.col("accuracy") >= target
+    return curve.groupBy(by).agg(F.min(F.when(there, F.col("epoch"))).alias("epoch"), F.min(F.when(there, F.col("seconds"))).alias("seconds"))

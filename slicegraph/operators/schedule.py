@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import queue
 from collections.abc import Callable
 from concurrent.futures import ThreadPoolExecutor
 
@@ -14,18 +13,26 @@ from pyspark.sql import functions as F
 PHASES = (("M_FWD", 0), ("D_FWD", 1), ("D_BWD", 1), ("M_BWD", 2))
 
 
-def static_order(n_batches: int, in_flight: int = 3) -> list[tuple[int, int, str]]:
-    """(slot, batch, phase).  In a steady cycle c: M_FWD of c, both D phases of c - 1, M_BWD of c - 2; with one in flight, batch after batch."""
+def cycles(n_batches: int, in_flight: int = 3) -> list[list[tuple[int, list[str]]]]:
+    """(batch, its phases in order) of every cycle.  Steady cycle c: M_FWD of c, both D phases of c - 1, M_BWD of c - 2; with one in flight, a batch is a cycle."""
     if in_flight == 1:
-        return [(4 * b + i, b, p) for b in range(n_batches) for i, (p, _) in enumerate(PHASES)]
+        return [[(b, [p for p, _ in PHASES])] for b in range(n_batches)]
     out = []
     for cycle in range(n_batches + 2):
+        work: dict[int, list[str]] = {}
         for phase, late in PHASES:
             if 0 <= cycle - late < n_batches:
-                out.append((len(out), cycle - late, phase))
+                work.setdefault(cycle - late, []).append(phase)
+        out.append(list(work.items()))
     return out
 
 
+def static_order(n_batches: int, in_flight: int = 3) -> list[tuple[int, int, str]]:
+    """(slot, batch, phase): the cycles laid end to end."""
+    flat = [(b, p) for cycle in cycles(n_batches, in_flight) for b, phases in cycle for p in phases]
+    return [(slot, b, p) for slot, (b, p) in enumerate(flat)]
+
+
 def static_schedule(spark: SparkSession, n_batches: int, in_flight: int = 3) -> DataFrame:
     return spark.createDataFrame(static_order(n_batches, in_flight), "slot int, batch int, phase string")
 
@@ -75,43 +82,34 @@ def simulate(durations: dict[str, tuple[float, float]], n_batches: int, in_fligh
 
 
 def run(spark: SparkSession, batches: list[Callable[[str, object], object]], in_flight: int = 3) -> list[object]:
-    """Run every batch's four phases on ``in_flight`` driver threads, each batch in a job group and pool of its own.
+    """Follow the static order: the batches of a cycle run their phases at once on driver threads, in job groups and pools of their own, and a cycle ends before the next begins.
 
-    A batch is a function (phase, state) -> state; results come back in batch order, so commits are deterministic.
+    A batch is a function (phase, state) -> state.  It is called with "OPEN" in the cycle of its M_FWD before any phase of that cycle starts, so what
+    it reads there (a weight version) is that of its slot, whatever the threads do; at most one batch commits in a cycle.
     """
-    sc, work, out = spark.sparkContext, queue.Queue(), [None] * len(batches)
-    for i in range(len(batches)):
-        work.put(i)
-
-    def drain() -> None:
-        while True:
-            try:
-                i = work.get_nowait()
-            except queue.Empty:
-                return
-            sc.setLocalProperty("spark.scheduler.pool", f"batch{i % in_flight}")
-            sc.setJobGroup(f"batch-{i}", f"minibatch {i}")
-            state = None
-            for phase, _ in PHASES:
-                state = batches[i](phase, state)
-            out[i] = state
-
-    failed: list[BaseException] = []
+    sc, state, failed = spark.sparkContext, [None] * len(batches), []
 
-    def guarded() -> None:
+    def work(i: int, phases: list[str]) -> None:
         try:
-            drain()
+            sc.setLocalProperty("spark.scheduler.pool", f"batch{i % in_flight}")
+            sc.setJobGroup(f"batch-{i}", f"minibatch {i}")
+            for phase in phases:
+                state[i] = batches[i](phase, state[i])
         except BaseException as e:  # noqa: BLE001 - raised again below
             failed.append(e)
 
-    threads = [InheritableThread(target=guarded) for _ in range(min(in_flight, len(batches)))]
-    for t in threads:
-        t.start()
-    for t in threads:
-        t.join()
-    if failed:
-        raise failed[0]
-    return out
+    for cycle in cycles(len(batches), in_flight):
+        for i, phases in cycle:
+            if phases[0] == PHASES[0][0]:
+                state[i] = batches[i]("OPEN", None)
+        threads = [InheritableThread(target=work, args=todo) for todo in cycle]
+        for t in threads:
+            t.start()
+        for t in threads:
+            t.join()
+        if failed:
+            raise failed[0]
+    return state
 
 
 def prefetch(make: Callable[[int], object], n: int, depth: int = 1):

@@ -11,7 +11,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from slicegraph.operators import execution, layout, models
+from slicegraph.operators import execution, layout, models, schedule
 from slicegraph.operators.models import Layer
 from slicegraph.plans.shared import discard, materialise
 
@@ -99,26 +99,30 @@ def _through(h: DataFrame, act: str, g: DataFrame) -> DataFrame:
     raise ValueError(act)
 
 
+def first_forward(strategy: str, rows: DataFrame, sliced: DataFrame, feats: DataFrame, layer: Layer, n: int) -> DataFrame:
+    """Activations of layer 1: slice by slice ("hybrid") or on fetched vectors ("pull")."""
+    if strategy == "hybrid":
+        return models.finish(execution.merge(execution.slice_partials(execution.ship(rows), sliced, layer, n), layer.width), layer)
+    nodes = rows.select("batch", F.col("src").alias("node")).distinct()
+    pulled = feats.join(nodes, "node").select("batch", F.col("node").alias("src"), "x")
+    return models.finish(execution.merge(execution.partials(rows.join(pulled, ["batch", "src"]), layer, 0, layer.nbr.shape[0]), layer.width), layer)
+
+
 def forward_kept(strategy: str, rows: list[DataFrame], sliced: DataFrame, feats: DataFrame, layers: list[Layer], n: int, keep: Callable[[DataFrame, str], DataFrame]) -> list[DataFrame]:
     """Activations of every layer, each kept by ``keep`` for the backward pass."""
-    if strategy == "hybrid":
-        first = execution.merge(execution.slice_partials(execution.ship(rows[0]), sliced, layers[0], n), layers[0].width)
-    else:
-        nodes = rows[0].select("batch", F.col("src").alias("node")).distinct()
-        pulled = feats.join(nodes, "node").select("batch", F.col("node").alias("src"), "x")
-        first = execution.merge(execution.weighted(rows[0].join(pulled, ["batch", "src"]), layers[0], 0, layers[0].nbr.shape[0]), layers[0].width)
-    out = [keep(models.finish(first, layers[0]), "layer1")]
+    return upper_forward(keep(first_forward(strategy, rows[0], sliced, feats, layers[0], n), "layer1"), rows, layers, keep)
+
+
+def upper_forward(first: DataFrame, rows: list[DataFrame], layers: list[Layer], keep: Callable[[DataFrame, str], DataFrame]) -> list[DataFrame]:
+    """Activations of every layer from those of the first, on the owners."""
+    out = [first]
     for i, (r, layer) in enumerate(zip(rows[1:], layers[1:], strict=True), 2):
         out.append(keep(execution.upper(out[-1], r, layer), f"layer{i}"))
     return out
 
 
-def backward(strategy: str, rows: list[DataFrame], kept: list[DataFrame], sliced: DataFrame, feats: DataFrame, layers: list[Layer], n: int, delta: DataFrame) -> list[dict[str, np.ndarray]]:
-    """Gradients of all layers' weights, from (batch, node, g) at the seeds.
-
-    On the owners down to layer 1's pre-activation; then delta goes to all slices ("hybrid"), each of which makes its own rows of
-    the first weights, or the whole vectors are pulled ("pull").
-    """
+def upper_backward(rows: list[DataFrame], kept: list[DataFrame], layers: list[Layer], delta: DataFrame) -> tuple[list[dict[str, np.ndarray]], DataFrame]:
+    """Gradients of layers 2 and up (layer 1's is left empty) and the error (batch, node, d) at layer 1's pre-activation, on the owners."""
     grads: list[dict[str, np.ndarray]] = [{} for _ in layers]
     g = delta
     for i in reversed(range(1, len(layers))):
@@ -133,16 +137,22 @@ def backward(strategy: str, rows: list[DataFrame], kept: list[DataFrame], sliced
         parts = [F.col("b") * c if own is None else F.col("a") * own[j] + F.col("b") * c for j, c in enumerate(back)]
         sums = sent.select("batch", F.col("src").alias("node"), *[c.alias(f"g{j}") for j, c in enumerate(parts)]).groupBy("batch", "node").agg(*[F.sum(f"g{j}").alias(f"g{j}") for j in range(len(parts))])
         g = sums.select("batch", "node", F.array(*[f"g{j}" for j in range(len(parts))]).alias("g"))
-    layer = layers[0]
-    d = _through(kept[0], layer.act, g)
-    if strategy == "hybrid":
-        sent = execution.ship(rows[0].join(d.withColumnRenamed("node", "dst"), ["batch", "dst"]))
-        cuts = []
-        for s, (lo, _) in enumerate(layout.widths(layer.nbr.shape[0], n)):
-            cuts.append(weight_rows(sliced.where(F.col("slice") == s).select(F.col("node").alias("src"), "x").join(sent, "src"), layer, lo))
-        grads[0] = _gathered(reduce(DataFrame.union, cuts), layer)
-    else:
-        grads[0] = _gathered(weight_rows(_rows_of(feats.select(F.col("node").alias("src"), "x"), rows[0], d, ["src"]), layer, 0), layer)
+    return grads, _through(kept[0], layers[0].act, g)
+
+
+def first_backward(strategy: str, rows: DataFrame, d: DataFrame, sliced: DataFrame, feats: DataFrame, layer: Layer, n: int) -> dict[str, np.ndarray]:
+    """Gradient of layer 1: errors go to all slices ("hybrid"), each of which makes its own rows of the weights, or whole vectors are pulled ("pull")."""
+    if strategy != "hybrid":
+        return _gathered(weight_rows(_rows_of(feats.select(F.col("node").alias("src"), "x"), rows, d, ["src"]), layer, 0), layer)
+    sent = execution.ship(rows.join(d.withColumnRenamed("node", "dst"), ["batch", "dst"]))
+    cuts = [weight_rows(sliced.where(F.col("slice") == s).select(F.col("node").alias("src"), "x").join(sent, "src"), layer, lo) for s, (lo, _) in enumerate(layout.widths(layer.nbr.shape[0], n))]
+    return _gathered(reduce(DataFrame.union, cuts), layer)
+
+
+def backward(strategy: str, rows: list[DataFrame], kept: list[DataFrame], sliced: DataFrame, feats: DataFrame, layers: list[Layer], n: int, delta: DataFrame) -> list[dict[str, np.ndarray]]:
+    """Gradients of all layers' weights, from (batch, node, g) at the seeds."""
+    grads, d = upper_backward(rows, kept, layers, delta)
+    grads[0] = first_backward(strategy, rows[0], d, sliced, feats, layers[0], n)
     return grads
 
 
@@ -252,3 +262,43 @@ def train(edges: DataFrame, feats: DataFrame, labels: DataFrame, layers: list[La
         if until is not None and accuracy is not None and accuracy >= until:
             break
     return stash.latest, curve
+
+
+def train_pipelined(sliced: DataFrame, feats: DataFrame, labels: DataFrame, layers: list[Layer], draws: list[Callable[[], tuple[list[DataFrame], DataFrame]]], classes: int, strategy: str = "hybrid", n: int = 4, rate: float = 0.5, in_flight: int = 3) -> tuple[list[Layer], list[tuple[int, int, int, float]]]:
+    """One update per minibatch in the static order; returns the weights and (batch, version read, updates before its own, loss) as they happened.
+
+    ``draws`` give (blocks, seeds) of each minibatch and are called in its first phase, so sampling overlaps with other batches' work.  A batch keeps the
+    weights that it opened with for all its phases; its own update is the only thing that a phase changes, and the order of updates is that of the batches.
+    """
+    versions, trace = [layers], []
+
+    def batch(i: int) -> Callable[[str, dict | None], dict]:
+        def phase(name: str, state: dict | None) -> dict:
+            if name == "OPEN":
+                return {"version": len(versions) - 1, "weights": versions[-1]}
+            now = state["weights"]
+            if name == "M_FWD":
+                blocks, start = draws[i]()
+                state["rows"] = [materialise(t, "terms") for t in execution.all_terms([materialise(b, "block") for b in blocks], start, now)]
+                state["first"] = materialise(first_forward(strategy, state["rows"][0], sliced, feats, now[0], n), "layer1")
+            elif name == "D_FWD":
+                state["kept"] = upper_forward(state["first"], state["rows"], now, materialise)
+                state["told"] = materialise(node_classification(state["kept"][-1], labels, classes), "loss")
+                state["loss"] = state["told"].agg(F.avg("loss")).first()[0]
+            elif name == "D_BWD":
+                state["grads"], d = upper_backward(state["rows"], state["kept"], now, state["told"].select("batch", "node", F.col("delta").alias("g")))
+                state["d"] = materialise(d, "error")
+            else:
+                state["grads"][0] = first_backward(strategy, state["rows"][0], state["d"], sliced, feats, now[0], n)
+                trace.append((i, state["version"], len(versions) - 1, state["loss"]))
+                versions.append(sgd(versions[-1], state["grads"], rate))
+                # Versions that no open batch can read again are let go.
+                versions[:-4] = [None] * max(0, len(versions) - 4)
+                discard(*state["rows"], *state["kept"], state["told"], state["d"])
+                state.clear()
+            return state
+
+        return phase
+
+    schedule.run(labels.sparkSession, [batch(i) for i in range(len(draws))], in_flight)
+    return versions[-1], trace

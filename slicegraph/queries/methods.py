@@ -275,7 +275,7 @@ def labelled_ratio(spark, sf_dir):
     return features.planted_labels(part_nodes(spark, sf_dir), 0.3).groupBy("split", "y").count()
 
 
-@R.query()
+@R.query(f"with {EDGES}, seeds as (select p_partkey as node from part order by {hashing.priority_sql(42, 0, 'p_partkey')}, p_partkey limit {BATCH}) select 0::bigint as batch, dst, src from edges join seeds on dst = node")
 def replicate_structure(spark, sf_dir):
     """One hop with the structure on every machine: no exchange of edges."""
     edges = layout.replicate_structure(graphs.co_purchase(spark, sf_dir))
@@ -542,6 +542,16 @@ def _total_sql() -> str:
     return f"with {_COUNTS}, r as ({union}) select strategy, phase, cast(sum(bytes) as bigint) as total_bytes from r group by rollup (strategy, phase)"
 
 
+_BUDGETS_KB = (64, 256, 1024, 4096)
+
+
+@R.query(f"with {_COUNTS}, n as (select (v0 * {DIMS} + v1 * {HIDDEN} + v2 * {CLASSES}) * 4 + (e1 + e2) * 16 + 4 * {2 * DIMS * HIDDEN + 2 * HIDDEN * CLASSES} * 4 as needed from c) select cast(kb as bigint) as budget_kb, cast(needed as bigint) as needed_bytes, needed <= kb * 1024 as fits from n, (values {', '.join(f'({k})' for k in _BUDGETS_KB)}) t(kb)")
+def memory_verdict(spark, sf_dir):
+    """Whether a step fits each budget; false is the out-of-memory verdict."""
+    needed = cost.step_memory(shape(spark, sf_dir))
+    return spark.createDataFrame([(k, int(needed), cost.fits(needed, k * 1024)) for k in _BUDGETS_KB], "budget_kb long, needed_bytes long, fits boolean")
+
+
 R.add("cost_total", lambda s, d: cost.compare(s, shape(s, d)), _total_sql())
 R.add("cost_rounds", lambda s, d: s.createDataFrame([(k, cost.rounds(k)) for k in ("pull", "hybrid", "all_layers", "full_batch")], "strategy string, n_rounds long"), "select * from (values ('pull', 1::bigint), ('hybrid', 3), ('all_layers', 4), ('full_batch', 4)) t(strategy, n_rounds)")
 

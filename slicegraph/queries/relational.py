@@ -67,7 +67,7 @@ def _bucket_table(s, d):
     return name
 
 
-add("sink_bucketed", lambda s, d: s.table(_bucket_table(s, d)).groupBy("l_orderkey").count())
+add("sink_bucketed", lambda s, d: s.table(_bucket_table(s, d)).groupBy("l_orderkey").count(), "select l_orderkey, count(*) as count from lineitem group by l_orderkey")
 
 
 def _join_bucketed(s, d):
@@ -75,7 +75,7 @@ def _join_bucketed(s, d):
     return a.join(b.select("l_orderkey", F.col("l_partkey").alias("other")), "l_orderkey").where("l_partkey < other")
 
 
-add("join_bucketed", _join_bucketed)
+add("join_bucketed", _join_bucketed, "select a.l_orderkey, a.l_partkey, b.l_partkey as other from lineitem a join lineitem b on a.l_orderkey = b.l_orderkey where a.l_partkey < b.l_partkey")
 
 
 def _sliced_store(s, d):
@@ -88,7 +88,7 @@ def _sliced_store(s, d):
     return s.table(name).where("slice = 2").groupBy("slice").agg(F.count("*").alias("n_nodes"), F.avg(F.size("x")).alias("dims"))
 
 
-add("sliced_store", _sliced_store)
+add("sliced_store", _sliced_store, "select cast(2 as int) as slice, count(*) as n_nodes, 16.0::double as dims from part")
 
 
 def _merged(s, d):

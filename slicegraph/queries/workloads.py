@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from slicegraph.functions import hashing
-from slicegraph.operators import cost, execution, features, gat, graphs, layout, models, sampling, schedule, training
+from slicegraph.operators import cost, execution, features, gat, graphs, layout, metrics, models, sampling, training
 from slicegraph.operators import partitioners as P
 from slicegraph.plans.shared import materialise
 from slicegraph.queries import methods as M
@@ -271,30 +271,36 @@ def copies(spark, sf_dir):
     return spark.createDataFrame(rows, "graph string, copies_g int, copies_f int, held_bytes long, moved_bytes long")
 
 
-@R.query()
-def pipeline_gain(spark, sf_dir, n_batches: int = 3):
-    """Batches run one after the other and three in flight, on driver threads."""
+def _pipelined(spark, sf_dir, n_batches: int, size: int, in_flight: int):
+    """(seconds, trace, weights) of one epoch over ``n_batches`` minibatches of ``size`` seeds on the co-purchase graph."""
     edges, feats, f = graph(spark, sf_dir, "G1")
-    sliced = materialise(layout.slice_features(feats, N, f), "sliced")
-    layers = models.build("sage", [f, 8, 4])
-    starts = sampling.minibatches(sampling.seeds(feats, 5 * n_batches).select("node"), 5)
+    sliced = layout.store_slices(feats, N, f)
+    labels = feats.select("node", (F.col("node") % 4).cast("int").alias("y"))
+    starts = materialise(sampling.minibatches(sampling.seeds(feats, size * n_batches).select("node"), size), "starts")
 
-    def batch(i):
+    def draw(i):
         start = starts.where(F.col("batch") == i)
+        return sampling.sampled_blocks(edges, start, (10, 5)), start
 
-        def phase(name, state):
-            if name == "M_FWD":
-                return materialise(execution.hybrid(sampling.sampled_blocks(edges, start, (10, 5)), start, sliced, layers, N), "z")
-            if name == "D_FWD":
-                return state, state.count()
-            return state
+    (weights, trace), seconds = timed(lambda: training.train_pipelined(sliced, feats, labels, models.build("sage", [f, 8, 4], seed=1), [lambda i=i: draw(i) for i in range(n_batches)], 4, n=N, in_flight=in_flight))
+    return seconds, trace, weights
 
-        return phase
 
+@R.query()
+def pipeline_gain(spark, sf_dir, n_batches: int = 4, size: int = 5):
+    """Training batch after batch and in the static order with three in flight: seconds, seeds a second, oldest weights read."""
     rows = []
     for k in (1, 3):
-        rows.append((k, timed(lambda k=k: schedule.run(spark, [batch(i) for i in range(n_batches)], k))[1]))
-    return spark.createDataFrame([(k, s, rows[0][1] / s) for k, s in rows], "in_flight int, epoch_s double, gain double")
+        seconds, trace, _ = _pipelined(spark, sf_dir, n_batches, size, k)
+        rows.append((k, seconds, n_batches * size / seconds, max(done - read for _, read, done, _ in trace)))
+    return spark.createDataFrame([(*r, rows[0][1] / r[1]) for r in rows], "in_flight int, epoch_s double, samples_per_s double, max_age int, gain double")
+
+
+@R.query("select cast(b as int) as batch, cast(greatest(b - 2, 0) as int) as version, cast(b as int) as committed, cast(b - greatest(b - 2, 0) as int) as age from range(4) t(b)")
+def pipeline_trained_delays(spark, sf_dir, n_batches: int = 4):
+    """Weight versions that batches really read and the updates before their own, noted while training in the static order."""
+    trace = _pipelined(spark, sf_dir, n_batches, 3, 3)[1]
+    return spark.createDataFrame([(b, read, done, done - read) for b, read, done, _ in trace], "batch int, version int, committed int, age int")
 
 
 @R.query()
@@ -319,7 +325,7 @@ def _stages(store) -> list:
     return [found.apply(i) for i in range(found.size())]
 
 
-@R.query()
+@R.query(f"with {M._COUNTS}, m as (select unnest([1, 2, 4]) as n) select cast(n as int) as n, 'hybrid' as strategy, cast(v1 * {M.DIMS} * {M.HIDDEN} / n as double) as work, cast((n - 1) * v1 / n * {M.HIDDEN * 4} as double) as received_bytes from c, m union all select cast(n as int), 'pull', cast(v1 * {M.DIMS} * {M.HIDDEN} / n as double), cast(v0 * {M.DIMS * 4} / n * (1 - 1 / n) as double) from c, m")
 def strong_scaling(spark, sf_dir, machines=(1, 2, 4)):
     """Layer-1 work and received bytes of one machine as machines are added."""
     s = M.shape(spark, sf_dir)
@@ -330,17 +336,18 @@ def strong_scaling(spark, sf_dir, machines=(1, 2, 4)):
     return spark.createDataFrame(rows, "n int, strategy string, work double, received_bytes double")
 
 
-def quality_task(spark, sf_dir):
-    """Document quality on the shared-word graph: (edges, feats, labels, train, test)."""
+def quality_task(spark, sf_dir, n_batches: int = 1):
+    """Document quality on the shared-word graph: (edges, feats, dims, labels, training minibatches, test)."""
     edges, feats, f = graph(spark, sf_dir, "G5")
     tenth = F.pmod(F.xxhash64("node"), F.lit(10))
     labels = materialise(table(spark, sf_dir, "labels").select(F.col("doc_id").alias("node"), F.col("quality").alias("y")).withColumn("split", features.split(tenth)), "labels")
 
-    def pair(which):
-        start = materialise(labels.where(F.col("split") == which).select(F.lit(0).cast("long").alias("batch"), "node"), "start")
+    def pair(which, share=None):
+        nodes = labels.where(F.col("split") == which).select(F.lit(0).cast("long").alias("batch"), "node")
+        start = materialise(nodes if share is None else nodes.where(F.pmod(F.xxhash64("node", F.lit(7)), F.lit(n_batches)) == share), "start")
         return [materialise(b, "block") for b in sampling.sampled_blocks(edges, start, (5, 5))], start
 
-    return edges, feats, f, labels, pair("train"), pair("test")
+    return edges, feats, f, labels, [pair("train", i) for i in range(n_batches)], pair("test")
 
 
 @R.query()
@@ -350,19 +357,31 @@ def accuracy_curve(spark, sf_dir, epochs: int = 2):
     curve = []
     for strategy in ("hybrid", "pull"):
         layers = models.build("sage", [f, 8, 2], seed=1)
-        curve += training.train(edges, feats, labels, layers, [train], f, 2, strategy, N, epochs, 1.0, 0, test=test)[1]
+        curve += training.train(edges, feats, labels, layers, train, f, 2, strategy, N, epochs, 1.0, 0, test=test)[1]
     return spark.createDataFrame(curve, "strategy string, epoch int, accuracy double, loss double, seconds double")
 
 
 @R.query()
-def delay_ablation(spark, sf_dir, epochs: int = 2):
-    """No delay, three updates, unbounded."""
-    edges, feats, f, labels, train, test = quality_task(spark, sf_dir)
+def time_to_accuracy(spark, sf_dir, epochs: int = 2, target: float = 0.5):
+    """First epoch and seconds at which each strategy's held-out accuracy is at ``target``."""
+    return metrics.reached(accuracy_curve(spark, sf_dir, epochs), "strategy", target)
+
+
+@R.query()
+def delay_ablation(spark, sf_dir, epochs: int = 2, n_batches: int = 4):
+    """No delay, three updates, unbounded: ``n_batches`` updates an epoch, so that a delay of three is past its warm-up in the first."""
+    edges, feats, f, labels, train, test = quality_task(spark, sf_dir, n_batches)
     rows = []
     for d in (0, 3, None):
-        _, curve = training.train(edges, feats, labels, models.build("sage", [f, 8, 2], seed=1), [train], f, 2, "hybrid", N, epochs, 1.0, d, test=test)
-        rows += [(-1 if d is None else d, e, a, lo) for _, e, a, lo, _ in curve]
-    return spark.createDataFrame(rows, "delay int, epoch int, accuracy double, loss double")
+        _, curve = training.train(edges, feats, labels, models.build("sage", [f, 8, 2], seed=1), train, f, 2, "hybrid", N, epochs, 0.5, d, test=test)
+        rows += [(-1 if d is None else d, e, a, lo, s) for _, e, a, lo, s in curve]
+    return spark.createDataFrame(rows, "delay int, epoch int, accuracy double, loss double, seconds double")
+
+
+@R.query()
+def epochs_under_delay(spark, sf_dir, epochs: int = 2, target: float = 0.5):
+    """Epochs and seconds to the same held-out accuracy under each delay."""
+    return metrics.reached(delay_ablation(spark, sf_dir, epochs), "delay", target)
 
 
 @R.query()
@@ -395,12 +414,22 @@ def blocked_share(spark, sf_dir):
     return busy(spark, sf_dir).select("strategy", "blocked", "seconds")
 
 
-@R.query()
+def _depth_sql(depths: tuple[int, ...], fanouts: tuple[int, ...]) -> str:
+    hops = ", ".join(f"{M._hop(f'hop{h}', h, f, f'v{h - 1}')}, v{h} as materialized (select node from v{h - 1} union select src from hop{h})" for h, f in enumerate(fanouts, 1))
+    seeds = f"v0 as materialized (select p_partkey as node from part order by {hashing.priority_sql(42, 0, 'p_partkey')}, p_partkey limit 2)"
+    rows = " union all ".join(f"select cast({k} as int) as k, 'pull' as strategy, (select count(*) from v{k}) * {M.DIMS * 4} as n_bytes union all select {k}, 'hybrid', (select count(*) from v{k - 1}) * {(N - 1) * M.HIDDEN * 4}" for k in depths)
+    return f"with {M.EDGES.replace(' as (', ' as materialized (', 1)}, {seeds}, {hops} {rows}"
+
+
+DEPTHS, DEPTH_FANOUTS = (2, 3, 4), (10, 5, 5, 3)
+
+
+@R.query(_depth_sql(DEPTHS, DEPTH_FANOUTS))
 def depth_bytes(spark, sf_dir):
     """Features moved grow with depth; the merge follows layer 1 alone."""
     rows = []
-    for k in (1, 2, 3):
-        s = M.shape(spark, sf_dir, b=2, fanouts=(10, 5, 5)[:k])
+    for k in DEPTHS:
+        s = M.shape(spark, sf_dir, b=2, fanouts=DEPTH_FANOUTS[:k])
         rows += [(k, "pull", int(cost.feature_pull(s))), (k, "hybrid", int(cost.partial_pull(s)))]
     return spark.createDataFrame(rows, "k int, strategy string, n_bytes long")
 
@@ -408,8 +437,6 @@ def depth_bytes(spark, sf_dir):
 @R.query()
 def link_prediction_task(spark, sf_dir):
     """Customer-part edges held out, embeddings by one mean step, AUC against drawn non-edges."""
-    from slicegraph.operators import metrics
-
     pairs = graphs.customer_part(spark, sf_dir)
     shift = 1 << 24
     edges = materialise(pairs.select((F.col("src") + shift).alias("src"), "dst"), "pairs")
@@ -436,7 +463,18 @@ def structure_resident(spark, sf_dir):
     return spark.createDataFrame(rows, "mode string, structure_bytes long, dag_s double")
 
 
-@R.query()
+def _layout_sql() -> str:
+    edges = "e as (select cast(src as bigint) as src, cast(dst as bigint) as dst from (values " + ", ".join(map(str, graphs.TOY_EDGES)) + ") t(src, dst)), v as (select src as node from e union select dst from e)"
+    mixed = "(src % 1000003) * 31 + (dst % 1000003) * 17"
+    cuts = {"vertex_cut": hashing.owner_sql(mixed, N), "grid": f"{hashing.owner_sql('src', 2)} * 2 + {hashing.owner_sql('dst + 7', 2)}", "three_d": f"layer * 2 + {hashing.owner_sql(mixed, 2)}"}
+    made = ", ".join(f"{name} as (select src, dst, cast({part} as int) as part from e{', range(2) r(layer)' if name == 'three_d' else ''})" for name, part in cuts.items())
+    rows = [f"select 'sliced' as scheme, {hashing.owner_sql('dst', N)} as machine, 'edge' as what, count(*) as n from e group by 2", f"select 'sliced', cast(s as int), 'slice', count(*) from v, range({N}) r(s) group by s", f"select 'hash', {hashing.owner_sql('node', N)}, 'node', count(*) from v group by 2"]
+    for name in cuts:
+        rows += [f"select '{name}', part, 'edge', count(*) from {name} group by part", f"select '{name}', part, 'node', count(*) from (select src as node, part from {name} union select dst, part from {name}) group by part"]
+    return f"with {edges}, {made} " + " union all ".join(rows)
+
+
+@R.query(_layout_sql())
 def layout_compare(spark, sf_dir):
     """The toy graph on four machines under each scheme: rows of nodes, edges and slices held."""
     edges, feats = graphs.toy(spark)

@@ -274,3 +274,46 @@ def test_graph_queries_take_the_whole_graph(spark, sf):
         brand.setdefault(r.p_brand, []).append(x[r.p_partkey])
     for r in run("graph_readout_whole"):
         assert np.allclose(r[1:], np.mean(brand[r.grp], axis=0)) and len(r) == 1 + M.DIMS
+
+
+def test_a_block_too_large_to_ship_moves_and_features_stay(spark):
+    edges, feats = graphs.toy(spark)
+    blocks, start = execution.full_blocks(edges, feats, 1)
+    rows = training.materialise(execution.all_terms(blocks, start, [toy_layer()])[0], "terms")
+    sliced = layout.bucketed_slices(feats, 2, 4)
+    plain = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        part = execution.slice_partials(execution.ship(rows, 0), sliced, toy_layer(), 2, "expr")
+        plan = part._jdf.queryExecution().executedPlan().toString()
+        # One exchange a slice, of the block alone: its columns, no features.
+        moved = [line for line in plan.splitlines() if "Exchange hashpartitioning" in line]
+        assert "BroadcastHashJoin" not in plan and len(moved) == 2 and all("(src#" in line for line in moved)
+        got = vectors(models.finish(execution.merge(part, 2), toy_layer()))
+        whole = vectors(execution.full_graph(edges, feats, [toy_layer()], 2, 4, most=0))
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", plain)
+    assert all(np.allclose(got[v], FIRST[v]) and np.allclose(whole[v], FIRST[v]) for v in FIRST)
+
+
+@pytest.mark.parametrize("in_flight, delay", [(1, 0), (3, 2)])
+def test_pipelined_training_equals_sequential_training_with_the_same_delay(spark, in_flight, delay):
+    edges, feats = graphs.toy(spark)
+    labels = feats.select("node", (F.col("node") % 2).cast("int").alias("y"))
+    layers, batches = models.build("sage", [4, 3, 2], seed=5), []
+    for lo in (1, 3, 5, 6):
+        start = feats.where(F.col("node").between(lo, lo + 1)).select(F.lit(0).cast("long").alias("batch"), "node")
+        batches.append((sampling.full_blocks(edges, start, 2), start))
+    want, _ = training.train(edges, feats, labels, layers, batches, 4, 2, n=2, epochs=1, rate=0.5, delay=delay)
+    got, trace = training.train_pipelined(layout.store_slices(feats, 2, 4), feats, labels, layers, [lambda b=b: b for b in batches], 2, n=2, in_flight=in_flight)
+    assert all(np.allclose(a.nbr, b.nbr) and np.allclose(a.own, b.own) for a, b in zip(got, want, strict=True))
+    assert [(b, read, done) for b, read, done, _ in trace] == [(i, max(0, i - delay), i) for i in range(4)]
+    seen = {r.batch: (r.version, r.committed) for r in schedule.observed_delays(schedule.static_schedule(spark, 4, in_flight)).collect()}
+    assert seen == {b: (read, done) for b, read, done, _ in trace}
+
+
+def test_first_epoch_at_a_target(spark):
+    curve = spark.createDataFrame([("a", 1, 0.4, 1.0), ("a", 2, 0.7, 2.0), ("a", 3, 0.6, 3.0), ("b", 1, 0.2, 1.0)], "strategy string, epoch int, accuracy double, seconds double")
+    from slicegraph.operators import metrics
+
+    assert {tuple(r) for r in metrics.reached(curve, "strategy", 0.6).collect()} == {("a", 2, 2.0), ("b", None, None)}

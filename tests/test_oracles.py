@@ -6,7 +6,7 @@ import pytest
 from slicegraph.queries import methods, relational, streams, workloads
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SOME = ["hyb_forward", "fpull_forward", "gat_forward_b", "slice_partials", "sgcn_collapsed", "hyb_backward", "khop_sampled_prefilter", "remote_share_by_hop", "part_three_d", "cost_total", "negative_edges", "auc", "join_asof", "join_range", "join_salted", "agg_vector_mean", "win_softmax", "fn_string", "udtf_walk", "win_session", "toy_sample", "hidden_width"]
+SOME = ["hyb_forward", "fpull_forward", "gat_forward_b", "slice_partials", "sgcn_collapsed", "hyb_backward", "khop_sampled_prefilter", "remote_share_by_hop", "part_three_d", "cost_total", "negative_edges", "auc", "join_asof", "join_range", "join_salted", "agg_vector_mean", "win_softmax", "fn_string", "udtf_walk", "win_session", "toy_sample", "hidden_width", "depth_bytes", "layout_compare", "strong_scaling", "replicate_structure", "memory_verdict", "pipeline_trained_delays", "sliced_store", "join_bucketed"]
 REGISTRIES = [m.R for m in (methods, relational, streams, workloads)]
 
 
