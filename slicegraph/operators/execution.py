@@ -135,11 +135,11 @@ def hybrid(blocks: list[DataFrame], start: DataFrame, sliced: DataFrame, layers:
 
 
 def fetch(blocks: list[DataFrame], start: DataFrame, feats: DataFrame) -> DataFrame:
-    """The baseline's pull: whole feature vectors of all layer-0 nodes, sent to their batch's owner."""
+    """The baseline's pull: whole feature vectors of all layer-0 nodes, sent to their batch's owner, whose rows are dealt by node too so that one batch is many tasks."""
     nodes = start.select("batch", "node")
     for block in reversed(blocks):
         nodes = _grow(nodes, block)
-    return feats.join(nodes, "node").select("batch", "node", "x").repartition("batch")
+    return feats.join(nodes, "node").select("batch", "node", "x").repartition("batch", "node")
 
 
 def feature_pull(blocks: list[DataFrame], start: DataFrame, feats: DataFrame, layers: list[Layer], degrees: DataFrame | None = None, fetched: DataFrame | None = None) -> DataFrame:

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from slicegraph.plans.shared import materialise
@@ -67,12 +67,16 @@ def shared_rare_words(spark: SparkSession, sf_dir: str, most: int = 5) -> DataFr
     """Document graph: both directions between documents that share a word found in 2 to ``most`` of them, and a ring inside each source."""
     docs = table(spark, sf_dir, "documents", ["doc_id", "text", "source"])
     words = docs.select("doc_id", F.explode(F.array_distinct(F.split("text", r"\s+"))).alias("word"))
-    rare = words.groupBy("word").agg(F.count("*").alias("n"), F.collect_list("doc_id").alias("ids")).where(F.col("n").between(2, most))
-    pairs = rare.select(F.explode("ids").alias("src"), "ids").select("src", F.explode("ids").alias("dst")).where("src != dst")
-    from pyspark.sql import Window
-
-    after = F.lead("doc_id").over(Window.partitionBy("source").orderBy("doc_id"))
-    ring = docs.select(F.col("doc_id").alias("src"), after.alias("dst")).where("dst is not null")
+    # Counted first: no list of a common word's documents is ever built.
+    rare = words.groupBy("word").agg(F.count("*").alias("n")).where(F.col("n").between(2, most)).select("word")
+    lists = words.join(rare, "word").groupBy("word").agg(F.collect_list("doc_id").alias("ids"))
+    pairs = lists.select(F.explode("ids").alias("src"), "ids").select("src", F.explode("ids").alias("dst")).where("src != dst")
+    # A source is walked in ranges of ids, whose ends are linked after, so that a big source is many tasks.
+    cut = docs.select("source", "doc_id", F.floor(F.col("doc_id") / (1 << 16)).alias("span"))
+    after = F.lead("doc_id").over(Window.partitionBy("source", "span").orderBy("doc_id"))
+    ends = cut.groupBy("source", "span").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high"))
+    across = ends.select(F.col("high").alias("src"), F.lead("low").over(Window.partitionBy("source").orderBy("span")).alias("dst"))
+    ring = cut.select(F.col("doc_id").alias("src"), after.alias("dst")).union(across).where("dst is not null")
     return pairs.union(ring).union(ring.select("dst", "src")).distinct()
 
 
@@ -93,10 +97,17 @@ def self_loops(edges: DataFrame) -> DataFrame:
 
 
 def triangles(edges: DataFrame) -> DataFrame:
-    """Triangles at their least node, of the undirected simple graph."""
+    """Triangles at their least node, of the undirected simple graph.
+
+    Wedges open at the end of least degree, so no node opens more than the square root of twice the edges allows, hubs included.
+    """
     up = edges.select(F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b")).where("a != b").distinct()
-    paths = up.join(up.select(F.col("a").alias("b"), F.col("b").alias("c")), "b")
-    return paths.join(up.select("a", F.col("b").alias("c")), ["a", "c"]).groupBy("a").agg(F.count("*").alias("n_triangles"))
+    degrees = up.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count("*").alias("n"))
+    both = up.join(degrees.select(F.col("node").alias("a"), F.col("n").alias("na")), "a").join(degrees.select(F.col("node").alias("b"), F.col("n").alias("nb")), "b")
+    low = F.struct(F.col("na"), F.col("a")) < F.struct(F.col("nb"), F.col("b"))
+    out = both.select(F.when(low, F.col("a")).otherwise(F.col("b")).alias("from"), F.when(low, F.col("b")).otherwise(F.col("a")).alias("to"))
+    wedges = out.select("from", F.col("to").alias("a")).join(out.select("from", F.col("to").alias("b")), "from").where("a < b")
+    return wedges.join(up, ["a", "b"]).groupBy(F.least("from", "a").alias("a")).agg(F.count("*").alias("n_triangles"))
 
 
 def components(edges: DataFrame, most: int = 50) -> DataFrame:

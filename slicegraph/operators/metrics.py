@@ -5,20 +5,26 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from slicegraph.plans.shared import materialise
+
 
 def accuracy(pred: DataFrame) -> DataFrame:
     """(n_rows, n_right) of ``pred(y, pred)``."""
     return pred.agg(F.count("*").alias("n_rows"), F.sum((F.col("y") == F.col("pred")).cast("long")).alias("n_right"))
 
 
-def auc(scores: DataFrame) -> DataFrame:
+def auc(scores: DataFrame, ranges: int = 256) -> DataFrame:
     """(n_pos, n_neg, rank_sum, auc) of ``scores(y, score)`` by rank sums with mid-ranks for ties.
 
-    Scores are grouped first, so ranks come from one running sum over distinct scores.
+    Scores are grouped first; ranks come from running sums over distinct scores inside ``ranges`` ranges of them, offset by the ranges' counts.
     """
-    groups = scores.groupBy("score").agg(F.sum(F.col("y").cast("long")).alias("pos"), F.count("*").alias("n"))
-    before = F.coalesce(F.sum("n").over(Window.orderBy("score").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    ranked = groups.withColumn("mid", before + (F.col("n") + 1) / 2.0)
+    groups = materialise(scores.groupBy("score").agg(F.sum(F.col("y").cast("long")).alias("pos"), F.count("*").alias("n")), "scores")
+    cuts = sorted(set(groups.select(F.col("score").cast("double").alias("score")).approxQuantile("score", [i / ranges for i in range(1, ranges)], 0.001)))
+    span = F.size(F.filter(F.array(*map(F.lit, cuts)), lambda c: c <= F.col("score"))) if cuts else F.lit(0)
+    groups = groups.withColumn("span", span)
+    to_here = lambda *by: F.coalesce(F.sum("n").over((Window.partitionBy(*by[:1]) if by[1:] else Window).orderBy(by[-1]).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    ahead = groups.groupBy("span").agg(F.sum("n").alias("n")).select("span", to_here("span").alias("ahead"))
+    ranked = groups.join(F.broadcast(ahead), "span").withColumn("mid", F.col("ahead") + to_here("span", "score") + (F.col("n") + 1) / 2.0)
     out = ranked.agg(F.sum("pos").alias("n_pos"), F.sum(F.col("n") - F.col("pos")).alias("n_neg"), F.sum(F.col("pos") * F.col("mid")).alias("rank_sum"))
     return out.withColumn("auc", (F.col("rank_sum") - F.col("n_pos") * (F.col("n_pos") + 1) / 2.0) / (F.col("n_pos") * F.col("n_neg")))
 

@@ -72,11 +72,11 @@ def _refined(both: DataFrame, parts: DataFrame, n: int, capacity: float, turn: i
     return parts.join(moved, "node", "left").select("node", F.coalesce("to", "part").alias("part"), "size")
 
 
-def min_edge_cut(edges: DataFrame, n: int, imbalance: float = 1.05, levels: int = 6, passes: int = 3, coarse: int = 2_000) -> DataFrame:
+def min_edge_cut(edges: DataFrame, n: int, imbalance: float = 1.05, levels: int = 6, passes: int = 3, coarse: int = 2_000, most_edges: int = 5_000_000) -> DataFrame:
     """Multilevel: heavy-edge matching by mutual best neighbour, greedy growth of the coarsest graph, refinement on the way back.
 
     The coarsest graph alone reaches the driver, at most ``coarse`` nodes (or what matching could not shrink below it, with
-    its capacity check); every level is a written table.
+    its capacity check) and ``most_edges`` edges; a graph that stays above either is refused.  Every level is a written table.
     """
     base = edges.select("src", "dst").union(edges.select("dst", "src")).distinct().where("src != dst").withColumn("w", F.lit(1))
     graph = materialise(base, "level")
@@ -101,7 +101,7 @@ def min_edge_cut(edges: DataFrame, n: int, imbalance: float = 1.05, levels: int
         graphs.append(graph)
         all_sizes.append(sizes)
         maps.append(lift)
-    if count > 50 * coarse:
+    if count > 50 * coarse or graphs[-1].count() > most_edges:
         raise ValueError("the graph does not coarsen; use label_propagation")
     parts = _grown(graphs[-1].collect(), {r.node: r.size for r in all_sizes[-1].collect()}, n, imbalance * total / n)
     parts = edges.sparkSession.createDataFrame(list(parts.items()), "node long, part int")

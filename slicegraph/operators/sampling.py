@@ -11,12 +11,16 @@ from slicegraph.functions.hashing import priority
 
 
 def minibatches(labels: DataFrame, b: int, epoch: int = 0, seed: int = 42, exact: bool = True, n_batches: int | None = None) -> DataFrame:
-    """(batch, node).  Exact batches of ``b`` need one order over the labelled nodes; at scale ``exact=False`` with
-    ``n_batches`` hashes every node to its batch without any order."""
+    """(batch, node).  Exact batches of ``b`` follow one random order over the labelled nodes, ranked in the 4096 cells of its leading digits
+    at once and offset by the cells' counts; ``exact=False`` with ``n_batches`` hashes every node to its batch without any order."""
     if not exact:
         return labels.select(F.pmod(F.xxhash64("node", F.lit(seed + epoch)), F.lit(n_batches)).alias("batch"), "node")
-    order = Window.orderBy(priority(seed + epoch, 0, F.col("node")), "node")
-    return labels.select(F.floor((F.row_number().over(order) - 1) / b).cast("long").alias("batch"), "node")
+    key = priority(seed + epoch, 0, F.col("node"))
+    rows = labels.select("node", key.alias("key"), F.substring(key, 1, 3).alias("cell"))
+    ahead = F.coalesce(F.sum("n").over(Window.orderBy("cell").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    cells = rows.groupBy("cell").agg(F.count("*").alias("n")).select("cell", ahead.alias("ahead"))
+    place = F.col("ahead") + F.row_number().over(Window.partitionBy("cell").orderBy("key", "node")) - 1
+    return rows.join(F.broadcast(cells), "cell").select(F.floor(place / b).cast("long").alias("batch"), "node")
 
 
 def seeds(nodes: DataFrame, b: int, seed: int = 42) -> DataFrame:
@@ -71,10 +75,13 @@ def sampled_blocks(edges: DataFrame, start: DataFrame, fanouts: tuple[int, ...]
 
 
 def sampled_with_replacement(edges: DataFrame, start: DataFrame, fanout: int, hop: int = 1, seed: int = 42) -> DataFrame:
-    """``fanout`` draws per frontier node from its adjacency, repeats allowed."""
-    adj = edges.groupBy("dst").agg(F.array_sort(F.collect_list("src")).alias("nbrs"))
-    drawn = start.select("batch", F.col("node").alias("dst")).join(adj, "dst").select("batch", "dst", "nbrs", F.explode(F.sequence(F.lit(1), F.lit(fanout))).alias("t"))
-    return drawn.select("batch", "dst", F.element_at("nbrs", (F.pmod(F.xxhash64("batch", "dst", "t", F.lit(seed + hop)), F.size("nbrs")) + 1).cast("int")).alias("src"))
+    """``fanout`` draws per frontier node from its in-neighbours, repeats allowed: places are drawn from the degree and joined, so no hub's neighbours become one value."""
+    near = _full_hop(edges, start)
+    ranked = near.withColumn("at", F.row_number().over(Window.partitionBy("batch", "dst").orderBy("src")).cast("long"))
+    degrees = near.groupBy("batch", "dst").agg(F.count("*").alias("deg"))
+    drawn = degrees.select("batch", "dst", "deg", F.explode(F.sequence(F.lit(1), F.lit(fanout))).alias("t"))
+    drawn = drawn.select("batch", "dst", (F.pmod(F.xxhash64("batch", "dst", "t", F.lit(seed + hop)), F.col("deg")) + 1).alias("at"))
+    return drawn.join(ranked, ["batch", "dst", "at"]).select("batch", "dst", "src")
 
 
 def layer_nodes(blocks: list[DataFrame], start: DataFrame) -> DataFrame:

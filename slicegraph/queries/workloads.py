@@ -127,7 +127,7 @@ def placed_fetch(blocks, start, feats, places) -> tuple[DataFrame, DataFrame]:
         nodes = sampling._grow(nodes, block)
     here = places.select("node", F.col("part").alias("home"), F.lit(True).alias("here")).distinct()
     needed = materialise(nodes.join(home, "batch").join(here, ["node", "home"], "left").select("batch", "home", "node", F.col("here").isNull().alias("remote")), "needed")
-    moved = feats.join(needed.where("remote"), "node").select("batch", "home", "node", "x").repartition("home").select("batch", "node", "x")
+    moved = feats.join(needed.where("remote"), "node").select("batch", "home", "node", "x").repartition("home", "node").select("batch", "node", "x")
     return needed, feats.join(needed.where("not remote"), "node").select("batch", "node", "x").union(moved)
 
 

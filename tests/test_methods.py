@@ -317,3 +317,20 @@ def test_first_epoch_at_a_target(spark):
     from slicegraph.operators import metrics
 
     assert {tuple(r) for r in metrics.reached(curve, "strategy", 0.6).collect()} == {("a", 2, 2.0), ("b", None, None)}
+
+
+def test_draws_with_replacement_come_from_the_neighbours(spark):
+    edges, feats = graphs.toy(spark)
+    start = feats.select(F.lit(0).cast("long").alias("batch"), "node")
+    got = sampling.sampled_with_replacement(edges, start, 4).collect()
+    assert {(r.src, r.dst) for r in got} <= set(graphs.TOY_EDGES)
+    assert sorted(r.dst for r in got) == sorted(d for d in {d for _, d in graphs.TOY_EDGES} for _ in range(4))
+
+
+def test_rank_sums_over_many_ranges(spark):
+    from slicegraph.operators import metrics
+
+    rows = [(i * 7919 % 3 % 2, float(i * 104_729 % 97)) for i in range(400)]
+    want = np.mean([(a > b) + (a == b) / 2 for y, a in rows if y for z, b in rows if not z])
+    for ranges in (2, 16):
+        assert abs(metrics.auc(spark.createDataFrame(rows, "y int, score double"), ranges).first().auc - want) < 1e-12
