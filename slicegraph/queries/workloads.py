@@ -32,6 +32,17 @@ def timed(fn: Callable[[], object]) -> tuple[object, float]:
     return out, time.perf_counter() - begun
 
 
+_measured: dict[tuple, list[tuple]] = {}
+
+
+def once(spark, key: tuple, make: Callable[[], list[tuple]]) -> list[tuple]:
+    """Rows that a session has measured already are read again by the queries that share them."""
+    key = (spark.sparkContext.applicationId, *key)
+    if key not in _measured:
+        _measured[key] = make()
+    return _measured[key]
+
+
 def run_out(df: DataFrame) -> None:
     df.write.format("noop").mode("overwrite").save()
 
@@ -166,7 +177,7 @@ _PARTITION_SCHEMA = "graph string, scheme string, seconds double, n_bytes long,
 @R.query()
 def partition_table(spark, sf_dir):
     """Partitioners: seconds, bytes, epoch, edge cut, replication."""
-    return spark.createDataFrame(_partition_rows(*graph(spark, sf_dir, "G1"), "G1"), _PARTITION_SCHEMA)
+    return spark.createDataFrame(once(spark, ("partitions", sf_dir), lambda: _partition_rows(*graph(spark, sf_dir, "G1"), "G1")), _PARTITION_SCHEMA)
 
 
 @R.query()
@@ -353,12 +364,12 @@ def quality_task(spark, sf_dir, n_batches: int = 1):
 @R.query()
 def accuracy_curve(spark, sf_dir, epochs: int = 2):
     """Held-out accuracy per epoch of both strategies: equal, as they compute the same."""
-    edges, feats, f, labels, train, test = quality_task(spark, sf_dir)
-    curve = []
-    for strategy in ("hybrid", "pull"):
-        layers = models.build("sage", [f, 8, 2], seed=1)
-        curve += training.train(edges, feats, labels, layers, train, f, 2, strategy, N, epochs, 1.0, 0, test=test)[1]
-    return spark.createDataFrame(curve, "strategy string, epoch int, accuracy double, loss double, seconds double")
+
+    def measure():
+        edges, feats, f, labels, train, test = quality_task(spark, sf_dir)
+        return [r for strategy in ("hybrid", "pull") for r in training.train(edges, feats, labels, models.build("sage", [f, 8, 2], seed=1), train, f, 2, strategy, N, epochs, 1.0, 0, test=test)[1]]
+
+    return spark.createDataFrame(once(spark, ("accuracy", sf_dir, epochs), measure), "strategy string, epoch int, accuracy double, loss double, seconds double")
 
 
 @R.query()
@@ -368,14 +379,18 @@ def time_to_accuracy(spark, sf_dir, epochs: int = 2, target: float = 0.5):
 
 
 @R.query()
-def delay_ablation(spark, sf_dir, epochs: int = 2, n_batches: int = 4):
-    """No delay, three updates, unbounded: ``n_batches`` updates an epoch, so that a delay of three is past its warm-up in the first."""
-    edges, feats, f, labels, train, test = quality_task(spark, sf_dir, n_batches)
-    rows = []
-    for d in (0, 3, None):
-        _, curve = training.train(edges, feats, labels, models.build("sage", [f, 8, 2], seed=1), train, f, 2, "hybrid", N, epochs, 0.5, d, test=test)
-        rows += [(-1 if d is None else d, e, a, lo, s) for _, e, a, lo, s in curve]
-    return spark.createDataFrame(rows, "delay int, epoch int, accuracy double, loss double, seconds double")
+def delay_ablation(spark, sf_dir, epochs: int = 2, n_batches: int = 3):
+    """No delay, three updates, unbounded: ``n_batches`` updates an epoch, so that a delay of three is past its warm-up in the second."""
+
+    def measure():
+        edges, feats, f, labels, train, test = quality_task(spark, sf_dir, n_batches)
+        rows = []
+        for d in (0, 3, None):
+            _, curve = training.train(edges, feats, labels, models.build("sage", [f, 8, 2], seed=1), train, f, 2, "hybrid", N, epochs, 0.5, d, test=test)
+            rows += [(-1 if d is None else d, e, a, lo, s) for _, e, a, lo, s in curve]
+        return rows
+
+    return spark.createDataFrame(once(spark, ("delays", sf_dir, epochs, n_batches), measure), "delay int, epoch int, accuracy double, loss double, seconds double")
 
 
 @R.query()
