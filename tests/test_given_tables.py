@@ -30,3 +30,8 @@ def equals_sql(spark, sf, name):
 def test_cost_rounds(spark, sf, tmp_path):
     needs_a_table(spark, tmp_path, "cost_rounds")
     equals_sql(spark, sf, "cost_rounds")
+
+
+def test_cte_recursive(spark, sf, tmp_path):
+    needs_a_table(spark, tmp_path, "cte_recursive")
+    equals_sql(spark, sf, "cte_recursive")
