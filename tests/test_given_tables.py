@@ -35,3 +35,8 @@ def test_cost_rounds(spark, sf, tmp_path):
 def test_cte_recursive(spark, sf, tmp_path):
     needs_a_table(spark, tmp_path, "cte_recursive")
     equals_sql(spark, sf, "cte_recursive")
+
+
+def test_delayed_sgd(spark, sf, tmp_path):
+    needs_a_table(spark, tmp_path, "delayed_sgd")
+    equals_sql(spark, sf, "delayed_sgd")
