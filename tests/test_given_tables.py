@@ -40,3 +40,14 @@ def test_cte_recursive(spark, sf, tmp_path):
 def test_delayed_sgd(spark, sf, tmp_path):
     needs_a_table(spark, tmp_path, "delayed_sgd")
     equals_sql(spark, sf, "delayed_sgd")
+
+
+def test_edge_generator(spark, sf, tmp_path):
+    needs_a_table(spark, tmp_path, "edge_generator")
+    rows = QUERIES["edge_generator"](spark, sf).collect()
+    lines = {r.l_partkey: r["count"] for r in spark.read.parquet(f"{sf}/lineitem.parquet").groupBy("l_partkey").count().collect()}
+    assert {r.l_partkey: r.n_lines for r in rows} == lines and len(rows) == len(lines)
+    got = {r.l_partkey: r.n_drawn for r in rows}
+    assert sum(got.values()) == sum(lines.values()) and set(lines) == set(range(max(lines) + 1))
+    low = sorted(got)[: len(got) // 4]
+    assert sum(got[v] for v in low) > 0.45 * sum(got.values())  # half of a square law lies below a quarter
