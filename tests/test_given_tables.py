@@ -51,3 +51,8 @@ def test_edge_generator(spark, sf, tmp_path):
     assert sum(got.values()) == sum(lines.values()) and set(lines) == set(range(max(lines) + 1))
     low = sorted(got)[: len(got) // 4]
     assert sum(got[v] for v in low) > 0.45 * sum(got.values())  # half of a square law lies below a quarter
+
+
+def test_graph_skewed(spark, sf, tmp_path):
+    needs_a_table(spark, tmp_path, "graph_skewed")
+    equals_sql(spark, sf, "graph_skewed")
