@@ -56,3 +56,8 @@ def test_edge_generator(spark, sf, tmp_path):
 def test_graph_skewed(spark, sf, tmp_path):
     needs_a_table(spark, tmp_path, "graph_skewed")
     equals_sql(spark, sf, "graph_skewed")
+
+
+def test_graph_toy(spark, sf, tmp_path):
+    needs_a_table(spark, tmp_path, "graph_toy")
+    equals_sql(spark, sf, "graph_toy")
