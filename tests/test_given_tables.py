@@ -61,3 +61,8 @@ def test_graph_skewed(spark, sf, tmp_path):
 def test_graph_toy(spark, sf, tmp_path):
     needs_a_table(spark, tmp_path, "graph_toy")
     equals_sql(spark, sf, "graph_toy")
+
+
+def test_graph_self_loops(spark, sf, tmp_path):
+    needs_a_table(spark, tmp_path, "graph_self_loops")
+    equals_sql(spark, sf, "graph_self_loops")
