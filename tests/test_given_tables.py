@@ -66,3 +66,19 @@ def test_graph_toy(spark, sf, tmp_path):
 def test_graph_self_loops(spark, sf, tmp_path):
     needs_a_table(spark, tmp_path, "graph_self_loops")
     equals_sql(spark, sf, "graph_self_loops")
+
+
+def test_execution_trace(spark, sf, tmp_path):
+    needs_a_table(spark, tmp_path, "execution_trace")
+    near = {}
+    for r in graphs.trade(spark, sf).where(F.col("src") != F.col("dst")).collect():
+        near.setdefault(r.dst, set()).add(r.src)
+    want = {}
+    for v in range(4):
+        one = near[v] | {v}
+        two = one.union(*(near.get(u, set()) for u in one))
+        steps = {("hybrid", 1, "block pushed"): sum(len(near.get(u, set())) for u in one), ("hybrid", 3, "merged"): len(one), ("pull", 1, "features fetched"): len(two)}
+        steps[("hybrid", 2, "partials")] = 4 * (steps[("hybrid", 1, "block pushed")] + len(one))
+        steps |= {("hybrid", 5, "embeddings"): 1, ("pull", 2, "embeddings"): 1}
+        want |= {(*k, v): n for k, n in steps.items()}
+    assert {(r.strategy, r.step, r.what, r.machine): r.n_rows for r in QUERIES["execution_trace"](spark, sf).collect()} == want
