@@ -334,3 +334,24 @@ def test_rank_sums_over_many_ranges(spark):
     want = np.mean([(a > b) + (a == b) / 2 for y, a in rows if y for z, b in rows if not z])
     for ranges in (2, 16):
         assert abs(metrics.auc(spark.createDataFrame(rows, "y int, score double"), ranges).first().auc - want) < 1e-12
+
+
+def test_collapsed_propagation_makes_only_what_the_seeds_need(spark):
+    """Nodes away from the seeds add nothing, whole-graph degrees still weigh, and a node without edges keeps its self term."""
+    pairs = [(0, 1), (1, 2), (2, 3), (3, 4), (1, 4)] + [(v, v + 1) for v in range(10, 400)]
+    edges = spark.createDataFrame([e for a, b in pairs for e in ((a, b), (b, a))], "src long, dst long")
+    x = {v: [float((v * k) % 5) for k in range(1, 5)] for v in [*range(5), *range(10, 401), 999]}
+    feats = spark.createDataFrame([(v, c) for v, c in x.items()], "node long, x array<double>")
+    start = spark.createDataFrame([(0, 0), (0, 999)], "batch long, node long")
+    near = {v: {v} for v in x}
+    for a, b in pairs:
+        near[a].add(b)
+        near[b].add(a)
+    step = lambda h: {v: sum(np.array(h[u]) / np.sqrt(len(near[u]) * len(near[v])) for u in near[v]) for v in near}
+    w = models.dyadic_weights(4, 3, 1)
+    want = {v: c @ w for v, c in step(step(x)).items()}
+    df = execution.collapsed(edges, feats, start, w, 2, 2)
+    got = vectors(df)
+    assert set(got) == {0, 999} and all(np.allclose(got[v], want[v]) for v in got)
+    read = [f for f in df.inputFiles() if "/terms-" in f]
+    assert spark.read.parquet(*read).count() < 40  # of 1583 in the whole graph for a propagation
