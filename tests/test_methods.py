@@ -355,3 +355,21 @@ def test_collapsed_propagation_makes_only_what_the_seeds_need(spark):
     assert set(got) == {0, 999} and all(np.allclose(got[v], want[v]) for v in got)
     read = [f for f in df.inputFiles() if "/terms-" in f]
     assert spark.read.parquet(*read).count() < 40  # of 1583 in the whole graph for a propagation
+
+
+@pytest.mark.parametrize("kind", ["gcn", "sage"])
+def test_a_whole_graph_too_large_to_ship_joins_its_edges_once_a_layer(spark, kind):
+    edges, feats = graphs.toy(spark)
+    layers = models.build(kind, [4, 3, 2], seed=5)
+    blocks, start = execution.full_blocks(edges, feats, 2)
+    x = {r.node: np.array(r.x) for r in feats.collect()}
+    want, _ = training.dense([[(r.dst, r.src, r.a, r.b) for r in t.collect()] for t in execution.all_terms(blocks, start, layers)], x, layers, sorted(x))
+    seen = []
+    plain, execution.materialise = execution.materialise, lambda df, tag: (seen.append((tag, df.columns)), plain(df, tag))[1]
+    try:
+        got = vectors(execution.full_graph(edges, feats, layers, 2, 4, most=0))
+    finally:
+        execution.materialise = plain
+    assert set(got) == set(want) and all(np.allclose(got[v], want[v]) for v in want)
+    # What meets the edges is products of the layer's width.
+    assert [len([c for c in cols if c[0] == "q"]) for tag, cols in seen if tag == "products"] == [3, 2]
