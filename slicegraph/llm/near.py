@@ -3,7 +3,7 @@
 Items with equal sets are one class.  A band's bucket compares its members with
 pivots only: the least member in the first round, then sixteen times as many in every
 further round, and only across components found so far.  The signature is verified inside that join, by a bit of
-each of up to 128 minima, and with it set sizes and 256 parity bits, so the join makes rows of likely pairs alone.  A round's links merge
+each of up to 128 minima, and with it set sizes and parity bits, so the join makes rows of likely pairs alone.  A round's links merge
 components, so a big group of copies is over after a few rounds, while in the end each two
 members of a bucket have been compared or are known to be connected: no link between
 different sets that share a bucket is lost and no bucket is expanded into all its pairs.
@@ -13,6 +13,8 @@ from __future__ import annotations
 
 import math
 from collections.abc import Callable, Iterator
+from functools import reduce
+from operator import add
 
 import numpy as np
 import pyarrow as pa
@@ -43,13 +45,19 @@ def _width(kind: DataType) -> int:
     raise TypeError(f"{kind} has no fixed width")
 
 
-#: Columns of the sketch: two words of minhash bits, four of shingle parities.
-SKETCH = ["s1", "s2", "p1", "p2", "p3", "p4"]
+#: Parity bits of a document's set: few enough shingles share one that sets of a thousand, too, are told apart.
+PARITY = 1024
 
 
-def signatures(rows: DataFrame, column: str, k: int, bands: int, per_band: int, lower: bool) -> DataFrame:
+def sketch_columns(minima: int, parity: int) -> list[str]:
+    """Columns of the sketch: a word for each 64 of up to 128 minhash bits, one for each 64 parity bits."""
+    return [f"s{i + 1}" for i in range(-(-min(128, minima) // 64))] + [f"p{i + 1}" for i in range(parity // 64)]
+
+
+def signatures(rows: DataFrame, column: str, k: int, bands: int, per_band: int, lower: bool, parity: int = PARITY) -> DataFrame:
     """``rows`` without ``column``, with n (distinct shingles), fp1, fp2 (the set's fingerprint), keys and the sketch; a set without shingles has no keys."""
-    hasher = tx.MinHash(bands, per_band)
+    hasher, told = tx.MinHash(bands, per_band), sketch_columns(bands * per_band, parity)
+    words = len(told) - parity // 64
     others = [c for c in rows.columns if c != column]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -59,16 +67,16 @@ def signatures(rows: DataFrame, column: str, k: int, bands: int, per_band: int,
                 grams = tx.windows(h, k)
                 sets = [tx.shingle_set(h, grams, k, a, b) for a, b in zip(at[:-1], at[1:], strict=True)]
                 prints = [tx.fingerprint(s) for s in sets]
-                keys, sketch = [np.zeros(0, np.int64)] * len(sets), np.zeros((len(SKETCH), len(sets)), np.int64)
+                keys, sketch = [np.zeros(0, np.int64)] * len(sets), np.zeros((len(told), len(sets)), np.int64)
                 for i, s in enumerate(sets):
                     if len(s):
                         m = hasher.signature(s)
-                        keys[i], sketch[:, i] = hasher.keys(m), (*hasher.bits(m), *tx.parities(s))
+                        keys[i], sketch[:, i] = hasher.keys(m), (*hasher.bits(m)[:words], *tx.parities(s, parity))
                 made = [pa.array([len(s) for s in sets], pa.int64()), *(pa.array([p[j] for p in prints], pa.int64()) for j in (0, 1)), pa.array(keys, pa.list_(pa.int64())), *map(pa.array, sketch)]
-                yield pa.RecordBatch.from_arrays([batch.column(batch.schema.names.index(c)) for c in others] + made, [*others, "n", "fp1", "fp2", "keys", *SKETCH])
+                yield pa.RecordBatch.from_arrays([batch.column(batch.schema.names.index(c)) for c in others] + made, [*others, "n", "fp1", "fp2", "keys", *told])
 
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema if f.name != column)
-    return rows.mapInArrow(run, f"{schema}, n long, fp1 long, fp2 long, keys array<long>, " + ", ".join(f"{c} long" for c in SKETCH))
+    return rows.mapInArrow(run, f"{schema}, n long, fp1 long, fp2 long, keys array<long>, " + ", ".join(f"{c} long" for c in told))
 
 
 def shingles(rows: DataFrame, column: str, k: int, lower: bool) -> DataFrame:
@@ -131,21 +139,22 @@ def far_bits(percent: int, minima: int, miss: float = 1e-9) -> int:
     return limit
 
 
-def _near_enough(percent: int, minima: int, other: str) -> Column:
+def _near_enough(percent: int, minima: int, sketch: list[str], other: str) -> Column:
     """Whether a row's size and sketch leave room for a link with the one whose columns begin with ``other``.
 
     The parity bits of two sets differ in no more places than the sets do, so that test loses nothing.
     """
-    differ = [F.bit_count(F.col(c).bitwiseXOR(F.col(other + c))) for c in SKETCH]
+    differ = {kind: reduce(add, (F.bit_count(F.col(c).bitwiseXOR(F.col(other + c))) for c in sketch if c[0] == kind)) for kind in "sp"}
     n, m = F.col("n"), F.col(f"{other}n")
-    return (100 * F.least(n, m) >= percent * F.greatest(n, m)) & ((100 + percent) * sum(differ[3:], differ[2]) <= (100 - percent) * (n + m)) & (differ[0] + differ[1] <= far_bits(percent, minima))
+    return (100 * F.least(n, m) >= percent * F.greatest(n, m)) & (differ["s"] <= far_bits(percent, minima)) & ((100 + percent) * differ["p"] <= (100 - percent) * (n + m))
 
 
-def link(items: DataFrame, sets_of: Callable[[DataFrame], DataFrame], percent: int, minima: int) -> DataFrame:
-    """Components of ``items(id, n, fp1, fp2, keys)`` with a sketch of ``minima`` minima: (fp1, fp2, n, rep, component), a row per distinct non-empty set.
+def link(items: DataFrame, sets_of: Callable[[DataFrame], DataFrame], percent: int, minima: int, parity: int = PARITY) -> DataFrame:
+    """Components of ``items(id, n, fp1, fp2, keys)`` with a sketch of ``minima`` minima and ``parity`` bits: (fp1, fp2, n, rep, component), a row per distinct non-empty set.
 
     ``sets_of(ids)`` gives (id, hashes) for the items of ``ids(id)``; component is the least ``id`` reachable.
     """
+    sketch = sketch_columns(minima, parity)
     full = items.where("n > 0")
     classes = materialise(full.groupBy("fp1", "fp2", "n").agg(F.min("id").alias("rep")), "classes")
     reps = items.join(classes.select(F.col("rep").alias("id")), "id", "left_semi")
@@ -153,15 +162,15 @@ def link(items: DataFrame, sets_of: Callable[[DataFrame], DataFrame], percent: i
     slim = reps.select("id", F.explode("keys").alias("bucket"))
     shared = slim.groupBy("bucket").agg(F.count("*").alias("m")).where("m > 1").select("bucket")
     slim = materialise(slim.join(shared, "bucket"), "slim")
-    members = materialise(slim.join(items.select("id", "n", *SKETCH), "id").withColumn("component", F.col("id")), "buckets")
+    members = materialise(slim.join(items.select("id", "n", *sketch), "id").withColumn("component", F.col("id")), "buckets")
     discard(slim)
-    known, labels, width = ["id", "component", "n", *SKETCH], None, 1
+    known, labels, width = ["id", "component", "n", *sketch], None, 1
     while True:
         # A bucket whose members are all connected is over; pivots have met all others and leave.
         slot = F.pmod(F.xxhash64("id", F.lit(width)), F.lit(width))
         pivots = members.groupBy("bucket", slot.alias("slot")).agg(F.min(F.struct(*known)).alias("p"))
         other = pivots.select(F.col("bucket").alias("at"), *(F.col(f"p.{c}").alias(f"v{c}") for c in known))
-        met = members.join(other, (F.col("bucket") == F.col("at")) & (F.col("component") != F.col("vcomponent")) & _near_enough(percent, minima, "v"))
+        met = members.join(other, (F.col("bucket") == F.col("at")) & (F.col("component") != F.col("vcomponent")) & _near_enough(percent, minima, sketch, "v"))
         pairs = materialise(met.select(F.greatest("id", "vid").alias("u"), F.least("id", "vid").alias("v")).distinct(), "likely")
         found = False
         if not pairs.isEmpty():

@@ -21,6 +21,10 @@ from slicegraph.llm import text as tx
 from slicegraph.plans.shared import discard, materialise
 
 
+#: Parity bits of a unit's set, which is small.
+PARITY = 128
+
+
 def tune(percent: int, per_band: int = 3, recall: float = 0.99995) -> int:
     """The fewest bands that find a pair at the threshold with probability ``recall``."""
     return int(np.ceil(np.log(1 - recall) / np.log(1 - (percent / 100) ** per_band)))
@@ -57,8 +61,9 @@ def _units(data: np.ndarray, offsets: np.ndarray, begin: np.ndarray, end: np.nda
 
 def _cut(docs: DataFrame, k: int, bands: int, per_band: int, unit_words: int, band_words: int) -> DataFrame:
     """Units: doc_id, row, first, words, start, end (code points), n, fp1, fp2, keys and the sketch."""
-    hasher = tx.MinHash(bands, per_band)
-    fields = [("doc_id", pa.int64()), ("row", pa.int64()), ("first", pa.int32()), ("words", pa.int32()), ("start", pa.int32()), ("end", pa.int32()), ("n", pa.int64()), ("fp1", pa.int64()), ("fp2", pa.int64()), ("keys", pa.list_(pa.int64())), *((c, pa.int64()) for c in near.SKETCH)]
+    hasher, sketched = tx.MinHash(bands, per_band), near.sketch_columns(bands * per_band, PARITY)
+    minhash_words = len(sketched) - PARITY // 64
+    fields = [("doc_id", pa.int64()), ("row", pa.int64()), ("first", pa.int32()), ("words", pa.int32()), ("start", pa.int32()), ("end", pa.int32()), ("n", pa.int64()), ("fp1", pa.int64()), ("fp2", pa.int64()), ("keys", pa.list_(pa.int64())), *((c, pa.int64()) for c in sketched)]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
@@ -80,14 +85,14 @@ def _cut(docs: DataFrame, k: int, bands: int, per_band: int, unit_words: int, ba
                     sums.append((total[stop - k + 1] - total[first]).view(np.int64))
                 n = (stop - first - k + 1).astype(np.int64)
                 long = np.flatnonzero(lines & (stop - first >= band_words))
-                counts, sketch = np.zeros(len(first), np.int64), np.zeros((len(near.SKETCH), len(first)), np.int64)
+                counts, sketch = np.zeros(len(first), np.int64), np.zeros((len(sketched), len(first)), np.int64)
                 flat = np.zeros(0, np.int64)
                 if len(long):
                     starts = np.cumsum(n[long]) - n[long]
                     held, n[long] = tx.distinct(grams[np.repeat(first[long] - starts, n[long]) + np.arange(n[long].sum())], starts)
                     minima = hasher.signatures(held, np.cumsum(n[long]) - n[long])
                     flat, counts[long] = hasher.keys(minima).reshape(-1), bands
-                    sketch[:2, long], sketch[2:, long] = hasher.bits(minima), tx.parities_of(held, n[long]).T
+                    sketch[:minhash_words, long], sketch[minhash_words:, long] = hasher.bits(minima)[:minhash_words], tx.parities_of(held, n[long], bits=PARITY).T
                 keys = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(counts))), pa.int32()), pa.array(flat, pa.int64()))
                 points = np.concatenate(([0], np.cumsum((data & 0xC0) != 0x80)))
                 d = doc[first]
@@ -100,7 +105,7 @@ def _cut(docs: DataFrame, k: int, bands: int, per_band: int, unit_words: int, ba
                 yield pa.RecordBatch.from_arrays([c if isinstance(c, pa.Array) else pa.array(c, t) for c, (_, t) in zip(columns, fields, strict=True)], [n for n, _ in fields])
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.monotonically_increasing_id().alias("row"), "text")
-    return rows.mapInArrow(run, "doc_id long, row long, first int, words int, start int, end int, n long, fp1 long, fp2 long, keys array<long>, " + ", ".join(f"{c} long" for c in near.SKETCH))
+    return rows.mapInArrow(run, "doc_id long, row long, first int, words int, start int, end int, n long, fp1 long, fp2 long, keys array<long>, " + ", ".join(f"{c} long" for c in sketched))
 
 
 def repeats(docs: DataFrame, k: int = 5, percent: int = 80, per_band: int = 3, unit_words: int = 6, least_run: int = 16, gap: int = 12) -> DataFrame:
@@ -123,7 +128,7 @@ def repeats(docs: DataFrame, k: int = 5, percent: int = 80, per_band: int = 3, u
         sets = _line_sets(texts, k, unit_words, band_words)
         return sets.join(near.sized(wanted.select("id", "n", "fp1", "fp2")), ["fp1", "fp2", "n"]).select("id", "hashes").dropDuplicates(["id"])
 
-    linked = near.link(lines.select("id", "n", "fp1", "fp2", "keys", *near.SKETCH), sets_of, percent, bands * per_band)
+    linked = near.link(lines.select("id", "n", "fp1", "fp2", "keys", *near.sketch_columns(bands * per_band, PARITY)), sets_of, percent, bands * per_band, PARITY)
     several = linked.groupBy("component").agg(F.count("*").alias("members")).where("members > 1").select("component")
     alike = materialise(linked.join(several, "component").select(*key, "component"), "alike")
     repeated = exact.union(alike.select(*key)).distinct().join(alike, key, "left").withColumn("component", F.coalesce("component", F.xxhash64(*key)))

@@ -157,9 +157,9 @@ class MinHash:
         return mix((rows * _STEP[: self.rows]).sum(axis=-1, dtype=np.uint64) ^ self.salt).view(np.int64)
 
 
-def parities(shingles: np.ndarray) -> np.ndarray:
-    """256 bits, each whether an odd number of shingles falls to it: two sets' bits differ in at most as many places as the sets do."""
-    return np.packbits((np.bincount((shingles & np.uint64(255)).astype(np.int64), minlength=256) & 1).astype(bool)).view(np.int64)
+def parities(shingles: np.ndarray, bits: int = 256) -> np.ndarray:
+    """``bits`` (a power of two), each whether an odd number of shingles falls to it: two sets' bits differ in at most as many places as the sets do."""
+    return np.packbits((np.bincount((shingles & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1).astype(bool)).view(np.int64)
 
 
 def distinct(values: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -173,13 +173,13 @@ def distinct(values: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.nda
     return values[kept], np.bincount(which[kept].astype(np.int64), minlength=len(starts))
 
 
-def parities_of(shingles: np.ndarray, counts: np.ndarray, step: int = 4096) -> np.ndarray:
+def parities_of(shingles: np.ndarray, counts: np.ndarray, step: int = 4096, bits: int = 256) -> np.ndarray:
     """:func:`parities` of sets that lie one behind the other, a row each."""
-    ends, out = np.concatenate(([0], np.cumsum(counts))), np.empty((len(counts), 4), np.int64)
+    ends, out = np.concatenate(([0], np.cumsum(counts))), np.empty((len(counts), bits // 64), np.int64)
     for i in range(0, len(counts), step):
         part = counts[i : i + step]
-        at = np.repeat(np.arange(len(part)), part) * 256 + (shingles[ends[i] : ends[i + len(part)]] & np.uint64(255)).astype(np.int64)
-        odd = (np.bincount(at, minlength=len(part) * 256) & 1).astype(bool).reshape(-1, 256)
+        at = np.repeat(np.arange(len(part)), part) * bits + (shingles[ends[i] : ends[i + len(part)]] & np.uint64(bits - 1)).astype(np.int64)
+        odd = (np.bincount(at, minlength=len(part) * bits) & 1).astype(bool).reshape(-1, bits)
         out[i : i + step] = np.packbits(odd, axis=1).view(np.int64)
     return out
 

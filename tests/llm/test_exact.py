@@ -16,7 +16,7 @@ from hypothesis import strategies as st
 from tokenizers import Tokenizer
 
 import corpus_pipeline
-from slicegraph.llm import chat, components, decontaminate, html, langid, near, packing, quality, queries, secrets, substring, tokens, wavelet
+from slicegraph.llm import chat, components, decontaminate, html, langid, near, neardup, packing, quality, queries, secrets, substring, tokens, wavelet
 from slicegraph.llm import text as tx
 
 
@@ -353,3 +353,23 @@ def test_lines_that_differ_in_a_number_are_different(spark):
     same = [(i, f"own {i}\nthe common line", None if i < 7 else "") for i in range(10)]
     gone = {r.doc_id: r.n_lines_removed for r in quality.rules(spark.createDataFrame(same, "doc_id long, text string, source string")).collect()}
     assert gone == {i: int(i < 7) for i in range(10)}
+
+
+def test_long_unlike_sets_of_one_bucket_do_not_reach_the_full_check(spark, monkeypatch):
+    """Documents that share 71 % of 396 shingles meet in buckets at a limit of 80 %; their parities tell them apart."""
+    base, reached, confirmed = [f"w{i}" for i in range(400)], [], near._confirmed
+    rows = [(d, " ".join([*base[: 50 * d], *(f"d{d}x{i}" for i in range(30)), *base[50 * d + 30 :]])) for d in range(1, 7)]
+    rows += [(7, rows[0][1] + " end")]
+    monkeypatch.setattr(near, "_confirmed", lambda pairs, *more: reached.append(pairs.count()) or confirmed(pairs, *more))
+    got = {r.doc_id: r.component_id for r in neardup.classes(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {d: d for d in range(1, 7)} | {7: 1} and sum(reached) == 1
+
+
+def test_wide_parities_differ_no_more_than_the_sets():
+    rng = np.random.default_rng(5)
+    for n in (3, 80, 1500):
+        a, b = (np.unique(rng.integers(0, 2 * n, n).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) for _ in range(2))
+        for bits in (128, 256, near.PARITY):
+            differ = int(np.bitwise_count((tx.parities(a, bits) ^ tx.parities(b, bits)).view(np.uint64)).sum())
+            assert differ <= len(np.setxor1d(a, b)) and len(tx.parities(a, bits)) == bits // 64
+            assert (tx.parities_of(np.concatenate((a, b)), np.array([len(a), len(b)]), 1, bits) == [tx.parities(a, bits), tx.parities(b, bits)]).all()
