@@ -373,3 +373,22 @@ def test_a_whole_graph_too_large_to_ship_joins_its_edges_once_a_layer(spark, kin
     assert set(got) == set(want) and all(np.allclose(got[v], want[v]) for v in want)
     # What meets the edges is products of the layer's width.
     assert [len([c for c in cols if c[0] == "q"]) for tag, cols in seen if tag == "products"] == [3, 2]
+
+
+def test_link_prediction_moves_edges_once_and_no_vectors(spark, sf):
+    """No exchange carries a vector, pairs are exchanged by their source alone, and scores are those of the plain joins."""
+    got = M.R.queries["link_prediction"](spark, sf)
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange hashpartitioning(src") == 1 and "Exchange hashpartitioning(dst" not in plan
+    edges, z = graphs.co_purchase(spark, sf), features.part_features(spark, sf)
+    negative = training.negatives(edges, M.part_nodes(spark, sf), 1)
+    plain = training.score_pairs(z, edges.select("src", "dst", F.lit(1).alias("y")).union(negative.select("src", "dst", F.lit(0))), 0)
+    assert got.columns == plain.columns and got.exceptAll(plain).isEmpty() and plain.exceptAll(got).isEmpty()
+
+
+def test_labelled_pairs_of_repeated_edges(spark):
+    edges = spark.createDataFrame([(0, 1), (0, 1), (1, 0), (2, 2), (5, 9)], "src long, dst long")
+    nodes = spark.range(10).withColumnRenamed("id", "node")
+    want = {(r.src, r.dst, 1) for r in edges.collect()} | {(r.src, r.dst, 0) for r in training.negatives(edges.distinct(), nodes, 3).collect()}
+    got = [tuple(r) for r in training.labelled_pairs(edges, nodes, 3).collect()]
+    assert len(got) == len(set(got)) and set(got) == want
