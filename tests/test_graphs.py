@@ -1,5 +1,7 @@
 """Graphs on the given tables against brute force."""
 
+import random
+
 from slicegraph.operators import graphs
 
 
@@ -19,3 +21,21 @@ def test_shared_rare_words_by_brute_force(spark, tmp_path):
         ids = sorted(i for i, _, s in rows if s == source)
         want |= {p for a, b in zip(ids, ids[1:]) for p in ((a, b), (b, a))}
     assert got == sorted(want)
+
+
+def test_triangles_by_colours_move_no_wedge(spark):
+    """A hub, a clique, loops and edges given twice or both ways; tasks of one colour, and of many."""
+    rng = random.Random(3)
+    pairs = [(rng.randrange(60), rng.randrange(60)) for _ in range(500)] + [(7, i) for i in range(60)] + [(a * 10**12, b * 10**12) for a in range(1, 9) for b in range(1, 9)]
+    near = {}
+    for a, b in pairs:
+        if a != b:
+            near.setdefault(a, set()).add(b)
+            near.setdefault(b, set()).add(a)
+    want = {a: n for a in near if (n := sum(1 for b in near[a] if b > a for c in near[a] & near[b] if c > b))}
+    edges = spark.createDataFrame(pairs, "src long, dst long")
+    for most in (1_000_000, 60):
+        found = graphs.triangles(edges, most) if most == 60 else graphs.triangles(edges)
+        assert {r.a: r.n_triangles for r in found.collect()} == want
+        assert "Join" not in found._jdf.queryExecution().executedPlan().toString()
+    assert graphs.triangles(edges.where("src < 0")).isEmpty()
