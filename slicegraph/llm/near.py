@@ -1,7 +1,7 @@
 """Near duplicates of shingle sets: MinHash bands, signature check, exact check, components.
 
 Items with equal sets are one class.  A band's bucket compares its members with
-pivots only: the least member in the first round, then sixteen times as many in every
+pivots only: the least member in the first round, sixteen in the second, then many times as many (sixteen, 64 for units) in every
 further round, and only across components found so far.  The signature is verified inside that join, by a bit of
 each of up to 128 minima, and with it set sizes and parity bits, so the join makes rows of likely pairs alone.  A round's links merge
 components, so a big group of copies is over after a few rounds, while in the end each two
@@ -18,7 +18,7 @@ from operator import add
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import BooleanType, DataType, NumericType, StructType
 
@@ -154,7 +154,6 @@ def link(items: DataFrame, sets_of: Callable[[DataFrame], DataFrame], percent: i
 
     ``sets_of(ids)`` gives (id, hashes) for the items of ``ids(id)``; component is the least ``id`` reachable.
     """
-    sketch = sketch_columns(minima, parity)
     full = items.where("n > 0")
     classes = materialise(full.groupBy("fp1", "fp2", "n").agg(F.min("id").alias("rep")), "classes")
     reps = items.join(classes.select(F.col("rep").alias("id")), "id", "left_semi")
@@ -162,8 +161,35 @@ def link(items: DataFrame, sets_of: Callable[[DataFrame], DataFrame], percent: i
     slim = reps.select("id", F.explode("keys").alias("bucket"))
     shared = slim.groupBy("bucket").agg(F.count("*").alias("m")).where("m > 1").select("bucket")
     slim = materialise(slim.join(shared, "bucket"), "slim")
-    members = materialise(slim.join(items.select("id", "n", *sketch), "id").withColumn("component", F.col("id")), "buckets")
+    members = materialise(slim.join(items.select("id", "n", *sketch_columns(minima, parity)), "id").withColumn("component", F.col("id")), "buckets")
+    discard(slim)
+    labels = _connected(members, sets_of, percent, minima, parity)
+    if labels is None:
+        return classes.withColumn("component", F.col("rep"))
+    return classes.join(labels.withColumnRenamed("id", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
+
+
+def link_classes(items: DataFrame, sets_of: Callable[[DataFrame], DataFrame], percent: int, minima: int, parity: int = PARITY) -> DataFrame | None:
+    """Components of ``items(id, n, keys)`` with a sketch, as in :func:`link`, where rows with equal ``id`` are copies of each other: (id, component) of every id with a link.
+
+    None without links.  A key is exchanged once, with its id; buckets of the same members are one bucket.
+    """
+    held = items.select("id", F.explode("keys").alias("key")).repartition("key").dropDuplicates(["key", "id"])
+    of_key = Window.partitionBy("key")
+    told = held.select("id", F.count("*").over(of_key).alias("m"), *(F.bit_xor(F.xxhash64("id", F.lit(i))).over(of_key).alias(f"x{i}") for i in (1, 2)))
+    slim = materialise(told.where("m > 1").select(F.xxhash64("m", "x1", "x2").alias("bucket"), "id").distinct(), "slim")
+    wanted = items.select("id", "n", *sketch_columns(minima, parity)).join(sized(slim.select("id").distinct()), "id", "left_semi").dropDuplicates(["id"])
+    members = materialise(slim.join(wanted, "id").withColumn("component", F.col("id")), "buckets")
     discard(slim)
+    return _connected(members, sets_of, percent, minima, parity, 64)
+
+
+def _connected(members: DataFrame, sets_of: Callable[[DataFrame], DataFrame], percent: int, minima: int, parity: int, wider: int = 16) -> DataFrame | None:
+    """(id, component) of every id with a link, from the written ``members(bucket, id, component, n)`` with their sketch, which are removed; None without links.
+
+    The second round has sixteen pivots a bucket, every further one ``wider`` times as many.
+    """
+    sketch = sketch_columns(minima, parity)
     known, labels, width = ["id", "component", "n", *sketch], None, 1
     while True:
         # A bucket whose members are all connected is over; pivots have met all others and leave.
@@ -191,8 +217,6 @@ def link(items: DataFrame, sets_of: Callable[[DataFrame], DataFrame], percent: i
         discard(old)
         if members.isEmpty():
             break
-        width *= 16
+        width *= 16 if width == 1 else wider
     discard(members)
-    if labels is None:
-        return classes.withColumn("component", F.col("rep"))
-    return classes.join(labels.withColumnRenamed("id", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
+    return labels

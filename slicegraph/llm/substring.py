@@ -21,10 +21,6 @@ from slicegraph.llm import text as tx
 from slicegraph.plans.shared import discard, materialise
 
 
-#: Parity bits of a unit's set, which is small.
-PARITY = 128
-
-
 def tune(percent: int, per_band: int = 3, recall: float = 0.99995) -> int:
     """The fewest bands that find a pair at the threshold with probability ``recall``."""
     return int(np.ceil(np.log(1 - recall) / np.log(1 - (percent / 100) ** per_band)))
@@ -60,9 +56,12 @@ def _units(data: np.ndarray, offsets: np.ndarray, begin: np.ndarray, end: np.nda
 
 
 def _cut(docs: DataFrame, k: int, bands: int, per_band: int, unit_words: int, band_words: int) -> DataFrame:
-    """Units: doc_id, row, first, words, start, end (code points), n, fp1, fp2, keys and the sketch."""
-    hasher, sketched = tx.MinHash(bands, per_band), near.sketch_columns(bands * per_band, PARITY)
-    minhash_words = len(sketched) - PARITY // 64
+    """Units: doc_id, row, first, words, start, end (code points), n, fp1, fp2, keys and the sketch.
+
+    Of the units of a batch that have the same shingles the first alone has keys and a sketch, so a very common line brings few.
+    """
+    hasher, sketched = tx.MinHash(bands, per_band), near.sketch_columns(bands * per_band, near.PARITY)
+    minhash_words = len(sketched) - near.PARITY // 64
     fields = [("doc_id", pa.int64()), ("row", pa.int64()), ("first", pa.int32()), ("words", pa.int32()), ("start", pa.int32()), ("end", pa.int32()), ("n", pa.int64()), ("fp1", pa.int64()), ("fp2", pa.int64()), ("keys", pa.list_(pa.int64())), *((c, pa.int64()) for c in sketched)]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -85,6 +84,10 @@ def _cut(docs: DataFrame, k: int, bands: int, per_band: int, unit_words: int, ba
                     sums.append((total[stop - k + 1] - total[first]).view(np.int64))
                 n = (stop - first - k + 1).astype(np.int64)
                 long = np.flatnonzero(lines & (stop - first >= band_words))
+                order = np.lexsort([x[long] for x in sums])
+                fresh = np.ones(len(long), bool)
+                fresh[1:] = np.any([x[long[order[1:]]] != x[long[order[:-1]]] for x in sums], axis=0)
+                long = np.sort(long[order[fresh]])
                 counts, sketch = np.zeros(len(first), np.int64), np.zeros((len(sketched), len(first)), np.int64)
                 flat = np.zeros(0, np.int64)
                 if len(long):
@@ -92,7 +95,7 @@ def _cut(docs: DataFrame, k: int, bands: int, per_band: int, unit_words: int, ba
                     held, n[long] = tx.distinct(grams[np.repeat(first[long] - starts, n[long]) + np.arange(n[long].sum())], starts)
                     minima = hasher.signatures(held, np.cumsum(n[long]) - n[long])
                     flat, counts[long] = hasher.keys(minima).reshape(-1), bands
-                    sketch[:minhash_words, long], sketch[minhash_words:, long] = hasher.bits(minima)[:minhash_words], tx.parities_of(held, n[long], bits=PARITY).T
+                    sketch[:minhash_words, long], sketch[minhash_words:, long] = hasher.bits(minima)[:minhash_words], tx.parities_of(held, n[long], bits=near.PARITY).T
                 keys = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(counts))), pa.int32()), pa.array(flat, pa.int64()))
                 points = np.concatenate(([0], np.cumsum((data & 0xC0) != 0x80)))
                 d = doc[first]
@@ -120,24 +123,29 @@ def repeats(docs: DataFrame, k: int = 5, percent: int = 80, per_band: int = 3, u
     units = materialise(_cut(docs, k, bands, per_band, unit_words, band_words), "units")
     seen = units.groupBy(*key).agg(F.min("row").alias("low"), F.max("row").alias("high"))
     exact = materialise(seen.where("low != high").select(*key), "exact")
-    lines = units.where(F.size("keys") > 0).withColumn("id", F.xxhash64("row", "first", "words"))
+    lines = units.where(F.size("keys") > 0).withColumn("id", F.xxhash64(*key))
 
     def sets_of(ids: DataFrame) -> DataFrame:
-        wanted = materialise(lines.join(near.sized(ids), "id", "left_semi").select("id", "n", "fp1", "fp2", F.coalesce("doc_id", F.lit(-(2**63))).alias("doc_id")), "wanted")
+        holders = lines.join(near.sized(ids), "id", "left_semi").select("id", "n", *key, F.coalesce("doc_id", F.lit(-(2**63))).alias("doc_id"))
+        wanted = materialise(holders.groupBy("id", "n", *key).agg(F.min("doc_id").alias("doc_id")), "wanted")
         texts = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(-(2**63))).alias("doc_id"), "text").join(near.sized(wanted.select("doc_id").distinct()), "doc_id", "left_semi")
         sets = _line_sets(texts, k, unit_words, band_words)
         return sets.join(near.sized(wanted.select("id", "n", "fp1", "fp2")), ["fp1", "fp2", "n"]).select("id", "hashes").dropDuplicates(["id"])
 
-    linked = near.link(lines.select("id", "n", "fp1", "fp2", "keys", *near.sketch_columns(bands * per_band, PARITY)), sets_of, percent, bands * per_band, PARITY)
-    several = linked.groupBy("component").agg(F.count("*").alias("members")).where("members > 1").select("component")
-    alike = materialise(linked.join(several, "component").select(*key, "component"), "alike")
-    repeated = exact.union(alike.select(*key)).distinct().join(alike, key, "left").withColumn("component", F.coalesce("component", F.xxhash64(*key)))
+    linked = near.link_classes(lines.select("id", "n", "keys", *near.sketch_columns(bands * per_band, near.PARITY)), sets_of, percent, bands * per_band)
+    repeated = exact.withColumn("component", F.xxhash64(*key))
+    if linked is not None:
+        alike = materialise(lines.select("id", *key).join(near.sized(linked), "id").select(*key, "component").distinct(), "alike")
+        discard(linked)
+        repeated = exact.join(alike, key, "full").withColumn("component", F.coalesce("component", F.xxhash64(*key)))
     repeated = materialise(repeated, "repeated")
-    # What stands once is left behind here; where the repeated classes are few enough to broadcast, units stay in place.
-    marked = materialise(units.select("doc_id", "row", "first", "words", "start", "end", *key).join(near.sized(repeated), key).drop(*key), "marked")
+    # What stands once is left behind here, by one number a class, so that units stay in place where these are few enough to broadcast.
+    hashed = near.sized(repeated.select(F.xxhash64(*key).alias("hash")).distinct())
+    found = units.select("doc_id", "row", "first", "words", "start", "end", *key, F.xxhash64(*key).alias("hash")).join(hashed, "hash", "left_semi").drop("hash")
+    marked = materialise(found.join(near.sized(repeated), key).drop(*key), "marked")
     occurrence = F.struct(F.coalesce("doc_id", F.lit(2**63 - 1)).alias("at"), "row", "first")
     groups = materialise(marked.groupBy("component").agg(F.min(occurrence).alias("earliest"), F.min("row").alias("low"), F.max("row").alias("high")).where("low != high").select("component", "earliest"), "groups")
-    discard(units, exact, repeated, alike)
+    discard(units, exact, repeated, None if linked is None else alike)
     marked = marked.join(near.sized(groups), "component")
     place = Window.partitionBy("row").orderBy("first", "words")
     reached = F.max(F.col("first") + F.col("words")).over(place.rowsBetween(Window.unboundedPreceding, -1))

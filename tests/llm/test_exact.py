@@ -13,6 +13,7 @@ import pyarrow as pa
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 import corpus_pipeline
@@ -373,3 +374,31 @@ def test_wide_parities_differ_no_more_than_the_sets():
             differ = int(np.bitwise_count((tx.parities(a, bits) ^ tx.parities(b, bits)).view(np.uint64)).sum())
             assert differ <= len(np.setxor1d(a, b)) and len(tx.parities(a, bits)) == bits // 64
             assert (tx.parities_of(np.concatenate((a, b)), np.array([len(a), len(b)]), 1, bits) == [tx.parities(a, bits), tx.parities(b, bits)]).all()
+
+
+def test_components_by_stars_are_those_of_the_driver(spark):
+    rng = random.Random(3)
+    edges = spark.createDataFrame([(rng.randrange(90), rng.randrange(90)) for _ in range(70)] + [(i, i + 1) for i in range(200, 230)] + [(None, 5), (7, 7)], "u long, v long")
+    by_stars, on_driver = ({(r.id, r.component) for r in components.components(edges, few=few).collect()} for few in (0, 1000))
+    assert by_stars == on_driver and len(on_driver) > 60
+
+
+def test_copies_are_banded_once_and_equal_buckets_joined_once(spark, monkeypatch):
+    """Two thousand copies of a line have keys once a batch, the keys that it shares with a near copy are one bucket, and that copy is found."""
+    w = [f"m{j}" for j in range(60)]
+    common, edited = " ".join(w), " ".join([*w[:-1], "other"])
+    docs = spark.createDataFrame([(i, f"own{i} text here\n\n{common}") for i in range(2000)] + [(5000, edited)], "doc_id long, text string").coalesce(1)
+    cut = substring._cut(docs, 5, 14, 3, 6, substring.least_banded(5, 80))
+    assert cut.where(F.size("keys") > 0).count() < 10
+    made, kept = [], near.materialise
+
+    def written(df, tag, *by):
+        out = kept(df, tag, *by)
+        if tag == "slim":
+            made.append((out.count(), out.select("bucket").distinct().count()))
+        return out
+
+    monkeypatch.setattr(near, "materialise", written)
+    got = {r.doc_id: r.first_doc_id for r in substring.repeats(docs).collect()}
+    assert got == dict.fromkeys([*range(2000), 5000], 0)
+    assert made == [(2, 1)]
