@@ -392,3 +392,21 @@ def test_labelled_pairs_of_repeated_edges(spark):
     want = {(r.src, r.dst, 1) for r in edges.collect()} | {(r.src, r.dst, 0) for r in training.negatives(edges.distinct(), nodes, 3).collect()}
     got = [tuple(r) for r in training.labelled_pairs(edges, nodes, 3).collect()]
     assert len(got) == len(set(got)) and set(got) == want
+
+
+def test_runs_that_share_gradients_train_the_same(spark, monkeypatch):
+    """What an earlier delay has computed under equal weights is not computed again, and the curve and weights stay."""
+    edges, feats = graphs.toy(spark)
+    labels = feats.select("node", (F.col("node") % 2).cast("int").alias("y"))
+    layers, batches, calls, whole = models.build("sage", [4, 3, 2], seed=5), [], [], training.backward
+    for lo in (1, 5):
+        start = feats.where(F.col("node").between(lo, lo + 1)).select(F.lit(0).cast("long").alias("batch"), "node")
+        batches.append((sampling.full_blocks(edges, start, 2), start))
+    monkeypatch.setattr(training, "backward", lambda *a: calls.append(1) or whole(*a))
+    alone, curve = training.train(edges, feats, labels, layers, batches, 4, 2, n=2, epochs=1, delay=3)
+    ready, known = training.prepared(edges, feats, layers, batches, 4, 2), {}
+    training.train(edges, feats, labels, layers, batches, 4, 2, n=2, epochs=1, delay=0, ready=ready, known=known)
+    got, told = training.train(edges, feats, labels, layers, batches, 4, 2, n=2, epochs=1, delay=3, ready=ready, known=known)
+    assert len(calls) == 2 + 2 + 1
+    assert all(np.allclose(a.nbr, b.nbr) and np.allclose(a.own, b.own) for a, b in zip(got, alone, strict=True))
+    assert np.isclose(told[0][3], curve[0][3]) and told[0][4] > 0
