@@ -26,3 +26,15 @@ def test_min_edge_cut_takes_any_graph(spark, shape):
     assert max(loads) <= 1.1 * len(got) / 4
     cut = sum(got[a] != got[b] for a, b in SHAPES[shape]) / len(SHAPES[shape])
     assert cut < {"star": 0.8, "pairs": 0.5, "ring": 0.4, "cliques": 0.4}[shape]
+
+
+def test_partition_sweep_takes_pages_that_share_few_targets(spark, tmp_path):
+    """A link's target is the only neighbour of each page, so matching pairs hardly any; each scheme still places the whole graph."""
+    from slicegraph.queries import workloads as W
+
+    spark.range(27_000).selectExpr("id as page_id", "concat('<a href=\"/t', id % 7, '\">x</a>') as html").write.parquet(f"{tmp_path}/pages.parquet")
+    got = {r.scheme: r for r in W.partition_sweep(spark, str(tmp_path)).collect()}
+    assert set(got) == {"hash", "min_edge_cut", "label_propagation", "vertex_cut", "grid", "three_d"}
+    # Both directions of each page's link, and 64 dims of each of the 27,007 nodes.
+    assert {got[s].n_bytes for s in ("hash", "min_edge_cut", "label_propagation")} == {54_000 * 16 + 27_007 * 64 * 4}
+    assert got["min_edge_cut"].edge_cut < got["hash"].edge_cut
