@@ -394,6 +394,27 @@ def test_labelled_pairs_of_repeated_edges(spark):
     assert len(got) == len(set(got)) and set(got) == want
 
 
+def test_edges_travel_packed_and_are_labelled_block_by_block(spark, monkeypatch):
+    """One exchange of packed blocks and nothing sorted or aggregated by row; repeats meet across packs, and any number survives the packing."""
+    rng = np.random.default_rng(3)
+    u, v = rng.integers(0, 3000, 20_000), rng.integers(0, 40, 20_000)
+    u[:50], v[:50] = u[:50] + (1 << 40), v[:50] - 20
+    nodes = spark.range(41).withColumnRenamed("id", "node")
+    plan = training.labelled_pairs(spark.createDataFrame([(1, 2)], "src long, dst long"), nodes, 1)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange hashpartitioning(src_block") == 1 and "Aggregate" not in plan
+    monkeypatch.setattr(training, "PACKED_EDGES", 3000)
+    monkeypatch.setattr(training, "ROWS_OUT", 7)
+    batches = [training.pa.RecordBatch.from_arrays([training.pa.array(u[i : i + 1000]), training.pa.array(v[i : i + 1000])], ["src", "dst"]) for i in range(0, 20_000, 1000)]
+    packs = list(training._packed(iter(batches)))
+    assert len(packs) > 5
+    rows = training.pa.Table.from_batches(packs).sort_by("src_block")
+    got = [tuple(r.values()) for b in training._labelled(iter(rows.to_batches(max_chunksize=100)), 41, 2, 42) for r in b.to_pylist()]
+    edges = {(int(a), int(b)) for a, b in zip(u, v, strict=True)}
+    drawn = {(a, (a * 7919 + b * 104_729 + t * 1_299_709 + 42) % 41) for a, b in edges for t in (1, 2)}
+    want = {(*e, 1) for e in edges} | {(*e, 0) for e in drawn - edges if e[0] != e[1]}
+    assert len(got) == len(set(got)) and set(got) == want
+
+
 def test_runs_that_share_gradients_train_the_same(spark, monkeypatch):
     """What an earlier delay has computed under equal weights is not computed again, and the curve and weights stay."""
     edges, feats = graphs.toy(spark)
